@@ -23,18 +23,37 @@ def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(documents(spark, sf_dir), _tokenizer("word_bpe_49k.json"))
 
 
+def op4_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .secrets import digest_columns, scan
+    from pyspark.sql import functions as F
+
+    return scan(documents(spark, sf_dir)).paths.select("doc_id", *digest_columns(F.col("spans")))
+
+
 def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .packing import pack
 
     return pack(documents(spark, sf_dir), _tokenizer("byte_bpe_50k.json"))
 
 
+def op6_flac(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .flac import media
+
+    return media(documents(spark, sf_dir))
+
+
 def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .exact_dedup import exact_dedup
 
     return exact_dedup(documents(spark, sf_dir)).drop("n_points")
 
 
+def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .warc import round_trip
+
+    return round_trip(spark.read.parquet(f"{sf_dir}/pages.parquet"))
+
+
 def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .bpe import round_trip
 
@@ -42,12 +61,12 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_token_counts, op5_packing, op7_exact_dedup, op10_bpe)}
+    return {f.__name__: f for f in (op1_token_counts, op4_secret_scans, op5_packing, op6_flac, op7_exact_dedup, op8_warc, op10_bpe)}
 
 
 def oracle_sql() -> dict[str, str]:
     """DuckDB twins, for those that SQL can express."""
-    return {"op7_exact_dedup": OP7_SQL}
+    return {"op4_secret_scans": OP4_SQL, "op7_exact_dedup": OP7_SQL}
 
 
 OP7_SQL = r"""
@@ -58,3 +77,28 @@ SELECT doc_id, first_value(doc_id) OVER w AS keep_id, count(*) OVER (PARTITION B
        doc_id = first_value(doc_id) OVER w AS kept, text_sha256
 FROM t WINDOW w AS (PARTITION BY text_sha256 ORDER BY n DESC, doc_id)
 """
+
+#: All matches are found with their gaps by splitting at the same pattern; RE2 and Java agree on these patterns.
+_OP4_KIND = """
+  SELECT doc_id, {rank} AS rank, unnest(range(1, len(hits) + 1)) AS i, gaps, hits, tested FROM (
+    SELECT doc_id, string_split_regex(body, '{pattern}') AS gaps, regexp_extract_all(body, '{pattern}', 0) AS hits,
+           regexp_extract_all(body, '{pattern}', {group}) AS tested
+    FROM t WHERE regexp_matches(body, '{pattern}'))
+"""
+_OP4_RULES = (
+    ("assign", r"""(?i)(password|passwd|secret|token|api_?key)["'']?\x20*[:=]\x20*["'']?([A-Za-z0-9+/_.=-]+)""", 2, 6),
+    ("access", r"AKIA[A-Z0-9]+", 0, 20),
+    ("hex", r"[0-9a-f]+", 0, 24),
+    ("pem", r"-----BEGIN [A-Z ]{0,40}PRIVATE KEY-----", 0, 1),
+    ("jwt", r"eyJ[A-Za-z0-9_-]{8,}\.eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}", 0, 1),
+)
+OP4_SQL = (
+    "WITH t AS (SELECT doc_id, coalesce(text, '') AS body FROM documents), h AS ("
+    + " UNION ALL ".join(_OP4_KIND.format(rank=i, pattern=p, group=g) for i, (_, p, g, _) in enumerate(_OP4_RULES))
+    + "), s AS (SELECT doc_id, rank, list_sum(list_transform(gaps[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(hits[1:i-1], lambda x: length(x))), 0) AS a, length(hits[i]) AS n FROM h WHERE length(tested[i]) >= CASE rank "
+    + " ".join(f"WHEN {i} THEN {n}" for i, (_, _, _, n) in enumerate(_OP4_RULES))
+    + " END), k AS (SELECT doc_id, rank, a, CASE rank "
+    + " ".join(f"WHEN {i} THEN '{k}'" for i, (k, _, _, _) in enumerate(_OP4_RULES))
+    + " END || ':' || CAST(a AS BIGINT) || ':' || CAST(a + n AS BIGINT) AS x FROM s), g AS (SELECT doc_id, count(*) FILTER (rank = 0) AS n_assign, count(*) FILTER (rank = 1) AS n_access, count(*) FILTER (rank = 2) AS n_hex, string_agg(x, ',' ORDER BY a, rank) FILTER (rank < 3) AS base, string_agg(x, ',' ORDER BY a, rank) AS spans FROM k GROUP BY doc_id)"
+    " SELECT doc_id, coalesce(n_assign, 0) AS n_assign, coalesce(n_access, 0) AS n_access, coalesce(n_hex, 0) AS n_hex, sha256(coalesce(base, '')) AS base_sha256, coalesce(spans, '') AS spans FROM t LEFT JOIN g USING (doc_id)"
+)
