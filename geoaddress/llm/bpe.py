@@ -22,7 +22,6 @@ import json
 import re
 from array import array
 from collections.abc import Iterator
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -31,7 +30,7 @@ from pyspark.sql import types as T
 
 from .common import BoundedCache, by_bytes, texts_of
 
-CACHE_ENTRIES = 500_000
+CACHE_ENTRIES = 1_000_000
 #: Characters of a segment beyond which it isn't cached but encoded as a tree, and bytes of the tree's leaves.
 LONG_SEGMENT, LEAF = 1024, 512
 _blank_pair = re.compile(r"\s ")
@@ -39,6 +38,7 @@ _blank_pair = re.compile(r"\s ")
 #: ASCII punctuation but the apostrophe of contractions, and single line feeds.
 _plain = re.compile("(?:[!-&(-~\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]|(?<=[!-&(-~])\n(?=[!-&(-~\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]))+")
 _pieces = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+|[0-9]+|\n|[!-&(-/:-@\\[-`{-~]+")
+_marks = frozenset(",.;:!?")
 _coders: dict[str, "BpeCoder"] = {}
 
 
@@ -69,10 +69,10 @@ class BpeCoder:
             self.strings[number] = token
             whole = all(c in code for c in token) and token not in self.specials
             self.table[number] = bytes(code[c] for c in token) if whole else token.encode()
-        self.first = BoundedCache(CACHE_ENTRIES // 4)
-        self.inner = BoundedCache(CACHE_ENTRIES)
+        self.first = BoundedCache(CACHE_ENTRIES // 4, lambda part: self._segment(part, ""))
+        self.inner = BoundedCache(CACHE_ENTRIES, lambda part: self._segment(part, " "))
+        self.pieces = BoundedCache(CACHE_ENTRIES * 3 // 4, self._piece)
         self.stable = BoundedCache(CACHE_ENTRIES // 4)
-        self.pieces = BoundedCache(CACHE_ENTRIES)
         self.alphabet = byte_alphabet()
 
     @classmethod
@@ -95,48 +95,39 @@ class BpeCoder:
                 out.append(part)
         return out
 
-    def _fill(self, cache: BoundedCache, words: set[str], lead: str) -> None:
-        new, piece = [], self._piece
-        for word in words:
-            if word not in cache and len(word) <= LONG_SEGMENT:
-                if _plain.fullmatch(word) and "<|" not in word:
-                    parts = _pieces.findall(word)
-                    cache[word] = piece(lead + parts[0]) + b"".join(map(piece, parts[1:])) if len(parts) > 1 else piece(lead + parts[0])
-                else:
-                    new.append(word)
-        for at in range(0, len(new), 8192):
-            some = new[at : at + 8192]
-            encoded = self.tokenizer.encode_batch_fast([lead + word for word in some], add_special_tokens=False)
-            cache.update(zip(some, (array("I", x.ids).tobytes() for x in encoded)))
+    def encode(self, texts: list[str]) -> list[bytes]:
+        """The ids of each text as little-endian unsigned 32-bit integers."""
+        for cache in (self.first, self.inner, self.pieces):
+            cache.room()
+        out, first, inner = [], self.first.__getitem__, self.inner.__getitem__
+        for text in texts:
+            parts = self.segments(text)
+            out.append(first(parts[0]) + b"".join(map(inner, parts[1:])) if len(parts) > 1 else first(parts[0]))
+        return out
+
+    def _segment(self, part: str, lead: str) -> bytes:
+        """The ids of a segment that no cache has."""
+        piece = self.pieces.__getitem__
+        if part.isascii():
+            # Most new segments are a word, with or without a mark after it: two pre-tokens at most.
+            if part.isalpha():
+                return piece(lead + part)
+            if part[-1:] in _marks and part[:-1].isalpha():
+                return piece(lead + part[:-1]) + piece(part[-1])
+        if _plain.fullmatch(part) and "<|" not in part and len(part) <= LONG_SEGMENT:
+            parts = _pieces.findall(part)
+            return piece(lead + parts[0]) + b"".join(map(piece, parts[1:]))
+        if len(part) > LONG_SEGMENT:
+            return array("I", self.encode_tree(lead + part)).tobytes()
+        return array("I", self.tokenizer.encode(lead + part, add_special_tokens=False).ids).tobytes()
 
     def _piece(self, text: str) -> bytes:
-        """The ids of one pre-token."""
-        known = self.pieces.get(text)
-        if known is None:
+        """The ids of one pre-token that no cache has."""
+        if text.isascii() and text != "\n":
             string = "\u0120" + text[1:] if text[0] == " " else text
-            if not text.isascii() or text == "\n":
-                string = "".join([self.alphabet[b] for b in text.encode()])
-            known = self.pieces[text] = array("I", self._leaf(string)).tobytes()
-        return known
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """The ids of each text as little-endian unsigned 32-bit integers."""
-        split = [self.segments(text) for text in texts]
-        self.first.room()
-        self.inner.room()
-        self.pieces.room()
-        self._fill(self.first, {parts[0] for parts in split}, "")
-        words = set(chain.from_iterable(split))
-        self._fill(self.inner, words, " ")
-        if max(map(len, words), default=0) > LONG_SEGMENT:
-            return [self._long(self.first, parts[0], "") + b"".join([self._long(self.inner, part, " ") for part in parts[1:]]) for parts in split]
-        inner = self.inner.__getitem__
-        return [self.first[parts[0]] + b"".join(map(inner, parts[1:])) for parts in split]
-
-    def _long(self, cache: BoundedCache, part: str, lead: str) -> bytes:
-        if part in cache:
-            return cache[part]
-        return np.array(self.encode_tree(lead + part), "<u4").tobytes()
+        else:
+            string = "".join([self.alphabet[b] for b in text.encode()])
+        return array("I", self._leaf(string)).tobytes()
 
     def encode_tree(self, text: str) -> list[int]:
         """Ids of a text of any length without the library's whole-text encoding."""

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import tempfile
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -58,11 +58,24 @@ def by_bytes(batches: Iterator[pa.RecordBatch], column: int = 1, limit: int = BA
 
 
 class BoundedCache(dict):
-    """A plain dict that is emptied when it has grown past ``most`` entries."""
+    """A dict that makes and keeps missing values, if told how, and that ``room`` empties when it has grown past ``most`` entries.
 
-    def __init__(self, most: int):
+    Values of keys longer than ``LONG_KEY`` are made anew each time.
+    """
+
+    LONG_KEY = 1024
+
+    def __init__(self, most: int, make: Callable | None = None):
         super().__init__()
-        self.most = most
+        self.most, self.make = most, make
+
+    def __missing__(self, key):
+        if self.make is None:
+            raise KeyError(key)
+        value = self.make(key)
+        if len(key) <= self.LONG_KEY:
+            self[key] = value
+        return value
 
     def room(self) -> None:
         if len(self) > self.most:
