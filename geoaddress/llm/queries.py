@@ -23,6 +23,12 @@ def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(documents(spark, sf_dir), _tokenizer("word_bpe_49k.json"))
 
 
+def op2_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .jaccard_join import jaccard_join
+
+    return jaccard_join(documents(spark, sf_dir))
+
+
 def op4_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .secrets import digest_columns, scan
     from pyspark.sql import functions as F
@@ -61,7 +67,7 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_token_counts, op4_secret_scans, op5_packing, op6_flac, op7_exact_dedup, op8_warc, op10_bpe)}
+    return {f.__name__: f for f in (op1_token_counts, op2_ngram_jaccard_join, op4_secret_scans, op5_packing, op6_flac, op7_exact_dedup, op8_warc, op10_bpe)}
 
 
 def oracle_sql() -> dict[str, str]:
