@@ -29,6 +29,13 @@ def op2_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join(documents(spark, sf_dir))
 
 
+def op3_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import score, train
+
+    docs = documents(spark, sf_dir)
+    return score(docs, train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
+
+
 def op4_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .secrets import digest_columns, scan
     from pyspark.sql import functions as F
@@ -67,7 +74,7 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_token_counts, op2_ngram_jaccard_join, op4_secret_scans, op5_packing, op6_flac, op7_exact_dedup, op8_warc, op10_bpe)}
+    return {f.__name__: f for f in (op1_token_counts, op2_ngram_jaccard_join, op3_quality_classifier, op4_secret_scans, op5_packing, op6_flac, op7_exact_dedup, op8_warc, op10_bpe)}
 
 
 def oracle_sql() -> dict[str, str]:
