@@ -95,9 +95,11 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` that stay, one for each text, with all their columns."""
-    chosen = exact_dedup(docs, id_col, text_col).filter("kept").select(F.col(id_col).alias("_kept_id"), F.col("n_points").alias("_points"))
-    chosen = chosen.dropDuplicates()
-    points = F.char_length(F.coalesce(F.col(text_col), F.lit(""))).cast("long")
-    joined = docs.join(chosen, F.col(id_col).eqNullSafe(F.col("_kept_id")) & (points == F.col("_points"))).drop("_kept_id", "_points")
-    return joined
+    """The rows of ``docs`` that stay, with all their columns: one for each text, or more where the very row is repeated.
+
+    The texts stream past a hash table of the keepers' ids, without a sort.
+    """
+    chosen = exact_dedup(docs, id_col, text_col).filter("kept").select(F.col(id_col).alias("_kept_id"), F.unhex("text_sha256").alias("_digest"))
+    chosen = chosen.dropDuplicates().hint("shuffle_hash")
+    own = docs.withColumn("_own", normalised_sha256(F.col(text_col)))
+    return own.join(chosen, F.col(id_col).eqNullSafe(F.col("_kept_id")) & (F.col("_own") == F.col("_digest")), "left_semi").drop("_own")

@@ -37,7 +37,7 @@ from pyspark.sql import functions as F
 
 from ..operators.components import components
 from .common import by_bytes, cut
-from .shingles import WORDS, mixed, shingles, word_hashes
+from .shingles import WORDS, make_room, mixed, shingles
 
 SHARE = 75
 #: Documents that make a shingle frequent, at least.
@@ -100,7 +100,7 @@ def _count(docs: DataFrame, parts: int, size: int) -> DataFrame:
             )
 
         for batch in by_bytes(batches):
-            word_hashes.room()
+            make_room()
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
                 ids.append(doc_id)
                 sets.append(shingles(text, size))
@@ -233,7 +233,7 @@ def _entities(docs: DataFrame, chosen, frequent, size: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         marks, often = chosen.value, frequent.value
         for batch in by_bytes(batches):
-            word_hashes.room()
+            make_room()
             here = _marked(marks, np.array(batch.column(2)).view(np.uint64))
             entity, n, tokens, keys = [], [], [], []
             for text in batch.column(1).filter(pa.array(here)).to_pylist():
@@ -426,4 +426,4 @@ def jaccard_join(docs: DataFrame, size: int = WORDS, id_col: str = "doc_id", tex
 def one_of_each(docs: DataFrame, size: int = WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents that stay when each component keeps its smallest id, with all their columns."""
     kept = jaccard_join(docs, size, id_col, text_col).filter(F.col("component_id").eqNullSafe(F.col(id_col))).select(F.col(id_col).alias("_kept")).distinct()
-    return docs.join(kept, F.col(id_col).eqNullSafe(F.col("_kept")), "left_semi")
+    return docs.join(kept.hint("shuffle_hash"), F.col(id_col).eqNullSafe(F.col("_kept")), "left_semi")

@@ -67,6 +67,11 @@ class Words(dict):
 _words = Words()
 
 
+def make_room() -> None:
+    """Bounds the table of words. Functions of tasks use this one, as they carry copies of a module's variables."""
+    _words.room()
+
+
 def features(text: str) -> np.ndarray:
     """The buckets of the text's indicators, sorted and distinct."""
     raw = text.encode().split()
@@ -190,7 +195,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, id_col
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in by_bytes(batches):
-            _words.room()
+            make_room()
             found = [features(text).astype("<i4").tobytes() for text in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(found, pa.binary())], names=["id", "label", "found"])
 
@@ -208,7 +213,7 @@ def score(docs: DataFrame, model: Model, threshold: float = THRESHOLD, id_col: s
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fitted = held.value
         for batch in by_bytes(batches):
-            _words.room()
+            make_room()
             scores = [fitted.score(features(text)) for text in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(scores, pa.float64()), pa.array([int(s >= threshold) for s in scores], pa.int32())], names=schema.names)
 
@@ -224,7 +229,7 @@ def accepted(docs: DataFrame, model: Model, threshold: float = THRESHOLD, text_c
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fitted = held.value
         for batch in by_bytes(batches, column):
-            _words.room()
+            make_room()
             keep = [fitted.score(features(text or "")) >= threshold for text in batch.column(column).to_pylist()]
             yield batch.filter(pa.array(keep, pa.bool_()))
 

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 
-def _tokenizer(name: str) -> str:
+def tokenizer(name: str) -> str:
     from geoaddress import _tokenizer_assets
 
     return _tokenizer_assets.path(name)
@@ -20,7 +20,7 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .token_counts import token_counts
 
-    return token_counts(documents(spark, sf_dir), _tokenizer("word_bpe_49k.json"))
+    return token_counts(documents(spark, sf_dir), tokenizer("word_bpe_49k.json"))
 
 
 def op2_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -46,7 +46,7 @@ def op4_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op5_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .packing import pack
 
-    return pack(documents(spark, sf_dir), _tokenizer("byte_bpe_50k.json"))
+    return pack(documents(spark, sf_dir), tokenizer("byte_bpe_50k.json"))
 
 
 def op6_flac(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -67,14 +67,20 @@ def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return round_trip(spark.read.parquet(f"{sf_dir}/pages.parquet"))
 
 
+def op9_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .lm import score
+
+    return score(documents(spark, sf_dir))
+
+
 def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .bpe import round_trip
 
-    return round_trip(documents(spark, sf_dir), _tokenizer("byte_bpe_50k.json")).drop("same_text")
+    return round_trip(documents(spark, sf_dir), tokenizer("byte_bpe_50k.json")).drop("same_text")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_token_counts, op2_ngram_jaccard_join, op3_quality_classifier, op4_secret_scans, op5_packing, op6_flac, op7_exact_dedup, op8_warc, op10_bpe)}
+    return {f.__name__: f for f in (op1_token_counts, op2_ngram_jaccard_join, op3_quality_classifier, op4_secret_scans, op5_packing, op6_flac, op7_exact_dedup, op8_warc, op9_lm_scoring, op10_bpe)}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -161,7 +161,7 @@ def redacted(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ru
         return F.struct(F.greatest(span["end"], held["at"]).alias("at"), out.alias("out"))
 
     clean = F.aggregate(F.col("_spans"), start, walk, lambda held: F.concat(F.array_join(held["out"], ""), F.substr(text, (held["at"] + 1).cast("int"))))
-    joined = docs.withColumn("_own", blob_digest(text)).join(found, F.col("_own") == F.col("_blob"), "left")
+    joined = docs.withColumn("_own", blob_digest(text)).join(found.hint("shuffle_hash"), F.col("_own") == F.col("_blob"), "left")
     return joined.withColumn(text_col, F.when(F.col("_spans").isNotNull(), clean).otherwise(text)).drop("_own", "_blob", "_spans")
 
 

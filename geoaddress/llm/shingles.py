@@ -26,6 +26,11 @@ def mixed(h: np.ndarray) -> np.ndarray:
     return h
 
 
+def make_room() -> None:
+    """Bounds the cache of word hashes. Functions of tasks use this one, as they carry copies of a module's variables."""
+    word_hashes.room()
+
+
 def words_of(text: str | None) -> np.ndarray:
     """The hash of each word, in order."""
     words = (text or "").encode().lower().split()
