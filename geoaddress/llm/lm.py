@@ -6,7 +6,8 @@ end of a text is a class of its own. P(class | context) is a softmax over hashed
 share of the class's training tokens, with one share for all unknown words, so the whole is a distribution.
 
 Training. One read of the corpus sums, over all training texts, the gradient of every weight at the prior, that is the counts of feature and
-class; they give the starting weights. A second read updates these by minibatch gradients in every task, and the tasks' updates are averaged.
+class; they give the weights' directions. A second read trains a factor per feature and class, and the bias, by minibatch gradients in
+every task, and the tasks' results are averaged.
 
 Scoring. Token counts live only in the shuffle: tasks send (word, document, times) in blocks by word; the target partition counts a word and answers
 with sums per document. A third read scores the class part in numpy batches. The base score is the unigram model of the same counts.
@@ -34,9 +35,9 @@ from .common import by_bytes, cut
 CLASSES, HASHED = 64, 4096
 ROWS = 2 * HASHED + 2 * CLASSES * CLASSES
 END_CLASS = CLASSES - 1
-#: Rows of the weights in one shuffled slice.
+#: Rows of the summed gradient in one shuffled slice.
 SLICE = 512
-STEP, SMOOTH, SHRINK = 0.2, 20.0, 0.5
+STEP, SMOOTH, SHRINK = 0.02, 20.0, 0.5
 BATCH = 8192
 #: A chunk's tokens and documents; a document number has 15 bits, one more marks training.
 CHUNK, CHUNK_DOCS = 3 << 20, 32_000
@@ -139,22 +140,31 @@ def class_scores(weights: np.ndarray, bias: np.ndarray, rows: np.ndarray, kind:
     return out
 
 
-def gradient_pass(weights: np.ndarray, bias: np.ndarray, rows: np.ndarray, kind: np.ndarray) -> None:
-    """Minibatch updates of the weights, in place; a row moves by its mean gradient in the batch."""
+def feature_of_row() -> np.ndarray:
+    """Which of the four features a row of the weights belongs to."""
+    return np.repeat(np.arange(4), [HASHED, HASHED, CLASSES * CLASSES, CLASSES * CLASSES])
+
+
+def gradient_pass(weights: np.ndarray, scales: np.ndarray, squares: np.ndarray, rows: np.ndarray, kind: np.ndarray) -> None:
+    """Minibatch updates of ``scales``, in place: a factor per feature and class, and in the last row the bias.
+
+    ``squares`` holds the sums of squared gradients by which steps shrink.
+    """
     for a in range(0, len(kind), BATCH):
         b = min(a + BATCH, len(kind))
-        p = logits(weights, bias, rows[:, a:b])
+        taken = [weights[r] for r in rows[:, a:b]]
+        factors = scales.astype(np.float32)
+        p = taken[0] * factors[0]
+        for one, factor in zip(taken[1:], factors[1:]):
+            p += one * factor
+        p += factors[4]
+        p -= p.max(1, keepdims=True)
         np.exp(p, out=p)
         p /= p.sum(1, keepdims=True)
         p[np.arange(b - a), kind[a:b]] -= 1
-        for r in rows[:, a:b]:
-            order = np.argsort(r, kind="stable")
-            ranked = r[order]
-            first = np.flatnonzero(np.r_[True, ranked[1:] != ranked[:-1]])
-            times = np.diff(np.r_[first, len(ranked)])
-            step = np.add.reduceat(p[order], first, axis=0)
-            step *= (STEP / (times + 4.0))[:, None].astype(np.float32)
-            weights[ranked[first]] -= step
+        gradient = np.stack([*(np.einsum("nk,nk->k", p, one) for one in taken), p.sum(0)]).astype(np.float64) / (b - a)
+        squares += gradient * gradient
+        scales -= STEP * gradient / np.sqrt(squares + 1e-8)
 
 
 def starting_weights(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -162,7 +172,7 @@ def starting_weights(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     total = counts[:HASHED].sum(0) + 0.5
     prior = total / total.sum()
     seen = counts.sum(1, keepdims=True)
-    weights = SHRINK * (np.log((counts + SMOOTH * prior) / (seen + SMOOTH)) - np.log(prior))
+    weights = np.log((counts + SMOOTH * prior) / (seen + SMOOTH)) - np.log(prior)
     return weights.astype(np.float32), np.log(prior).astype(np.float32)
 
 
@@ -327,30 +337,28 @@ def _assembled(rows: list, dtype) -> np.ndarray:
     return out
 
 
-def _trained(source: DataFrame, weights: np.ndarray, bias: np.ndarray, parts: int) -> np.ndarray:
-    """The mean of the tasks' updated weights, each weighted by its tokens."""
-    start = source.sparkSession.sparkContext.broadcast((weights, bias))
+def _trained(source: DataFrame, weights: np.ndarray, bias: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Weights and bias after the gradient updates: the mean of the tasks' scales, each weighted by its tokens."""
+    start = source.sparkSession.sparkContext.broadcast((weights, np.vstack([np.full((4, CLASSES), SHRINK), bias])))
 
     def update(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        before, bias = start.value
-        own, tokens = before.copy(), 0
+        fixed, begin = start.value
+        scales, squares, tokens = begin.astype(np.float64), np.full((5, CLASSES), 1e-4), 0
         for batch in by_bytes(batches):
             texts = batch.column(1).filter(batch.column(3)).to_pylist()
             if texts:
                 numbers, sizes = numbered(texts)
-                gradient_pass(own, bias, *feature_rows(numbers, sizes))
+                gradient_pass(fixed, scales, squares, *feature_rows(numbers, sizes))
                 tokens += len(numbers)
         if tokens:
-            used, payload, _ = _slices(own - before, parts)
-            yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array([tokens] * len(used), pa.int64()), pa.array(payload, pa.binary())], names=["slice", "tokens", "payload"])
-
-    def mean(table: pa.Table) -> pa.Table:
-        tokens = np.array(table.column("tokens"), np.float64)
-        moved = sum(np.frombuffer(p, np.float32) * np.float32(t / tokens.sum()) for p, t in zip(table.column("payload").to_pylist(), tokens))
-        return pa.table([table.column("slice").slice(0, 1), pa.array([moved.astype(np.float32).tobytes()], pa.binary())], names=["slice", "payload"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(scales.size), pa.int32()), pa.array([float(tokens)] * scales.size), pa.array(scales.ravel() * tokens)], names=["at", "tokens", "weighted"])
 
-    moved = source.mapInArrow(update, "slice int, tokens long, payload binary").groupBy("slice").applyInArrow(mean, "slice int, payload binary").collect()
-    return weights + _assembled([(r[0], r[1]) for r in moved], np.float32)
+    sums = source.mapInArrow(update, "at int, tokens double, weighted double").groupBy("at").agg(F.sum("weighted") / F.sum("tokens")).collect()
+    scales = np.vstack([np.full((4, CLASSES), SHRINK), bias]).astype(np.float64).ravel()
+    for at, value in sums:
+        scales[at] = value
+    scales = scales.reshape(5, CLASSES)
+    return (weights * scales[feature_of_row()]).astype(np.float32), scales[4].astype(np.float32)
 
 
 def _class_parts(source: DataFrame, weights: np.ndarray, bias: np.ndarray, spread: np.ndarray) -> DataFrame:
@@ -381,7 +389,7 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
         totals += np.frombuffer(row, np.int64).reshape(2, CLASSES)
     gradient = _assembled([(r[1], r[2]) for r in few.filter("kind = 'g'").collect()], np.int64)
     weights, bias = starting_weights(gradient)
-    weights = _trained(source, weights, bias, parts)
+    weights, bias = _trained(source, weights, bias)
     spread = np.log10(totals[0] + 0.5 * (totals[1] + 1))
     n, v = int(totals[0].sum()), int(totals[1].sum())
     whole = float(np.log10(n + 0.5 * (v + 1)))
