@@ -14,7 +14,7 @@ from .common import BoundedCache
 
 WORDS = 5
 _ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x85EBCA77C2B2AE63, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3)]
-word_hashes = BoundedCache(1_500_000, xxhash.xxh3_64_intdigest)
+word_hashes = BoundedCache(700_000, xxhash.xxh3_64_intdigest)
 _empty = np.empty(0, np.uint64)
 
 
