@@ -41,6 +41,14 @@ def texts_of(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col), F.coalesce(F.col(text_col), F.lit("")).alias(text_col))
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """A column name like ``name`` that the table doesn't have."""
+    known = {c.lower() for c in df.columns}
+    while name.lower() in known:
+        name += "_"
+    return name
+
+
 def by_bytes(batches: Iterator[pa.RecordBatch], column: int = 1, limit: int = BATCH_BYTES) -> Iterator[pa.RecordBatch]:
     """Slices of record batches that hold about ``limit`` bytes of text each, one row at least."""
     for batch in batches:

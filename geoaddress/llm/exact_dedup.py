@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, unused
 
 HITTERS = 255
 
@@ -99,7 +99,7 @@ def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 
     The texts stream past a hash table of the keepers' ids, without a sort.
     """
-    chosen = exact_dedup(docs, id_col, text_col).filter("kept").select(F.col(id_col).alias("_kept_id"), F.unhex("text_sha256").alias("_digest"))
-    chosen = chosen.dropDuplicates().hint("shuffle_hash")
-    own = docs.withColumn("_own", normalised_sha256(F.col(text_col)))
-    return own.join(chosen, F.col(id_col).eqNullSafe(F.col("_kept_id")) & (F.col("_own") == F.col("_digest")), "left_semi").drop("_own")
+    keeper, digest = unused(docs, "_keeper"), unused(docs, "_digest")
+    chosen = exact_dedup(docs, id_col, text_col).filter("kept").select(F.col(id_col).alias(keeper), F.unhex("text_sha256").alias(digest))
+    same = F.col(id_col).eqNullSafe(F.col(keeper)) & (normalised_sha256(F.col(text_col)) == F.col(digest))
+    return docs.join(chosen.dropDuplicates().hint("shuffle_hash"), same, "left_semi")

@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.components import components
-from .common import by_bytes, cut
+from .common import by_bytes, cut, unused
 from .shingles import WORDS, make_room, mixed, shingles
 
 SHARE = 75
@@ -425,5 +425,6 @@ def jaccard_join(docs: DataFrame, size: int = WORDS, id_col: str = "doc_id", tex
 
 def one_of_each(docs: DataFrame, size: int = WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents that stay when each component keeps its smallest id, with all their columns."""
-    kept = jaccard_join(docs, size, id_col, text_col).filter(F.col("component_id").eqNullSafe(F.col(id_col))).select(F.col(id_col).alias("_kept")).distinct()
-    return docs.join(kept.hint("shuffle_hash"), F.col(id_col).eqNullSafe(F.col("_kept")), "left_semi")
+    keeper = unused(docs, "_keeper")
+    kept = jaccard_join(docs, size, id_col, text_col).filter(F.col("component_id").eqNullSafe(F.col(id_col))).select(F.col(id_col).alias(keeper)).distinct()
+    return docs.join(kept.hint("shuffle_hash"), F.col(id_col).eqNullSafe(F.col(keeper)), "left_semi")

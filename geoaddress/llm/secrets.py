@@ -24,7 +24,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, unused
 
 
 @dataclass(frozen=True)
@@ -149,7 +149,8 @@ def redacted(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ru
 
     Overlapping spans become one replacement with the kind of the first.
     """
-    found = scan(docs, id_col=id_col, text_col=text_col, rules=rules).findings.select(F.col("blob").alias("_blob"), F.col("spans").alias("_spans"))
+    blob, spans = unused(docs, "_blob"), unused(docs, "_spans")
+    found = scan(docs, id_col=id_col, text_col=text_col, rules=rules).findings.select(F.col("blob").alias(blob), F.col("spans").alias(spans))
     kinds = F.array(*[F.lit(f"[{rule.kind}]") for rule in rules])
     text = F.col(text_col)
     start = F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast("array<string>").alias("out"))
@@ -160,9 +161,9 @@ def redacted(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ru
         out = F.when(fresh, F.concat(held["out"], F.array(gap, F.element_at(kinds, span["rank"] + 1)))).otherwise(held["out"])
         return F.struct(F.greatest(span["end"], held["at"]).alias("at"), out.alias("out"))
 
-    clean = F.aggregate(F.col("_spans"), start, walk, lambda held: F.concat(F.array_join(held["out"], ""), F.substr(text, (held["at"] + 1).cast("int"))))
-    joined = docs.withColumn("_own", blob_digest(text)).join(found.hint("shuffle_hash"), F.col("_own") == F.col("_blob"), "left")
-    return joined.withColumn(text_col, F.when(F.col("_spans").isNotNull(), clean).otherwise(text)).drop("_own", "_blob", "_spans")
+    clean = F.aggregate(F.col(spans), start, walk, lambda held: F.concat(F.array_join(held["out"], ""), F.substr(text, (held["at"] + 1).cast("int"))))
+    joined = docs.join(found.hint("shuffle_hash"), blob_digest(text) == F.col(blob), "left")
+    return joined.withColumn(text_col, F.when(F.col(spans).isNotNull(), clean).otherwise(text)).select(docs.columns)
 
 
 def base_pattern() -> str:
