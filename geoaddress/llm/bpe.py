@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from .common import BoundedCache, by_bytes, texts_of
+from .common import BoundedCache, by_bytes, claim, texts_of
 
 CACHE_ENTRIES = 1_000_000
 #: Characters of a segment beyond which it isn't cached but encoded as a tree, and bytes of the tree's leaves.
@@ -97,6 +97,7 @@ class BpeCoder:
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text as little-endian unsigned 32-bit integers."""
+        claim(f"bpe {id(self)}", self.forget)
         for cache in (self.first, self.inner, self.pieces):
             cache.room()
         out, first, inner = [], self.first.__getitem__, self.inner.__getitem__
@@ -105,6 +106,10 @@ class BpeCoder:
             out.append(first(parts[0]) + b"".join(map(inner, parts[1:])) if len(parts) > 1 else first(parts[0]))
         return out
 
+    def forget(self) -> None:
+        for cache in (self.first, self.inner, self.pieces, self.stable):
+            cache.clear()
+
     def _segment(self, part: str, lead: str) -> bytes:
         """The ids of a segment that no cache has."""
         piece = self.pieces.__getitem__

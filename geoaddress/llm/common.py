@@ -65,6 +65,24 @@ def by_bytes(batches: Iterator[pa.RecordBatch], column: int = 1, limit: int = BA
             yield batch.slice(start)
 
 
+_caches: dict[str, Callable[[], None]] = {}
+_holder = ""
+
+
+def claim(name: str, clear: Callable[[], None]) -> None:
+    """Says that ``name`` uses its caches in this worker from now on; those of the operator before it are cleared.
+
+    Python workers outlive their tasks, so without this a pipeline's worker would hold every operator's caches.
+    """
+    global _holder
+    if _holder != name:
+        for other in _caches.values():
+            other()
+        _caches.clear()
+        _caches[name] = clear
+        _holder = name
+
+
 class BoundedCache(dict):
     """A dict that makes and keeps missing values, if told how, and that ``room`` empties when it has grown past ``most`` entries.
 

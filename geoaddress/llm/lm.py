@@ -30,7 +30,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import by_bytes, cut
+from .common import by_bytes, claim, cut
 
 CLASSES, HASHED = 64, 4096
 ROWS = 2 * HASHED + 2 * CLASSES * CLASSES
@@ -47,7 +47,7 @@ END_HASH = xxhash.xxh3_64_intdigest(b"end", seed=1)
 class Lexicon(dict):
     """Numbers words; hash and class stand in arrays by number. Number 0 is the end of a text. Emptied when full."""
 
-    MOST = 1_200_000
+    MOST = 600_000
 
     def __init__(self):
         super().__init__()
@@ -81,8 +81,13 @@ def word_class(word: bytes) -> int:
 _lexicon = Lexicon()
 
 
+def forget() -> None:
+    _lexicon.room(True)
+
+
 def numbered(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """All texts' word numbers, each text closed by the end token, and the texts' lengths."""
+    claim("lm", forget)
     _lexicon.room()
     parts, sizes = [], []
     for text in texts:

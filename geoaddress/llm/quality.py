@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import by_bytes, texts_of
+from .common import by_bytes, claim, texts_of
 
 BUCKET_BITS = 20
 #: Rows of each class that are trained on, at most.
@@ -41,7 +41,7 @@ _runs = ((re.compile(r"[a-zß-ɏ]+"), "a"), (re.compile(r"[A-ZÀ-Þ]+"), "A"), (
 class Words(dict):
     """Numbers words; the hash of each word and of its shape stand in arrays by number. Emptied when full."""
 
-    MOST = 1_200_000
+    MOST = 400_000
 
     def __init__(self):
         super().__init__()
@@ -69,6 +69,7 @@ _words = Words()
 
 def make_room() -> None:
     """Bounds the table of words. Functions of tasks use this one, as they carry copies of a module's variables."""
+    claim("quality", _words.clear)
     _words.room()
 
 

@@ -10,11 +10,11 @@ from __future__ import annotations
 import numpy as np
 import xxhash
 
-from .common import BoundedCache
+from .common import BoundedCache, claim
 
 WORDS = 5
 _ODD = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x85EBCA77C2B2AE63, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3)]
-word_hashes = BoundedCache(700_000, xxhash.xxh3_64_intdigest)
+word_hashes = BoundedCache(500_000, xxhash.xxh3_64_intdigest)
 _empty = np.empty(0, np.uint64)
 
 
@@ -28,6 +28,7 @@ def mixed(h: np.ndarray) -> np.ndarray:
 
 def make_room() -> None:
     """Bounds the cache of word hashes. Functions of tasks use this one, as they carry copies of a module's variables."""
+    claim("shingles", word_hashes.clear)
     word_hashes.room()
 
 

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from .common import BoundedCache, by_bytes, texts_of
+from .common import BoundedCache, by_bytes, claim, texts_of
 
 CACHE_ENTRIES = 800_000
 _counters: dict[str, "SegmentCounter"] = {}
@@ -50,6 +50,7 @@ class SegmentCounter:
         # The normaliser lower-cases anyway, and folding first makes more segments equal; special strings are matched before
         # it and in their own case, so texts that may hold one keep theirs.
         split = [(text if b"<|" in text else text.lower()).split() for text in raw]
+        claim(f"token counts {id(self)}", self.cache.clear)
         self.cache.room()
         new = [word for word in set(chain.from_iterable(split)) if word not in self.cache]
         for at in range(0, len(new), 8192):
