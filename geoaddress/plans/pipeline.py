@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import apps, baselines, metrics, place_book, ranking, stays, text_index, visit_graph
+from ..operators.components import reliable
 from ..operators.dbscan import dbscan
 from ..sources import scenario
 from .params import DEFAULT, Params
@@ -32,7 +33,8 @@ class World:
 
     def keep(self, key: tuple, make) -> DataFrame:
         if key not in self.kept:
-            self.kept[key] = make().persist()
+            # A checkpoint, not a cache: later plans begin at its files instead of carrying and comparing the whole derivation.
+            self.kept[key] = reliable(make())
         return self.kept[key]
 
     def view(self, name: str) -> DataFrame:
@@ -96,17 +98,20 @@ class World:
         return self.keep(("day_stays", p.stay_m, p.stay_s), lambda: stays.detect(stays.whole_days(self.track(p)), p.stay_m, p.stay_s))
 
     def shared(self, p: Params = DEFAULT) -> DataFrame:
-        return stays.shared(self.stays(p), p.share_m, p.min_support)
+        key = ("shared", *(getattr(p, f) for f in p.__dataclass_fields__))
+        return self.keep(key, lambda: stays.shared(self.stays(p), p.share_m, p.min_support))
 
     def described(self, p: Params = DEFAULT) -> DataFrame:
-        return ranking.describe(self.shared(p), self.book(p), self.addresses(), p.near_m)
+        key = ("described", *(getattr(p, f) for f in p.__dataclass_fields__))
+        return self.keep(key, lambda: ranking.describe(self.shared(p), self.book(p), self.addresses(), p.near_m))
 
     def ranked(self, p: Params = DEFAULT) -> DataFrame:
         key = ("ranked", *(getattr(p, f) for f in p.__dataclass_fields__))
         return self.keep(key, lambda: ranking.rank(self.described(p), self.addresses(), p.mode))
 
     def picked(self, p: Params = DEFAULT) -> DataFrame:
-        return ranking.pick(self.ranked(p))
+        key = ("picked", *(getattr(p, f) for f in p.__dataclass_fields__))
+        return self.keep(key, lambda: ranking.pick(self.ranked(p)))
 
     def infer(self, p: Params = DEFAULT) -> DataFrame:
         """The full pipeline: ``addr_id, lat_e6, lng_e6, source``."""
