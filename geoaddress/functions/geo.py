@@ -16,7 +16,8 @@ def haversine_m(lat1, lng1, lat2, lng2) -> Column:
     """Great-circle metres, rounded to 0.1 m, so that limits mean the same in every engine."""
     a1, b1, a2, b2 = (F.radians(_c(x) / 1e6) for x in (lat1, lng1, lat2, lng2))
     h = F.pow(F.sin((a2 - a1) / 2), 2) + F.cos(a1) * F.cos(a2) * F.pow(F.sin((b2 - b1) / 2), 2)
-    return F.round(F.lit(2 * EARTH_M) * F.asin(F.sqrt(F.least(h, F.lit(1.0)))), 1)
+    # Not least(), which would pass over a null.
+    return F.round(F.lit(2 * EARTH_M) * F.asin(F.sqrt(F.when(h > 1, 1.0).otherwise(h))), 1)
 
 
 def equirectangular_m(lat1, lng1, lat2, lng2) -> Column:

@@ -135,7 +135,7 @@ def register(spark: SparkSession) -> None:
     spark.udf.register("lcs_long", lcs_long)
     spark.sql(
         "CREATE OR REPLACE TEMPORARY FUNCTION haversine_m(lat1 BIGINT, lng1 BIGINT, lat2 BIGINT, lng2 BIGINT) RETURNS DOUBLE "
-        "RETURN round(12742000.0 * asin(sqrt(least(1.0, pow(sin(radians((lat2 - lat1) / 1e6) / 2), 2) + cos(radians(lat1 / 1e6)) * cos(radians(lat2 / 1e6)) * pow(sin(radians((lng2 - lng1) / 1e6) / 2), 2)))), 1)"
+        "RETURN round(12742000.0 * asin(sqrt((pow(sin(radians((lat2 - lat1) / 1e6) / 2), 2) + cos(radians(lat1 / 1e6)) * cos(radians(lat2 / 1e6)) * pow(sin(radians((lng2 - lng1) / 1e6) / 2), 2)))), 1)"
     )
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION cell_id(x BIGINT, side BIGINT) RETURNS BIGINT RETURN CAST(floor(x / side) AS BIGINT)")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION mix(k BIGINT, s INT) RETURNS BIGINT RETURN ((((k + s * 7919L) % 2147483647L) * 48271L % 2147483647L) * 16807L) % 2147483647L")

@@ -37,9 +37,12 @@ def trips(visits: DataFrame, trip_gap_min: int = 180, bounded: bool = True) -> D
 
 
 def trips_session(visits: DataFrame, trip_gap_min: int = 180) -> DataFrame:
-    """The same trips as gap sessions: per courier and trip its first and last time and its visits."""
+    """The same trips as gap sessions: per courier and trip its first and last time and its visits.
+
+    Sessions that touch are merged, so the gap is a microsecond short of the bound, which cuts.
+    """
     stamped = visits.withColumn("ts", F.timestamp_micros("rep_us"))
-    out = stamped.groupBy("courier_id", F.session_window("ts", f"{trip_gap_min} minutes")).agg(F.min("rep_us").alias("first_us"), F.max("rep_us").alias("last_us"), F.count(F.lit(1)).alias("n_visits"))
+    out = stamped.groupBy("courier_id", F.session_window("ts", f"{trip_gap_min * MINUTE_US - 1} microseconds")).agg(F.min("rep_us").alias("first_us"), F.max("rep_us").alias("last_us"), F.count(F.lit(1)).alias("n_visits"))
     return out.drop("session_window")
 
 

@@ -13,7 +13,7 @@ DAY = 86_400_000_000
 
 def hav(a: str, b: str, c: str, d: str) -> str:
     return (
-        f"round(12742000.0 * asin(sqrt(least(1.0, pow(sin((radians(({c}) / 1e6) - radians(({a}) / 1e6)) / 2), 2) + cos(radians(({a}) / 1e6)) * cos(radians(({c}) / 1e6))"
+        f"round(12742000.0 * asin(sqrt((pow(sin((radians(({c}) / 1e6) - radians(({a}) / 1e6)) / 2), 2) + cos(radians(({a}) / 1e6)) * cos(radians(({c}) / 1e6))"
         f" * pow(sin((radians(({d}) / 1e6) - radians(({b}) / 1e6)) / 2), 2)))), 1)"
     )
 

@@ -54,7 +54,7 @@ def run_to_table(stream: DataFrame, mode: str = "append") -> DataFrame:
 
 def trips(stream: DataFrame, gap_min: int = 180) -> DataFrame:
     """Trips as gap sessions per courier, given out once the watermark has passed them."""
-    return stream.groupBy("courier_id", F.session_window("ts", f"{gap_min} minutes")).agg(F.min("rep_us").alias("first_us"), F.max("rep_us").alias("last_us"), F.count(F.lit(1)).alias("n_visits")).drop("session_window")
+    return stream.groupBy("courier_id", F.session_window("ts", f"{gap_min * 60_000_000 - 1} microseconds")).agg(F.min("rep_us").alias("first_us"), F.max("rep_us").alias("last_us"), F.count(F.lit(1)).alias("n_visits")).drop("session_window")
 
 
 def abnormal_tumbling(stream: DataFrame, book: DataFrame, delta_m: float = 300) -> DataFrame:
