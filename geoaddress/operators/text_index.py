@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -41,6 +43,57 @@ def similarity(kind: str, a: str, b: str) -> Column:
     raise ValueError(kind)
 
 
+#: Rows of each side of a block that meet in one task.
+CHUNK = 2000
+
+
+def _overlaps(threshold: float):
+    """Per target the best reference of one pair of chunks, by a product of token incidence matrices."""
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        if left.num_rows == 0 or right.num_rows == 0:
+            return pa.table([pa.array([], pa.int64()), pa.array([], pa.int64()), pa.array([], pa.float64())], names=["a_id", "b_id", "similarity"])
+        right = right.sort_by("b_id")
+        a_words, b_words = left.column("words").to_pylist(), right.column("words").to_pylist()
+        number = {t: i for i, t in enumerate(sorted({t for row in b_words for t in row}))}
+
+        def incidence(rows: list[list[str]]) -> np.ndarray:
+            out = np.zeros((len(rows), len(number)), np.float32)
+            for i, row in enumerate(rows):
+                out[i, [number[t] for t in row if t in number]] = 1
+            return out
+
+        both = (incidence(a_words) @ incidence(b_words).T).astype(np.float64)
+        either = np.array([len(r) for r in a_words])[:, None] + np.array([len(r) for r in b_words]) - both
+        value = np.round(np.divide(both, either, out=np.zeros_like(both), where=either > 0), 6)
+        a_id, b_id = np.array(left.column("a_id")), np.array(right.column("b_id"))
+        value[a_id[:, None] == b_id] = -1
+        # References are in the order of their ids, so the first of equal ones has the smallest.
+        at = value.argmax(1)
+        top = value[np.arange(len(at)), at]
+        keep = (top >= threshold) & (top >= 0)
+        return pa.table([pa.array(a_id[keep]), pa.array(b_id[at[keep]]), pa.array(top[keep])], names=["a_id", "b_id", "similarity"])
+
+    return run
+
+
+def best_overlap(a: DataFrame, b: DataFrame, threshold: float, block: tuple[str, ...]) -> DataFrame:
+    """``a_id, b_id, similarity``: the best Jaccard partner of each target per pair of chunks; chunks keep a region of any size within memory."""
+    words = lambda c: F.array_distinct(F.split(F.col(c), " "))
+    na, nb = (df.groupBy(*block).agg(F.ceil(F.count(F.lit(1)) / CHUNK).cast("int").alias(n)) for df, n in ((a, "ka"), (b, "kb")))
+    parts = na.join(nb, list(block))
+
+    def spread(df: DataFrame, own: str, other: str, name: str, text: str) -> DataFrame:
+        mine = F.pmod(F.xxhash64(name), F.col(own)).cast("int")
+        joined = df.join(parts, list(block)).withColumn("_other", F.explode(F.sequence(F.lit(0), F.col(other) - 1)))
+        i, j = (mine, F.col("_other")) if own == "ka" else (F.col("_other"), mine)
+        # One key of the block and the pair of chunks, under a name of its own side: both sides may come from one table.
+        return joined.select(F.concat_ws("\u001f", *block, i.cast("string"), j.cast("string")).alias(f"{own}_key"), name, words(text).alias("words"))
+
+    left, right = spread(a, "ka", "kb", "a_id", "a_text"), spread(b, "kb", "ka", "b_id", "b_text")
+    return left.groupBy("ka_key").cogroup(right.groupBy("kb_key")).applyInArrow(_overlaps(threshold), "a_id long, b_id long, similarity double")
+
+
 def text_lookup(targets: DataFrame, reference: DataFrame, kind: str = "lcs", threshold: float = 0.0, block: tuple[str, ...] = ("city", "district")) -> DataFrame:
     """Per target the most similar other reference text of its region, at ``threshold`` or more: ``addr_id, match_id, similarity``.
 
@@ -53,6 +106,8 @@ def text_lookup(targets: DataFrame, reference: DataFrame, kind: str = "lcs", thr
         va = v.join(targets.select(F.col("addr_id").alias("id"), *block), "id").select(F.col("id").alias("a_id"), "token", F.col("w").alias("wa"), *block)
         vb = v.join(reference.select(F.col("addr_id").alias("id"), *block), "id").select(F.col("id").alias("b_id"), "token", F.col("w").alias("wb"), *block)
         scored = va.join(vb, [*block, "token"]).filter("a_id <> b_id").groupBy("a_id", "b_id").agg(F.round(F.sum(F.col("wa") * F.col("wb")), 6).alias("similarity"))
+    elif kind == "jaccard":
+        scored = best_overlap(a, b, threshold, block)
     else:
         pairs = a.join(b, list(block)).filter("a_id <> b_id")
         scored = pairs.select("a_id", "b_id", similarity(kind, "a_text", "b_text").alias("similarity"))
