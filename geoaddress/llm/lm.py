@@ -37,8 +37,9 @@ ROWS = 2 * HASHED + 2 * CLASSES * CLASSES
 END_CLASS = CLASSES - 1
 #: Rows of the summed gradient in one shuffled slice.
 SLICE = 512
-STEP, SMOOTH, SHRINK = 0.02, 20.0, 0.5
-BATCH = 8192
+STEP, SMOOTH, SHRINK = 0.01, 20.0, 0.5
+#: Tokens of a numpy batch: few enough for a core's own cache.
+BATCH = 1024
 #: A chunk's tokens and documents; a document number has 15 bits, one more marks training.
 CHUNK, CHUNK_DOCS = 3 << 20, 32_000
 END_HASH = xxhash.xxh3_64_intdigest(b"end", seed=1)
@@ -47,7 +48,7 @@ END_HASH = xxhash.xxh3_64_intdigest(b"end", seed=1)
 class Lexicon(dict):
     """Numbers words; hash and class stand in arrays by number. Number 0 is the end of a text. Emptied when full."""
 
-    MOST = 600_000
+    MOST = 1_000_000
 
     def __init__(self):
         super().__init__()
@@ -160,14 +161,17 @@ def gradient_pass(weights: np.ndarray, scales: np.ndarray, squares: np.ndarray,
         taken = [weights[r] for r in rows[:, a:b]]
         factors = scales.astype(np.float32)
         p = taken[0] * factors[0]
+        room = np.empty_like(p)
         for one, factor in zip(taken[1:], factors[1:]):
-            p += one * factor
+            p += np.multiply(one, factor, out=room)
         p += factors[4]
         p -= p.max(1, keepdims=True)
         np.exp(p, out=p)
         p /= p.sum(1, keepdims=True)
         p[np.arange(b - a), kind[a:b]] -= 1
-        gradient = np.stack([*(np.einsum("nk,nk->k", p, one) for one in taken), p.sum(0)]).astype(np.float64) / (b - a)
+        for one in taken:
+            one *= p
+        gradient = np.stack([*(one.sum(0) for one in taken), p.sum(0)]).astype(np.float64) / (b - a)
         squares += gradient * gradient
         scales -= STEP * gradient / np.sqrt(squares + 1e-8)
 
