@@ -110,6 +110,30 @@ def common_run(a: str, b: str) -> int:
     return best
 
 
+def _common_subsequences(batches: Iterator[tuple[pd.Series, pd.Series]]) -> Iterator[pd.Series]:
+    for first, second in batches:
+        yield pd.Series([common_subsequence(a or "", b or "") for a, b in zip(first, second)], dtype="int32")
+
+
+#: Arrow twin of ``lcs_subsequence`` for whole texts.
+subsequence_long = F.pandas_udf(_common_subsequences, T.IntegerType())
+
+
+def common_subsequence(a: str, b: str) -> int:
+    """Longest common subsequence, a row of the usual table at a time as the bits of a number: a zero is a place of ``a`` where the row grows."""
+    if not a or not b:
+        return 0
+    where: dict[str, int] = {}
+    for i, ch in enumerate(a):
+        where[ch] = where.get(ch, 0) | 1 << i
+    full = (1 << len(a)) - 1
+    row = full
+    for ch in b:
+        hit = row & where.get(ch, 0)
+        row = (row + hit | row - hit) & full
+    return len(a) - row.bit_count()
+
+
 def ngrams(x, k: int) -> Column:
     """The distinct runs of ``k`` characters."""
     x = _c(x)

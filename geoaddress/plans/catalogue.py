@@ -20,15 +20,17 @@ from .pipeline import METHODS, World
 Query = Callable[[SparkSession, str], DataFrame]
 _queries: dict[str, Query] = {}
 _oracles: dict[str, str] = {}
+#: Twins that answer for a part of a query's rows only; they are no oracles, tests compare that part.
+_partial: dict[str, str] = {}
 
 ALL = replace(DEFAULT, classes=(1, 2, 3))
 DAY = apps.DAY_US
 
 
-def add(name: str, make: Callable[[World], DataFrame], twin: str | None = None, **more: str) -> None:
+def add(name: str, make: Callable[[World], DataFrame], twin: str | None = None, whole: bool = True, **more: str) -> None:
     _queries[name] = lambda spark, folder: make(World.of(spark, folder))
     if twin:
-        _oracles[name] = o.sql(twin, **more)
+        (_oracles if whole else _partial)[name] = o.sql(twin, **more)
 
 
 def _scenario() -> None:
@@ -95,14 +97,14 @@ def _stays() -> None:
     add("shared_stays", lambda w: w.shared(), "SELECT * FROM rk_shared")
     add("shared_every", lambda w: w.shared(replace(DEFAULT, min_support="every")), "SELECT * FROM rke_shared")
     add("stay_neighbours", lambda w: w.described().select("b_addr", "b_event", "stay_no", "near_addr"), "SELECT b_addr, b_event, stay_no, near_addr FROM rk_near")
-    few = lambda w: w.addresses().filter("addr_id % 10 = 3").select(F.col("addr_id").alias("a_id"), text_functions.normalised("text").alias("a"), "city")
-    pairs = lambda w: few(w).join(few(w).select(F.col("a_id").alias("b_id"), F.col("a").alias("b"), "city"), "city").filter("a_id < b_id")
+    texts = lambda w: w.addresses().select(F.col("addr_id").alias("a_id"), text_functions.normalised("text").alias("a"), "city")
+    pairs = lambda w: texts(w).join(texts(w).select(F.col("a_id").alias("b_id"), F.col("a").alias("b"), "city"), "city").filter("a_id < b_id")
     base = f"SELECT x.addr_id AS a_id, y.addr_id AS b_id, {o.normal('x.text')} AS a, {o.normal('y.text')} AS b FROM addresses x JOIN addresses y ON x.city = y.city AND x.addr_id < y.addr_id WHERE x.addr_id % 10 = 3 AND y.addr_id % 10 = 3"
-    add("lcs_contiguous_pairs", lambda w: pairs(w).select("a_id", "b_id", text_functions.lcs_contiguous("a", "b").alias("run")), f"SELECT a_id, b_id, {o.lcs('a', 'b')} AS run FROM lp", lp=base)
-    add("lcs_long_pairs", lambda w: pairs(w).select("a_id", "b_id", text_functions.lcs_long("a", "b").alias("run")), f"SELECT a_id, b_id, {o.lcs('a', 'b')} AS run FROM lp", lp=base)
+    add("lcs_contiguous_pairs", lambda w: pairs(w).select("a_id", "b_id", text_functions.lcs_contiguous("a", "b").alias("run")), f"SELECT a_id, b_id, {o.lcs('a', 'b')} AS run FROM lp", whole=False, lp=base)
+    add("lcs_long_pairs", lambda w: pairs(w).select("a_id", "b_id", text_functions.lcs_long("a", "b").alias("run")), f"SELECT a_id, b_id, {o.lcs('a', 'b')} AS run FROM lp", whole=False, lp=base)
     # A row of the table per character of a: the best over positions of b follows from the row before by a running maximum.
-    add("lcs_subsequence_pairs", lambda w: pairs(w).filter("(a_id + b_id) % 3 = 0").select("a_id", "b_id", text_functions.lcs_subsequence(F.substring("a", 1, 40), F.substring("b", 1, 40)).alias("run")),
-        "SELECT a_id, b_id, list_max(row) AS run FROM dp WHERE i = 40",
+    add("lcs_subsequence_pairs", lambda w: pairs(w).select("a_id", "b_id", text_functions.subsequence_long("a", "b").alias("run")),
+        "SELECT a_id, b_id, list_max(row) AS run FROM dp WHERE i = 40", whole=False,
         lp=base, dp="""SELECT a_id, b_id, a, b, CAST(0 AS BIGINT) AS i, list_transform(range(0, length(b) + 1), lambda x: CAST(0 AS BIGINT)) AS row FROM (SELECT a_id, b_id, rpad(substr(a, 1, 40), 40, '~') AS a, rpad(substr(b, 1, 40), 40, '^') AS b FROM lp WHERE (a_id + b_id) % 3 = 0)
           UNION ALL SELECT a_id, b_id, a, b, i + 1, list_transform(range(1, length(b) + 2), lambda j: list_max(list_transform(range(1, j + 1), lambda k: CASE WHEN k > 1 AND substr(b, k - 1, 1) = substr(a, i + 1, 1) THEN greatest(row[k], row[k - 1] + 1) ELSE row[k] END))) FROM dp WHERE i < 40""")
     add("rank_stays", lambda w: w.ranked(), "SELECT * FROM rk_ranked")
@@ -239,4 +241,9 @@ def oracle_sql() -> dict[str, str]:
     return dict(_oracles)
 
 
-__all__ = ["METHODS", "add", "haversine_m", "oracle_sql", "queries", "ranking"]
+def partial_sql() -> dict[str, str]:
+    queries()
+    return dict(_partial)
+
+
+__all__ = ["METHODS", "add", "haversine_m", "oracle_sql", "partial_sql", "queries", "ranking"]
