@@ -132,12 +132,11 @@ def _baselines() -> None:
     refs = lambda w: w.addresses().join(w.book().select("addr_id"), "addr_id", "left_semi")
     best = "SELECT addr_id, match_id, similarity FROM (SELECT *, row_number() OVER (PARTITION BY addr_id ORDER BY similarity DESC, match_id) AS rk FROM ({}) WHERE similarity >= {}) WHERE rk = 1"
     pairs = f"(SELECT a.addr_id, b.addr_id AS match_id, {o.normal('a.text')} AS u, {o.normal('b.text')} AS v FROM addresses a JOIN addresses b ON a.city = b.city AND a.district = b.district AND a.addr_id <> b.addr_id WHERE b.addr_id IN (SELECT addr_id FROM book_dense) AND a.addr_id % 5 = 0)"
-    some = lambda w: w.addresses().filter("addr_id % 5 = 0")
-    add("text_lookup_lcs", lambda w: text_index.text_lookup(some(w), refs(w), "lcs", 20), best.format(f"SELECT addr_id, match_id, CAST({o.lcs('u', 'v')} AS DOUBLE) AS similarity FROM {pairs}", 20))
+    add("text_lookup_lcs", lambda w: text_index.text_lookup(w.addresses(), refs(w), "lcs", 20), best.format(f"SELECT addr_id, match_id, CAST({o.lcs('u', 'v')} AS DOUBLE) AS similarity FROM {pairs}", 20), whole=False)
     add("text_lookup_jaccard", lambda w: text_index.text_lookup(w.addresses(), refs(w), "jaccard", 0.5), "SELECT addr_id, match_id, similarity FROM lookup")
-    add("text_lookup_levenshtein", lambda w: text_index.text_lookup(some(w), refs(w), "levenshtein", 0.6), best.format(f"SELECT addr_id, match_id, round(1 - levenshtein(u, v) / greatest(length(u), length(v)), 6) AS similarity FROM {pairs}", 0.6))
-    add("text_lookup_tfidf", lambda w: text_index.text_lookup(some(w), w.addresses(), "tfidf", 0.3).select("addr_id", F.round("similarity", 5).alias("similarity")),
-        "SELECT addr_id, round(max(similarity), 5) AS similarity FROM (SELECT a.addr_id, b.addr_id AS m, round(sum(a.w * b.w), 6) AS similarity FROM tfw a JOIN tfw b ON a.token = b.token AND a.city = b.city AND a.district = b.district AND a.addr_id <> b.addr_id WHERE a.addr_id % 5 = 0 GROUP BY ALL) WHERE similarity >= 0.3 GROUP BY addr_id",
+    add("text_lookup_levenshtein", lambda w: text_index.text_lookup(w.addresses(), refs(w), "levenshtein", 0.6), best.format(f"SELECT addr_id, match_id, round(1 - levenshtein(u, v) / greatest(length(u), length(v)), 6) AS similarity FROM {pairs}", 0.6), whole=False)
+    add("text_lookup_tfidf", lambda w: text_index.text_lookup(w.addresses(), w.addresses(), "tfidf", 0.3).select("addr_id", F.round("similarity", 5).alias("similarity")),
+        "SELECT addr_id, round(max(similarity), 5) AS similarity FROM (SELECT a.addr_id, b.addr_id AS m, round(sum(a.w * b.w), 6) AS similarity FROM tfw a JOIN tfw b ON a.token = b.token AND a.city = b.city AND a.district = b.district AND a.addr_id <> b.addr_id WHERE a.addr_id % 5 = 0 GROUP BY ALL) WHERE similarity >= 0.3 GROUP BY addr_id", whole=False,
         tft=f"SELECT addr_id, city, district, token, count(*) AS tf FROM (SELECT addr_id, city, district, unnest(string_split({o.normal('text')}, ' ')) AS token FROM addresses) GROUP BY ALL",
         tfd="SELECT token, count(*) AS df FROM tft GROUP BY token",
         tfr="SELECT t.*, tf * (ln((SELECT count(*) + 1 FROM addresses) / (df + 1)) + 1) AS r FROM tft t JOIN tfd USING (token)",

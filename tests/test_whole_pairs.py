@@ -90,3 +90,52 @@ def test_runs_of_the_twins_part(spark, texts, twin):
     assert part and all(got[a, b] == run for a, b, run in part)
     text = {r.addr_id: r.text for r in texts[0]}
     assert all(common_subsequence(text[a][:40], text[b][:40]) == run for a, b, run in twin("lcs_subsequence_pairs"))
+
+
+def _best(rows, known, similarity, threshold):
+    out = {}
+    for a in rows:
+        found = [(similarity(a, b), -b.addr_id) for b in rows if (a.city, a.district) == (b.city, b.district) and a.addr_id != b.addr_id and b.addr_id in known]
+        found = [x for x in found if x[0] >= threshold]
+        if found:
+            out[a.addr_id] = (-max(found)[1], max(found)[0])
+    return out
+
+
+@given
+def test_text_lookups_of_all_addresses(spark, texts, twin):
+    from geoaddress.plans import catalogue
+
+    rows, known = texts
+    for name, threshold, similarity in (
+        ("text_lookup_lcs", 20, lambda a, b: _run(a.text, b.text)),
+        ("text_lookup_levenshtein", 0.6, lambda a, b: round(1 - _edits(a.text, b.text) / max(len(a.text), len(b.text)), 6)),
+    ):
+        want = _best(rows, known, similarity, threshold)
+        got = {r.addr_id: (r.match_id, r.similarity) for r in catalogue.queries()[name](spark, SF).collect()}
+        assert {k: (m, round(s, 5)) for k, (m, s) in got.items()} == {k: (m, round(s, 5)) for k, (m, s) in want.items()}
+        part = twin(name)
+        assert part and all(got[a] == (m, s) for a, m, s in part) and any(a % 5 for a in got)
+
+
+@given
+def test_tfidf_lookup_of_all_addresses(spark, texts, twin):
+    from geoaddress.plans import catalogue
+
+    rows, _ = texts
+    df = {}
+    for r in rows:
+        for t in set(r.text.split(" ")):
+            df[t] = df.get(t, 0) + 1
+
+    def vector(text):
+        raw = {t: text.split(" ").count(t) * (log((len(rows) + 1) / (df[t] + 1)) + 1) for t in set(text.split(" "))}
+        norm = sum(x * x for x in raw.values()) ** 0.5
+        return {t: x / norm for t, x in raw.items()}
+
+    v = {r.addr_id: vector(r.text) for r in rows}
+    want = _best(rows, set(v), lambda a, b: sum(x * v[b.addr_id].get(t, 0) for t, x in v[a.addr_id].items()), 0.3)
+    got = {r.addr_id: r.similarity for r in catalogue.queries()["text_lookup_tfidf"](spark, SF).collect()}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k][1]) < 2e-5 for k in got)
+    part = dict(twin("text_lookup_tfidf"))
+    assert part and all(abs(got[k] - s) < 2e-5 for k, s in part.items()) and any(k % 5 for k in got)
