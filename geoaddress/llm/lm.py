@@ -6,8 +6,8 @@ end of a text is a class of its own. P(class | context) is a softmax over hashed
 share of the class's training tokens, with one share for all unknown words, so the whole is a distribution.
 
 Training. One read of the corpus sums, over all training texts, the gradient of every weight at the prior, that is the counts of feature and
-class; they give the weights' directions. A second read trains a factor per feature and class, and the bias, by minibatch gradients in
-every task, and the tasks' results are averaged.
+class; they give the starting weights. A second read updates every weight and the bias by minibatch gradients in every task, and the
+tasks' updates are averaged, each weighted by its tokens.
 
 Scoring. Token counts live only in the shuffle: tasks send (word, document, times) in blocks by word; the target partition counts a word and answers
 with sums per document. A third read scores the class part in numpy batches. The base score is the unigram model of the same counts.
@@ -38,8 +38,10 @@ END_CLASS = CLASSES - 1
 #: Rows of the summed gradient in one shuffled slice.
 SLICE = 512
 STEP, SMOOTH, SHRINK = 0.01, 20.0, 0.5
-#: Tokens of a numpy batch: few enough for a core's own cache.
-BATCH = 1024
+#: Step of a weight against the mean gradient of its row in a minibatch.
+ROW_STEP = 0.2
+#: Tokens of a numpy batch: few enough for a core's own cache. A minibatch has more, so that rows repeat in it.
+BATCH, MINIBATCH = 1024, 8192
 #: A chunk's tokens and documents; a document number has 15 bits, one more marks training.
 CHUNK, CHUNK_DOCS = 3 << 20, 32_000
 END_HASH = xxhash.xxh3_64_intdigest(b"end", seed=1)
@@ -152,28 +154,36 @@ def feature_of_row() -> np.ndarray:
 
 
 def gradient_pass(weights: np.ndarray, scales: np.ndarray, squares: np.ndarray, rows: np.ndarray, kind: np.ndarray) -> None:
-    """Minibatch updates of ``scales``, in place: a factor per feature and class, and in the last row the bias.
+    """Minibatch updates, in place, of the weights of all rows that occur, each by its mean gradient, and of the bias in the last row of ``scales``.
 
-    ``squares`` holds the sums of squared gradients by which steps shrink.
+    The other rows of ``scales`` are fixed factors of the four features' weights; ``squares`` holds the sums of squared gradients by which the bias's steps shrink.
     """
-    for a in range(0, len(kind), BATCH):
-        b = min(a + BATCH, len(kind))
-        taken = [weights[r] for r in rows[:, a:b]]
+    for a in range(0, len(kind), MINIBATCH):
+        b = min(a + MINIBATCH, len(kind))
         factors = scales.astype(np.float32)
-        p = taken[0] * factors[0]
-        room = np.empty_like(p)
-        for one, factor in zip(taken[1:], factors[1:]):
-            p += np.multiply(one, factor, out=room)
-        p += factors[4]
-        p -= p.max(1, keepdims=True)
-        np.exp(p, out=p)
-        p /= p.sum(1, keepdims=True)
-        p[np.arange(b - a), kind[a:b]] -= 1
-        for one in taken:
-            one *= p
-        gradient = np.stack([*(one.sum(0) for one in taken), p.sum(0)]).astype(np.float64) / (b - a)
-        squares += gradient * gradient
-        scales -= STEP * gradient / np.sqrt(squares + 1e-8)
+        p = np.empty((b - a, weights.shape[1]), np.float32)
+        for c in range(a, b, BATCH):
+            d = min(c + BATCH, b)
+            z = p[c - a : d - a]
+            z[:] = factors[4]
+            for r, factor in zip(rows[:, c:d], factors):
+                z += weights[r] * factor
+            z -= z.max(1, keepdims=True)
+            np.exp(z, out=z)
+            z /= z.sum(1, keepdims=True)
+            z[np.arange(d - c), kind[c:d]] -= 1
+        for r, factor in zip(rows[:, a:b], factors):
+            order = np.argsort(r.astype(np.uint16) if ROWS <= 1 << 16 else r, kind="stable")
+            ranked = r[order]
+            first = np.flatnonzero(np.r_[True, ranked[1:] != ranked[:-1]])
+            times = np.diff(np.r_[first, len(ranked)])
+            step = np.add.reduceat(p[order], first, axis=0)
+            step *= (ROW_STEP / (times + 4.0))[:, None].astype(np.float32)
+            step *= factor
+            weights[ranked[first]] -= step
+        gradient = p.sum(0).astype(np.float64) / (b - a)
+        squares[4] += gradient * gradient
+        scales[4] -= STEP * gradient / np.sqrt(squares[4] + 1e-8)
 
 
 def starting_weights(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -346,28 +356,37 @@ def _assembled(rows: list, dtype) -> np.ndarray:
     return out
 
 
-def _trained(source: DataFrame, weights: np.ndarray, bias: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Weights and bias after the gradient updates: the mean of the tasks' scales, each weighted by its tokens."""
-    start = source.sparkSession.sparkContext.broadcast((weights, np.vstack([np.full((4, CLASSES), SHRINK), bias])))
+def _trained(source: DataFrame, weights: np.ndarray, bias: np.ndarray, parts: int) -> tuple[np.ndarray, np.ndarray]:
+    """Weights and bias after the gradient updates: the mean of the tasks' updates, each weighted by its tokens."""
+    weights = (SHRINK * weights).astype(np.float32)
+    start = source.sparkSession.sparkContext.broadcast((weights, bias))
+    bias_slice = ROWS // SLICE
 
     def update(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        fixed, begin = start.value
-        scales, squares, tokens = begin.astype(np.float64), np.full((5, CLASSES), 1e-4), 0
+        before, bias = start.value
+        own, tokens = before.copy(), 0
+        scales, squares = np.vstack([np.ones((4, CLASSES)), bias]), np.full((5, CLASSES), 1e-4)
         for batch in by_bytes(batches):
             texts = batch.column(1).filter(batch.column(3)).to_pylist()
             if texts:
                 numbers, sizes = numbered(texts)
-                gradient_pass(fixed, scales, squares, *feature_rows(numbers, sizes))
+                gradient_pass(own, scales, squares, *feature_rows(numbers, sizes))
                 tokens += len(numbers)
         if tokens:
-            yield pa.RecordBatch.from_arrays([pa.array(np.arange(scales.size), pa.int32()), pa.array([float(tokens)] * scales.size), pa.array(scales.ravel() * tokens)], names=["at", "tokens", "weighted"])
+            used, payload, _ = _slices(own - before, parts)
+            used, payload = [*used, bias_slice], [*payload, (scales[4] - bias).astype(np.float32).tobytes()]
+            yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array([tokens] * len(used), pa.int64()), pa.array(payload, pa.binary())], names=["slice", "tokens", "payload"])
+
+    def add(table: pa.Table) -> pa.Table:
+        tokens = np.array(table.column("tokens"), np.float64)
+        moved = sum(np.frombuffer(p, np.float32).astype(np.float64) * t for p, t in zip(table.column("payload").to_pylist(), tokens))
+        return pa.table([table.column("slice").slice(0, 1), pa.array([tokens.sum()]), pa.array([moved.tobytes()], pa.binary())], names=["slice", "tokens", "payload"])
 
-    sums = source.mapInArrow(update, "at int, tokens double, weighted double").groupBy("at").agg(F.sum("weighted") / F.sum("tokens")).collect()
-    scales = np.vstack([np.full((4, CLASSES), SHRINK), bias]).astype(np.float64).ravel()
-    for at, value in sums:
-        scales[at] = value
-    scales = scales.reshape(5, CLASSES)
-    return (weights * scales[feature_of_row()]).astype(np.float32), scales[4].astype(np.float32)
+    moved = source.mapInArrow(update, "slice int, tokens long, payload binary").groupBy("slice").applyInArrow(add, "slice int, tokens double, payload binary").collect()
+    # Every task has a bias, so its tokens are all tokens; a slice that a task didn't touch has no update from it.
+    whole = max([r[1] for r in moved if r[0] == bias_slice], default=1.0)
+    bias = bias + sum((np.frombuffer(r[2]) / whole for r in moved if r[0] == bias_slice), np.zeros(CLASSES))
+    return (weights + _assembled([(r[0], r[2]) for r in moved if r[0] != bias_slice], np.float64) / whole).astype(np.float32), bias.astype(np.float32)
 
 
 def _class_parts(source: DataFrame, weights: np.ndarray, bias: np.ndarray, spread: np.ndarray) -> DataFrame:
@@ -398,7 +417,7 @@ def score(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
         totals += np.frombuffer(row, np.int64).reshape(2, CLASSES)
     gradient = _assembled([(r[1], r[2]) for r in few.filter("kind = 'g'").collect()], np.int64)
     weights, bias = starting_weights(gradient)
-    weights, bias = _trained(source, weights, bias)
+    weights, bias = _trained(source, weights, bias, parts)
     spread = np.log10(totals[0] + 0.5 * (totals[1] + 1))
     n, v = int(totals[0].sum()), int(totals[1].sum())
     whole = float(np.log10(n + 0.5 * (v + 1)))
