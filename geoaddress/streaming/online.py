@@ -1,4 +1,7 @@
-"""The online mode: preprocessing and inference as streams, checked by replaying the batch inputs."""
+"""The online mode: preprocessing, sessions and rates as streams, checked by replaying the batch inputs.
+
+Coordinates are not inferred online: the streams join a book that the batch computed, and the replay check compares trip sessions only.
+"""
 
 from __future__ import annotations
 
