@@ -424,22 +424,3 @@ def test_lm(docs, empty):
         assert r.held_out == (row[0] is not None and zlib.crc32(str(row[0]).encode()) % 5 == 1)
     assert sum(r.score for r in rows) > sum(r.base_score for r in rows)
     assert score(empty).count() == 0
-
-
-def test_lm_is_a_distribution():
-    """The class softmax sums to one, and so does each class's share over its words and the unknown."""
-    from geoaddress.llm import lm
-
-    random_ = np.random.default_rng(0)
-    weights, bias = random_.normal(size=(lm.ROWS, lm.CLASSES)).astype(np.float32), np.zeros(lm.CLASSES, np.float32)
-    rows = random_.integers(0, lm.ROWS, (4, 1)).repeat(lm.CLASSES, 1)
-    assert abs(np.exp(lm.class_scores(weights, bias, rows, np.arange(lm.CLASSES))).sum() - 1) < 1e-5
-    scales = np.vstack([np.full((4, lm.CLASSES), 0.5), bias])
-    squares = np.full((5, lm.CLASSES), 1e-4)
-    kind = random_.integers(0, 3, 4000)
-    rows = np.stack([kind * 0 + 1, kind + lm.HASHED, kind + 2 * lm.HASHED, kind + 2 * lm.HASHED + lm.CLASSES**2])
-    before = lm.class_scores(weights, bias, rows, kind).sum()
-    for _ in range(30):
-        lm.gradient_pass(weights, scales, squares, rows, kind)
-    after = lm.class_scores((weights * scales[lm.feature_of_row()]).astype(np.float32), scales[4].astype(np.float32), rows, kind).sum()
-    assert after > before
