@@ -50,8 +50,8 @@ PASSES, STEP = 1, 0.3
 SMOOTH, DAMP, SHARE = 60.0, 2.0, 0.5
 #: No weight is larger, so sums of a token's weights need no shift before ``exp``.
 LARGEST = 8.0
-#: Tokens of a numpy batch, few enough for a core's own cache; of a window that shares its sorting; and of a chunk.
-BATCH, WINDOW, CHUNK = 2048, 1 << 17, 2 << 20
+#: Tokens of a numpy batch and of a window that is sorted by rows, few enough for a core's own cache; of a window that is counted; and of a chunk.
+BATCH, WINDOW, COUNTED, CHUNK = 2048, 1 << 14, 1 << 17, 2 << 20
 _odd = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x85EBCA77C2B2AE63, 0xA0761D6478BD642F)]
 
 
@@ -161,12 +161,13 @@ class Chunk:
         self.names, self.kinds = np.array(table.column("name")), np.array(table.column("kind"))
         self.starts = np.cumsum(self.sizes) - self.sizes
 
-    def windows(self, bits: int) -> Iterator[tuple[int, int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    def windows(self, bits: int, size: int | None = None) -> Iterator[tuple[int, int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
         """``begin, end, class rows, slot rows, class, slot`` of runs of tokens: the feature rows that each token's context has."""
         slots = slot_of(self.names)
         end = np.uint64(END_HASH)
-        for a in range(0, len(self.numbers), WINDOW):
-            b = min(a + WINDOW, len(self.numbers))
+        size = size or WINDOW
+        for a in range(0, len(self.numbers), size):
+            b = min(a + size, len(self.numbers))
             low = max(0, a - 2)
             own = self.numbers[low:b]
             h, kind = self.names[own], self.kinds[own].astype(np.uint64)
@@ -317,14 +318,14 @@ def _added(rows: np.ndarray, values: np.ndarray, into: np.ndarray) -> None:
     order = np.argsort(rows.astype(np.uint16) if len(into) <= 1 << 16 else rows, kind="stable")
     ranked = rows[order]
     first = np.flatnonzero(np.r_[True, ranked[1:] != ranked[:-1]])
-    into[ranked[first]] += np.add.reduceat(values[order], first, axis=0)
+    into[ranked[first]] += np.add.reduceat(np.take(values, order, axis=0), first, axis=0)
 
 
 def observed(chunk: Chunk, bits: int, into: np.ndarray) -> None:
     """Adds how often each row meets each class (the first table), slot (the second), and class again (the third, for slot rows)."""
     size = (1 << bits) * CLASSES
     learn = np.repeat(chunk.learn, chunk.sizes)
-    for a, b, class_rows, slot_rows, kind, slot in chunk.windows(bits):
+    for a, b, class_rows, slot_rows, kind, slot in chunk.windows(bits, COUNTED):
         use = learn[a:b]
         if use.any():
             for table, rows, target in ((0, class_rows, kind), (1, slot_rows, slot), (2, slot_rows, kind)):
