@@ -183,13 +183,14 @@ def test_exact_dedup(docs, empty, spark):
     assert b"\x01" in {bytes(r.digest) for r in frequent(digests, 4).collect()}
 
 
-def _brute_components(rows):
+def _brute_components(rows, size=5):
+    """``id, shingles, component, links`` of every row by comparing all pairs."""
     sets = []
     for row in rows:
         w = re.findall(rb"[^\x20\x09-\x0D]+", (row[1] or "").encode())
         w = [x.lower() for x in w]
-        sets.append({tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set())
-    top = list(range(len(rows)))
+        sets.append({tuple(w[i : i + size]) for i in range(max(1, len(w) - size + 1))} if w else set())
+    top, links = list(range(len(rows))), [0] * len(rows)
 
     def find(i):
         while top[i] != i:
@@ -201,25 +202,77 @@ def _brute_components(rows):
             a, b = sets[i], sets[j]
             if a and b and 100 * len(a & b) >= 75 * len(a | b):
                 top[find(i)] = find(j)
+                links[i] += 1
+                links[j] += 1
     ids = {}
     for i, row in enumerate(rows):
         if row[0] is not None:
             ids[find(i)] = min(ids.get(find(i), row[0]), row[0])
-    return Counter((row[0], len(sets[i]), ids.get(find(i))) for i, row in enumerate(rows))
+    return Counter((row[0], len(sets[i]), ids.get(find(i)), links[i]) for i, row in enumerate(rows))
 
 
 def test_jaccard_join(docs, empty, monkeypatch):
     from geoaddress.llm import jaccard_join
 
     want = _brute_components(ROWS)
+    assert max(k[3] for k in want) > 50
     assert _by_row(jaccard_join.jaccard_join(docs)) == want
     assert jaccard_join.jaccard_join(empty).count() == 0
+    only = Counter()
+    for key, n in want.items():
+        only[*key[:3], None] += n
+    assert _by_row(jaccard_join.jaccard_join(docs, links=False)) == only
     kept = {r.doc_id for r in jaccard_join.one_of_each(docs).collect()}
     assert kept == {k[2] for k in want}
-    # Small classes and blocks: 2-combinations, leaders and the second meeting of what is left.
+    # Small classes and blocks: 2-combinations, pairs of blocks, leaders and what is outside the largest part.
     monkeypatch.setattr(jaccard_join, "FREQUENT", 4)
     monkeypatch.setattr(jaccard_join, "BLOCK", 500)
     assert _by_row(jaccard_join.jaccard_join(docs)) == want
+    assert _by_row(jaccard_join.jaccard_join(docs, links=False)) == only
+
+
+def test_jaccard_join_of_a_chained_component(spark, monkeypatch):
+    """A passage that all documents share chains them into one candidate component, of which most links are none."""
+    from geoaddress.llm import jaccard_join
+
+    rnd = random.Random(8)
+    passage = " ".join(f"p{i}" for i in range(30))
+    rows = []
+    for i in range(120):
+        own = " ".join(f"w{i // 3}x{rnd.randrange(3) if k % 20 == 0 else k}" for k in range(rnd.choice((4, 12, 60))))
+        rows.append((f"id{i:03}", f"{passage} {own}"))
+    want = _brute_components(rows)
+    frame = spark.createDataFrame(rows, "doc_id string, text string").repartition(5)
+    # Ids of text are named by their order too.
+    assert _by_row(jaccard_join.jaccard_join(frame)) == want and len({k[2] for k in want}) > 10
+    monkeypatch.setattr(jaccard_join, "BLOCK", 700)
+    assert _by_row(jaccard_join.jaccard_join(frame)) == want
+    assert _by_row(jaccard_join.jaccard_join(frame, links=False).drop("n_links")) == Counter({k: 1 for k in {x[:3] for x in want}})
+
+
+def test_partners_of_common_and_rare_shingles(monkeypatch):
+    from geoaddress.llm import jaccard_join
+
+    random_ = np.random.default_rng(5)
+    base = np.unique(random_.integers(0, 2**63, 80).astype(np.uint64))
+    sets = [np.unique(np.r_[base[random_.random(len(base)) < 0.93], random_.integers(0, 2**63, random_.integers(0, 9)).astype(np.uint64)]) for _ in range(90)]
+    sets += [np.unique(random_.integers(0, 2**63, 20).astype(np.uint64)) for _ in range(10)]
+    for dense in (1, 5000, 1 << 24):
+        monkeypatch.setattr(jaccard_join, "DENSE", dense)
+        monkeypatch.setattr(jaccard_join, "ROWS", 7)
+        for x, near in jaccard_join.partners(sets[:40], sets):
+            both = [len(np.intersect1d(sets[x], t)) for t in sets]
+            assert near.tolist() == [j for j, t in enumerate(sets) if 100 * both[j] >= 75 * (len(sets[x]) + len(t) - both[j])]
+
+
+def test_hot_shingles_cost_one_entry_a_chunk(spark):
+    from geoaddress.llm import jaccard_join
+
+    frame = spark.createDataFrame([(i, "a b c d e " + f"f{i}") for i in range(3000)], "id long, text string").repartition(2)
+    sent = jaccard_join._count(frame, 64, 5)
+    sizes = [len(r.payload) for r in sent.filter("kind = 's'").collect()]
+    # The shingle that all have is known inside its chunk, so nothing is answered about it.
+    assert sum(sizes) == 0 and {r.shared for r in jaccard_join._documents(sent, frame.schema["id"]).collect()} == {1}
 
 
 def test_index_keys_meet():
