@@ -3,12 +3,14 @@
 Method. Texts are reduced to a digest of the text without ASCII white space. Misra-Gries summaries of the digests, made per
 partition and merged in two levels, hold every digest above its share of all rows, ``1 / (HITTERS + 1)``. The candidates are
 counted exactly, their winners verified, and the few that are left broadcast: their rows are decided on the map side,
-without a shuffle. All other digests take an ordinary shuffle, where no group is larger than that share.
+without a shuffle. All other digests take an ordinary shuffle: an aggregation with map-side combine, and a join back, where no group
+is larger than that share.
 
-Scale. Text is read once; what is checkpointed and shuffled is 60 bytes a row. The broadcast has at most ``HITTERS`` rows.
+Scale. Text is read once; what is checkpointed and shuffled is 60 bytes a row. The broadcast has at most ``HITTERS`` rows. No window
+or list gathers a group.
 
 Defined results. Null counts as empty text; all empty texts are equal. The row with the most code points in its original text stays,
-then the smallest id. Rows that tie in both (repeated rows) name the same keeper; ``kept`` marks every row whose id is the keeper's
+then the smallest id, of any type that has an order. Rows that tie in both (repeated rows) name the same keeper; ``kept`` marks every row whose id is the keeper's
 and whose length is the winner's, or exactly one of them with ``single=True``. A null id sorts last. Extra columns are not returned.
 """
 
@@ -17,12 +19,12 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import cut, unused
 
-HITTERS = 255
+HITTERS = 1023
 
 
 def normalised_sha256(text: Column) -> Column:
@@ -64,21 +66,17 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """``id_col, keep_id, group_size, kept, text_sha256, n_points`` for every row."""
     text = F.coalesce(F.col(text_col), F.lit(""))
     rows = cut(docs.select(F.col(id_col).alias("id"), F.char_length(text).cast("long").alias("n_points"), normalised_sha256(text).alias("digest")))
-    best = F.struct(F.col("n_points"), -F.col("id"))
+    best = F.min(F.struct((-F.col("n_points")).alias("less"), F.col("id").isNull().alias("none"), "id"))
 
     def winners(found: DataFrame) -> DataFrame:
-        return found.groupBy("digest").agg(F.count(F.lit(1)).alias("group_size"), F.max_by("id", best).alias("keep_id"), F.max("n_points").alias("most_points"))
+        out = found.groupBy("digest").agg(F.count(F.lit(1)).alias("group_size"), best.alias("best"))
+        return out.select("digest", "group_size", F.col("best.id").alias("keep_id"), (-F.col("best.less")).alias("most_points"))
 
     candidates = cut(frequent(rows, hitters))
     heavy = cut(winners(rows.join(F.broadcast(candidates.select("digest")), "digest", "left_semi")).filter("group_size > 1"))
     by_map = rows.join(F.broadcast(heavy), "digest")
     rest = rows.join(F.broadcast(heavy.select("digest")), "digest", "left_anti")
-    group = Window.partitionBy("digest")
-    ranked = group.orderBy(F.desc("n_points"), F.asc_nulls_last("id")).rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    by_shuffle = rest.select(
-        "digest", "id", "n_points",
-        F.count(F.lit(1)).over(group).alias("group_size"), F.first("id").over(ranked).alias("keep_id"), F.max("n_points").over(group).alias("most_points"),
-    )
+    by_shuffle = rest.join(winners(rest), "digest")
     columns = ["digest", "id", "n_points", "group_size", "keep_id", "most_points"]
     return (
         by_map.select(columns)
