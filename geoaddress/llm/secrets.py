@@ -11,7 +11,8 @@ Scale. Hashing is map-only; one row of 40 bytes per version is grouped; each uns
 past a hash table of representatives (no sort); findings are few and joined by digest, where a hot blob is split by AQE's skew join.
 
 Defined results. Null text: the empty blob, no spans. Repeated rows: the same findings each. Overlapping spans of different rules
-are all reported; ties in start go in the order of the rules. Very long texts: one row's expression, no explosion into rows. Empty
+are all reported; ties in start go in the order of the rules. Very long texts: one row's expression, whose lists grow in pieces of
+``TOGETHER`` matches, so that its time is in proportion to the matches. Empty
 table: no rows. Extra columns are ignored; ``redacted`` keeps them.
 """
 
@@ -19,7 +20,6 @@ from __future__ import annotations
 
 import hashlib
 from dataclasses import dataclass
-from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -57,6 +57,16 @@ def rule_version(rules: tuple[Rule, ...]) -> str:
     return hashlib.sha256(repr(rules).encode()).hexdigest()[:16]
 
 
+#: Matches of a long text that are taken together: their lists are copied as they grow, so they are kept short.
+TOGETHER = 256
+_SPANS = "array<struct<start:bigint,rank:int,end:bigint>>"
+
+
+def _parts(values: Column) -> Column:
+    """The array in pieces of ``TOGETHER`` elements."""
+    return F.transform(F.sequence(F.lit(0), F.floor((F.greatest(F.size(values), F.lit(1)) - 1) / TOGETHER).cast("int")), lambda i: F.slice(values, (i * TOGETHER + 1).cast("int"), TOGETHER))
+
+
 def rule_spans(text: Column, rule: Rule, order: int) -> Column:
     """Array of ``(start, rank, end)`` of the rule's matches that hold; null where there is no match at all."""
     between = F.split(text, rule.pattern, -1)
@@ -67,24 +77,27 @@ def rule_spans(text: Column, rule: Rule, order: int) -> Column:
         F.zip_with(hits, tested, lambda h, t: F.struct(F.char_length(h).alias("size"), (F.char_length(t) >= rule.least).alias("holds"))),
         lambda gap, hit: F.struct(gap.alias("gap"), hit["size"].alias("size"), hit["holds"].alias("holds")),
     )
-    none = F.array().cast("array<struct<start:bigint,rank:int,end:bigint>>")
-    start = F.struct(F.lit(0).cast("bigint").alias("at"), none.alias("spans"))
 
     def walk(held: Column, step: Column) -> Column:
         begin = held["at"] + step["gap"]
         end = begin + step["size"]
         span = F.struct(begin.alias("start"), F.lit(order).alias("rank"), end.alias("end"))
-        return F.struct(end.alias("at"), F.when(step["holds"], F.concat(held["spans"], F.array(span))).otherwise(held["spans"]).alias("spans"))
+        return F.struct(end.alias("at"), F.when(step["holds"], F.array_append(held["spans"], span)).otherwise(held["spans"]).alias("spans"))
+
+    def piece(held: Column, part: Column) -> Column:
+        start = F.struct(held["at"].alias("at"), F.array().cast(_SPANS).alias("spans"))
+        return F.aggregate(part, start, walk, lambda own: F.struct(own["at"].alias("at"), F.array_append(held["done"], own["spans"]).alias("done")))
 
-    found = F.aggregate(steps, start, walk, lambda held: held["spans"])
+    start = F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast(f"array<{_SPANS}>").alias("done"))
+    found = F.aggregate(_parts(steps), start, piece, lambda held: F.flatten(held["done"]))
     likely = text.rlike(rule.pattern)
     return F.when((F.contains(text, F.lit(rule.literal)) & likely) if rule.literal else likely, found)
 
 
 def all_spans(text: Column, rules: tuple[Rule, ...] = RULES) -> Column:
     """The spans of all rules in order of start, then of the rules."""
-    none = F.array().cast("array<struct<start:bigint,rank:int,end:bigint>>")
-    return F.array_sort(F.concat(*[F.coalesce(rule_spans(text, rule, i), none) for i, rule in enumerate(rules)]))
+    none = F.array().cast(_SPANS)
+    return F.sort_array(F.concat(*[F.coalesce(rule_spans(text, rule, i), none) for i, rule in enumerate(rules)]))
 
 
 def blob_digest(text: Column) -> Column:
@@ -124,7 +137,7 @@ def scan(docs: DataFrame, ledger: DataFrame | None = None, known: DataFrame | No
     if ledger is not None:
         seen = seen.unionByName(ledger.select("blob", "rule_version"))
     paths = addressed.join(findings.select("blob", "spans"), "blob", "left")
-    none = F.array().cast("array<struct<start:bigint,rank:int,end:bigint>>")
+    none = F.array().cast(_SPANS)
     return Scan(paths.select(F.col("id").alias(id_col), "blob", F.coalesce("spans", none).alias("spans")), findings, seen)
 
 
@@ -153,19 +166,26 @@ def redacted(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ru
     found = scan(docs, id_col=id_col, text_col=text_col, rules=rules).findings.select(F.col("blob").alias(blob), F.col("spans").alias(spans))
     kinds = F.array(*[F.lit(f"[{rule.kind}]") for rule in rules])
     text = F.col(text_col)
-    start = F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast("array<string>").alias("out"))
+    nothing = F.array().cast("array<string>")
 
-    def walk(held: Column, span: Column) -> Column:
-        gap = F.substr(text, (held["at"] + 1).cast("int"), F.greatest(span["start"] - held["at"], F.lit(0)).cast("int"))
-        fresh = span["start"] >= held["at"]
-        out = F.when(fresh, F.concat(held["out"], F.array(gap, F.element_at(kinds, span["rank"] + 1)))).otherwise(held["out"])
-        return F.struct(F.greatest(span["end"], held["at"]).alias("at"), out.alias("out"))
+    def piece(held: Column, part: Column) -> Column:
+        """Takes the text up to the end of these spans from what is left, so that places are counted inside a short piece."""
+        base = held["at"]
+        size = (F.greatest(F.array_max(F.transform(part, lambda x: x["end"])), base) - base).cast("int")
 
-    clean = F.aggregate(F.col(spans), start, walk, lambda held: F.concat(F.array_join(held["out"], ""), F.substr(text, (held["at"] + 1).cast("int"))))
-    joined = docs.join(found.hint("shuffle_hash"), blob_digest(text) == F.col(blob), "left")
-    return joined.withColumn(text_col, F.when(F.col(spans).isNotNull(), clean).otherwise(text)).select(docs.columns)
+        def within(own: Column) -> Column:
+            def walk(now: Column, span: Column) -> Column:
+                gap = F.substr(own, (now["at"] - base + 1).cast("int"), F.greatest(span["start"] - now["at"], F.lit(0)).cast("int"))
+                out = F.when(span["start"] >= now["at"], F.concat(now["out"], F.array(gap, F.element_at(kinds, span["rank"] + 1)))).otherwise(now["out"])
+                return F.struct(F.greatest(span["end"], now["at"]).alias("at"), out.alias("out"))
+
+            return F.aggregate(part, F.struct(base.alias("at"), nothing.alias("out")), walk, lambda now: F.array_join(now["out"], ""))
 
+        # A list of one makes the piece of text once for all spans in it.
+        done = F.element_at(F.transform(F.array(F.substr(held["rest"], F.lit(1), size)), within), 1)
+        return F.struct((base + size).alias("at"), F.substr(held["rest"], size + 1).alias("rest"), F.array_append(held["out"], done).alias("out"))
 
-def base_pattern() -> str:
-    """One pattern that finds any base rule; for reports."""
-    return reduce(lambda a, b: f"{a}|{b}", (f"(?:{rule.pattern})" for rule in BASE))
+    begin = F.struct(F.lit(0).cast("bigint").alias("at"), text.alias("rest"), nothing.alias("out"))
+    clean = F.aggregate(_parts(F.col(spans)), begin, piece, lambda held: F.concat(F.array_join(held["out"], ""), held["rest"]))
+    joined = docs.join(found.hint("shuffle_hash"), blob_digest(text) == F.col(blob), "left")
+    return joined.withColumn(text_col, F.when(F.col(spans).isNotNull(), clean).otherwise(text)).select(docs.columns)
