@@ -3,13 +3,15 @@
 Writing. Payload digests decide first: of equal payloads of at least ``least`` bytes the record of the largest id is a response and the
 others are revisits that name it. Each task writes its rows into archives of a bounded size, every record a gzip member of its own.
 
-Salvage reading. A record counts only if its member inflates with a valid check sum, its version line, headers and length parse,
-its block ends where it says and the block's digest agrees. After a failed check the reader searches for the next place where
-a member or a version line begins and a record is valid again, goes on from there and logs the bytes between as quarantined.
+Salvage reading. A record counts if its version line, headers and length parse, its block ends where it says and the block's digest agrees;
+a record without a digest counts only in a plain file or in a member that inflates with a valid check sum. After a failed check
+the reader searches for the next place where a member or a version line begins and a record is valid again, in the file as well as in what a member
+inflates to, goes on from there and logs the bytes between as quarantined. So one bad record of a member of many costs that record, and a
+member that breaks off keeps what came before.
 
-Scale. One small aggregation by digest and one join that carries the payloads; archives are at most ``ARCHIVE_BYTES`` of raw
-records (more only for one larger record), so a reading task holds one archive. Rows of a hot digest are spread by AQE's skew join
-in the small join; payloads are joined by row number, which is never skewed.
+Scale. One small aggregation by digest and one join that carries the payloads, by id and digest; archives are at most ``ARCHIVE_BYTES`` of raw
+records (more only for one larger record), so a reading task holds one archive. A member is inflated in steps; what is held of it is one record,
+or what follows a record that has no digest or a length that was never reached. Rows of a hot digest are spread by AQE's skew join.
 
 Defined results. Null payload: empty payload. With equal ids among equal payloads each of them is a response. Null ids sort
 first and never win unless alone; their record has a reserved number. Empty table: no archive, no rows. Extra columns are not read.
@@ -27,10 +29,13 @@ from dataclasses import dataclass
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import cut, shared_dir
 
 ARCHIVE_BYTES = 4 << 20
+#: Bytes that are inflated at once.
+STEP = 1 << 20
 CRLF = b"\r\n"
 MEMBER, VERSION = b"\x1f\x8b\x08", b"WARC/1."
 #: Fixed values of the format.
@@ -45,8 +50,12 @@ def record_id(page_id: int | None) -> str:
 
 
 def page_of(uri: str) -> int | None:
-    number = uuid.UUID(uri.strip("<>").removeprefix("urn:uuid:")).int
-    return None if number == NO_ID else number - (1 << 64) if number >= 1 << 63 else number
+    """The id in a record's URI; null for the reserved number and for URIs of other writers."""
+    try:
+        number = uuid.UUID(uri.strip("<>").removeprefix("urn:uuid:")).int
+    except ValueError:
+        return None
+    return None if number >= 1 << 64 else number - (1 << 64) if number >= 1 << 63 else number
 
 
 def base32_sha1(data: bytes) -> str:
@@ -87,82 +96,184 @@ class Record:
     block: bytes
 
 
-def parse_record(data: bytes, at: int = 0) -> tuple[Record, int]:
-    """The record that begins at ``at`` and where it ends; ValueError with the failed check."""
+@dataclass(frozen=True)
+class Gap:
+    """Quarantined bytes. ``member`` is -1 for bytes of the file, else the place of the member whose inflated bytes are meant."""
+
+    start: int
+    end: int
+    reason: str
+    member: int = -1
+
+
+class Short(ValueError):
+    """The bytes end before the record does."""
+
+
+def parse_record(data, at: int = 0, sure: bool = True) -> tuple[Record, int]:
+    """The record that begins at ``at`` and where it ends; ValueError with the failed check.
+
+    Where nothing else vouches for the bytes (``sure`` is false) the block must have a digest.
+    """
     if data[at : at + len(VERSION)] != VERSION:
-        raise ValueError("no version line")
+        raise Short("no version line") if len(data) - at < len(VERSION) and VERSION.startswith(bytes(data[at:])) else ValueError("no version line")
     head = data.find(CRLF + CRLF, at)
     if head < 0:
-        raise ValueError("no end of headers")
-    lines = data[at:head].decode("utf-8", "replace").split("\r\n")[1:]
+        raise Short("no end of headers")
+    lines = bytes(data[at:head]).decode("utf-8", "replace").split("\r\n")[1:]
     headers: dict[str, str] = {}
+    last = ""
     for line in lines:
+        if line[:1] in (" ", "\t") and last:
+            headers[last] += " " + line.strip()
+            continue
         name, colon, value = line.partition(":")
         if not colon:
             raise ValueError("bad header line")
-        headers[name.lower()] = value.strip()
+        last = name.lower()
+        headers[last] = value.strip()
     length = headers.get("content-length", "")
-    if not length.isdigit():
+    if not (length.isascii() and length.isdigit()):
         raise ValueError("no content length")
     begin, end = head + 4, head + 4 + int(length)
+    if len(data) < end + 4:
+        raise Short("block is cut off")
     if data[end : end + 4] != CRLF + CRLF:
         raise ValueError("block does not end where it should")
-    block = data[begin:end]
-    known = headers.get("warc-block-digest", "").removeprefix("sha1:")
-    if known and known != base32_sha1(block):
-        raise ValueError("block digest differs")
+    block = bytes(data[begin:end])
+    known = headers.get("warc-block-digest", "")
+    if known.startswith("sha1:"):
+        if known[5:] != base32_sha1(block):
+            raise ValueError("block digest differs")
+    elif not sure:
+        raise ValueError("nothing vouches for the block")
     return Record(headers.get("warc-type", ""), headers, block), end + 4
 
 
-def inflate(data: memoryview, at: int) -> tuple[bytes, int]:
-    """The gzip member that begins at ``at`` and where it ends; ValueError if it is broken."""
-    unpack, out, step = zlib.decompressobj(31), [], 1 << 16
-    try:
-        while not unpack.eof:
-            if at >= len(data):
-                raise ValueError("member is cut off")
-            part = data[at : at + step]
-            out.append(unpack.decompress(part))
-            at += len(part) - len(unpack.unused_data)
-    except zlib.error as e:
-        raise ValueError(f"member: {e}") from None
-    return b"".join(out), at
-
-
-@dataclass(frozen=True)
-class Gap:
-    start: int
-    end: int
-    reason: str
+def inflated(data: memoryview, at: int) -> Iterator[tuple[bytes, int, str]]:
+    """What the gzip member at ``at`` inflates to, in steps: bytes, where the reading stands, and why it ended ("" before the end, "whole" at a valid one)."""
+    unpack, step = zlib.decompressobj(31), 1 << 16
+    part = b""
+    while True:
+        if not part:
+            part = bytes(data[at : at + step])
+            if not part:
+                yield b"", at, "member is cut off"
+                return
+        before = unpack.copy()
+        try:
+            out = unpack.decompress(part, STEP)
+        except zlib.error as e:
+            # Byte by byte, all that comes before the fault.
+            out = bytearray()
+            try:
+                for byte in part:
+                    out += before.decompress(bytes([byte]))
+            except zlib.error:
+                pass
+            yield bytes(out), at, f"member: {e}"
+            return
+        at += len(part) - len(unpack.unconsumed_tail) - len(unpack.unused_data)
+        part = unpack.unconsumed_tail
+        if unpack.eof:
+            yield out, at, "whole"
+            return
+        yield out, at, ""
+
+
+class Reader:
+    """Records and gaps of bytes that arrive in steps, searched for the next valid record after a failed check."""
+
+    def __init__(self, member: int = -1):
+        self.held, self.base, self.at, self.lost, self.why, self.member, self.records = bytearray(), 0, 0, -1, "", member, 0
+
+    def _gap(self, end: int) -> Iterator[Gap]:
+        if self.lost >= 0 and end > self.lost:
+            yield Gap(self.lost, end, self.why, self.member)
+        self.lost = -1
+
+    def read(self, more: bytes, last: bool, sure: bool) -> Iterator[Record | Gap]:
+        """``last``: no more bytes come. ``sure``: the bytes had a valid check sum."""
+        self.held += more
+        while self.at < len(self.held):
+            try:
+                record, end = parse_record(self.held, self.at, sure)
+            except ValueError as e:
+                if isinstance(e, Short) and not last:
+                    break
+                if not sure and not last and str(e).startswith("nothing"):
+                    break
+                if self.lost < 0:
+                    self.lost, self.why = self.base + self.at, str(e)
+                nearest = self.held.find(VERSION, self.at + 1)
+                if nearest < 0:
+                    # A version line may have begun at the very end.
+                    self.at = len(self.held) if last else max(self.at, len(self.held) - len(VERSION) + 1)
+                    break
+                self.at = nearest
+                continue
+            yield from self._gap(self.base + self.at)
+            self.records += 1
+            yield record
+            self.at = end
+        if last:
+            yield from self._gap(self.base + len(self.held))
+        del self.held[: self.at]
+        self.base, self.at = self.base + self.at, 0
+
+
+def _member(view: memoryview, at: int) -> Iterator[Record | Gap | tuple[int, str]]:
+    """Records and inner gaps of the member at ``at``, and last where it ends and why."""
+    reader = Reader(at)
+    for out, end, why in inflated(view, at):
+        yield from reader.read(out, why != "", why == "whole")
+    yield end, why
 
 
 def salvage(data: bytes) -> Iterator[Record | Gap]:
-    """All valid records of an archive, plain or by members, and the byte gaps between them."""
+    """All valid records of an archive, plain or by members, and the byte gaps between them.
+
+    The gaps inside a whole member are listed after its records; a broken member is one gap of the file up to the next valid place,
+    whatever records it gave before it broke.
+    """
     view, at, lost, why = memoryview(data), 0, -1, ""
     while at < len(data):
-        found: list[Record] = []
-        try:
-            if data[at : at + 3] == MEMBER:
-                raw, end = inflate(view, at)
-                inner = 0
-                while inner < len(raw):
-                    one, inner = parse_record(raw, inner)
-                    found.append(one)
+        problem = ""
+        if data[at : at + 3] == MEMBER:
+            gaps, kept, end = [], 0, at
+            for x in _member(view, at):
+                if isinstance(x, Record):
+                    if lost >= 0:
+                        yield Gap(lost, at, why)
+                        lost = -1
+                    kept += 1
+                    yield x
+                elif isinstance(x, Gap):
+                    gaps.append(x)
+                else:
+                    end, problem = x
+            # What begins like a member amid lost bytes counts as one only if it has a record.
+            if problem == "whole" and (kept or lost < 0):
+                yield from gaps
+                at = end
+                continue
+            problem += f", {kept} records kept" if kept else ""
+        else:
+            try:
+                record, end = parse_record(data, at)
+            except ValueError as e:
+                problem = str(e)
             else:
-                one, end = parse_record(data, at)
-                found.append(one)
-        except ValueError as e:
-            if lost < 0:
-                lost, why = at, str(e)
-            # A broken member may hold valid records before or after the failure: none of them has a valid check sum, so all are lost.
-            nexts = [x for x in (data.find(MEMBER, at + 1), data.find(VERSION, at + 1)) if x >= 0]
-            at = min(nexts, default=len(data))
-            continue
-        if lost >= 0:
-            yield Gap(lost, at, why)
-            lost = -1
-        yield from found
-        at = end
+                if lost >= 0:
+                    yield Gap(lost, at, why)
+                    lost = -1
+                yield record
+                at = end
+                continue
+        if lost < 0:
+            lost, why = at, problem
+        nexts = [x for x in (data.find(MEMBER, at + 1), data.find(VERSION, at + 1)) if x >= 0]
+        at = min(nexts, default=len(data))
     if lost >= 0:
         yield Gap(lost, len(data), why)
 
@@ -210,38 +321,53 @@ def archives(decided: DataFrame) -> DataFrame:
     return decided.select("id", "url", "payload", "refers_to", "is_response").mapInArrow(write, "archive string, content binary")
 
 
+#: What salvaged archives give: a row per record or gap.
+SALVAGED = T.StructType(
+    [
+        T.StructField(name, kind)
+        for name, kind in (
+            ("archive", T.StringType()), ("page_id", T.LongType()), ("payload_bytes", T.LongType()), ("payload_digest", T.StringType()), ("record_type", T.StringType()), ("refers_to", T.LongType()),
+            ("record_id", T.StringType()), ("target_uri", T.StringType()), ("gap_start", T.LongType()), ("gap_end", T.LongType()), ("gap_member", T.LongType()), ("reason", T.StringType()),
+        )
+    ]
+)
+
+
+def described(x: Record | Gap) -> tuple:
+    """The row of a record or gap, without the archive's name."""
+    if isinstance(x, Gap):
+        return (None, None, None, "gap", None, None, None, x.start, x.end, x.member, x.reason)
+    http = x.headers.get("content-type", "").startswith("application/http")
+    head, split, body = x.block.partition(CRLF + CRLF)
+    payload = body if http and split else x.block
+    size, digest, refers = len(payload), base32_sha1(payload), None
+    if x.kind == "revisit":
+        fields = dict(line.lower().split(b":", 1) for line in head.split(CRLF)[1:] if b":" in line)
+        stated = fields.get(b"content-length", b"").strip()
+        size = int(stated) if stated.isdigit() else None
+        digest = x.headers.get("warc-payload-digest", "").removeprefix("sha1:") or None
+        refers = page_of(x.headers.get("warc-refers-to", ""))
+    uri = x.headers.get("warc-record-id", "")
+    return (page_of(uri), size, digest, x.kind, refers, uri, x.headers.get("warc-target-uri"), None, None, None, None)
+
+
 def read_records(stored: DataFrame, content_col: str = "content", name_col: str = "archive") -> DataFrame:
     """Salvages archives: the ``archive, content`` table, or Spark's ``binaryFile`` source with ``name_col="path"``.
 
-    One row per response or revisit (``page_id, payload_bytes, payload_digest, record_type, refers_to``), and one per quarantined gap
-    (``record_type = 'gap'``, ``gap_start, gap_end, reason``).
+    One row per record of any type (``page_id, payload_bytes, payload_digest, record_type, refers_to, record_id, target_uri``), where a record
+    of another writer has no ``page_id``, and one per quarantined gap (``record_type = 'gap'``, ``gap_start, gap_end, gap_member, reason``).
     """
-    schema = "archive string, page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long, gap_start long, gap_end long, reason string"
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kinds = [pa.int64() if isinstance(f.dataType, T.LongType) else pa.string() for f in SALVAGED.fields]
         for batch in batches:
             for i in range(batch.num_rows):
-                name, rows = batch.column(0)[i].as_py(), []
-                for x in salvage(batch.column(1)[i].as_py()):
-                    if isinstance(x, Gap):
-                        rows.append((None, None, None, "gap", None, x.start, x.end, x.reason))
-                    elif x.kind in ("response", "revisit"):
-                        head, _, payload = x.block.partition(CRLF + CRLF)
-                        size, digest = len(payload), base32_sha1(payload)
-                        refers = None
-                        if x.kind == "revisit":
-                            fields = dict(line.lower().split(b":", 1) for line in head.split(CRLF)[1:])
-                            size, digest = int(fields[b"content-length"]), x.headers["warc-payload-digest"].removeprefix("sha1:")
-                            refers = page_of(x.headers["warc-refers-to"])
-                        rows.append((page_of(x.headers["warc-record-id"]), size, digest, x.kind, refers, None, None, None))
-                kinds = (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.string())
-                columns = list(zip(*rows)) or [()] * 8
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array([name] * len(rows), pa.string()), *(pa.array(c, k) for c, k in zip(columns, kinds))],
-                    names=["archive", "page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "gap_start", "gap_end", "reason"],
-                )
-
-    return stored.select(name_col, content_col).mapInArrow(read, schema)
+                name = batch.column(0)[i].as_py()
+                rows = [(name, *described(x)) for x in salvage(batch.column(1)[i].as_py() or b"")]
+                columns = list(zip(*rows)) or [()] * len(kinds)
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], names=SALVAGED.names)
+
+    return stored.select(name_col, content_col).mapInArrow(read, SALVAGED)
 
 
 def store(pages: DataFrame, folder: str | None = None, least: int = 0, id_col: str = "page_id", payload_col: str = "html") -> DataFrame:
@@ -254,7 +380,7 @@ def store(pages: DataFrame, folder: str | None = None, least: int = 0, id_col: s
 
 def round_trip(pages: DataFrame, least: int = 0) -> DataFrame:
     """Writes all pages as archives and reads them back."""
-    back = read_records(store(pages, least=least)).filter(F.col("record_type") != "gap")
+    back = read_records(store(pages, least=least)).filter(F.col("record_type").isin("response", "revisit"))
     return back.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 

@@ -444,13 +444,48 @@ def test_warc_salvage(spark):
         assert read(b"junk" + data)[1:] == [1, 2, -5, None] and isinstance(read(data[:-9])[-1], warc.Gap)
 
 
+def test_warc_member_of_many_records():
+    """One bad record of a member costs that record; a member that breaks off keeps what came before."""
+    from geoaddress.llm import warc
+
+    rnd = random.Random(6)
+    raws = [warc.page_record(i, "u", bytes(rnd.randrange(256) for _ in range(3000)), None, True) for i in range(8)]
+
+    def ids(found):
+        return [warc.page_of(x.headers["warc-record-id"]) for x in found if isinstance(x, warc.Record)]
+
+    for bad in (raws[3].replace(b"Content-Length: 3", b"Content-Length: x", 1), raws[3][:-40] + raws[3][-20:], b"WARC/2" + raws[3][6:], raws[3].replace(b"Content-Type:", b"Content-Type ", 1), raws[3][:2000] + b"?" + raws[3][2001:]):
+        plain = b"".join([*raws[:3], bad, *raws[4:]])
+        for data, inside in ((warc.member(plain), 0), (plain, -1)):
+            found = list(warc.salvage(data))
+            assert ids(found) == [0, 1, 2, 4, 5, 6, 7]
+            (gap,) = [x for x in found if isinstance(x, warc.Gap)]
+            assert (gap.start, gap.end, gap.member) == (len(b"".join(raws[:3])), len(b"".join(raws[:3])) + len(bad), inside)
+    whole = warc.member(b"".join(raws))
+    found = list(warc.salvage(whole[: len(whole) * 3 // 4] + warc.member(raws[0])))
+    assert ids(found)[:5] == [0, 1, 2, 3, 4] and ids(found)[-1] == 0 and [x for x in found if isinstance(x, warc.Gap)][0].reason.endswith("records kept")
+    # Without digests a record counts only where the member's check sum holds.
+    bare = [b"\r\n".join(line for line in r.split(b"\r\n\r\n", 1)[0].split(b"\r\n") if b"Block-Digest" not in line) + b"\r\n\r\n" + r.split(b"\r\n\r\n", 1)[1] for r in raws]
+    packed = warc.member(b"".join(bare))
+    assert ids(warc.salvage(packed)) == list(range(8)) and ids(warc.salvage(packed[:-20])) == []
+
+
+def test_warc_of_other_writers(spark):
+    from geoaddress.llm import warc
+
+    head = [("WARC-Record-ID", "<urn:x:1>"), ("WARC-Target-URI", "http://a/")]
+    data = b"".join(warc.record(kind, [*head, ("Content-Type", "text/plain")], b"body") for kind in ("resource", "conversion", "metadata", "request"))
+    rows = warc.read_records(spark.createDataFrame([("a", data), ("b", b""), ("c", None)], "archive string, content binary")).collect()
+    assert [(r.record_type, r.page_id, r.payload_bytes, r.record_id) for r in rows] == [(k, None, 4, "<urn:x:1>") for k in ("resource", "conversion", "metadata", "request")]
+
+
 def test_warc_files(spark, tmp_path):
     from geoaddress.llm import warc
 
     pages = spark.createDataFrame([(i, f"http://h/{i}", f"<p>{i % 4}</p>") for i in range(20)], "page_id long, url string, html string")
     assert warc.write_files(warc.store(pages), tmp_path.as_uri()).count() >= 1
     back = warc.read_records(spark.read.format("binaryFile").load(str(tmp_path)), "content", "path")
-    assert Counter(r.record_type for r in back.collect()) == Counter(response=4, revisit=16)
+    assert Counter(r.record_type for r in back.collect() if r.record_type != "warcinfo") == Counter(response=4, revisit=16)
 
 
 def test_lm(docs, empty):
