@@ -1,14 +1,16 @@
 """FLAC: lossless media columns with Rice residuals, linear predictors, checked frames and seekable blocks.
 
-Encoding. Samples of 8 bits are cut into blocks. For every block the cheapest of a constant, fixed predictors of order 0 to 2 with one
-Rice parameter, and plain samples is chosen; all blocks of a batch are coded at once with numpy. ``lpc_order`` adds a quantised
-linear predictor per block. The stream has STREAMINFO with the MD5 of its samples and a SEEKTABLE point per frame.
+Encoding. Samples of 8 bits are cut into blocks. For every block the cheapest of a constant, fixed predictors of order 0 to 2, a quantised
+linear predictor of order ``LPC_ORDER``, each with one Rice parameter, and plain samples is chosen. Predictors follow from exact integer
+correlations by Levinson's recursion, for all blocks at once. The stream has STREAMINFO with the MD5 of its samples and a SEEKTABLE point per frame.
 
 Decoding. Seek points give the frames' places, so frames are decoded side by side: step t reads the t-th Rice code of all frames that
-have one, longest frames first. Header CRC-8, frame CRC-16, sample count and MD5 are verified. Frames with several partitions,
-escape codes or wasted bits take a plain bit reader instead. ``blocks`` gives PCM blocks by sample offset.
+have one, longest frames first, and then predicts the t-th sample of all frames. Header CRC-8, frame CRC-16, sample count and MD5 are verified.
+Frames with several partitions, escape codes or wasted bits take a plain bit reader instead. ``pcm_blocks`` writes the samples of
+verified frames as rows with their sample offsets; ``blocks`` reads any range of one stream by seeking.
 
-Scale. Map-only; a batch's memory is bounded by bytes of text. Defined results: a null or empty text is one block of 64 zero
+Scale. Map-only. Frames are coded and decoded in segments of ``SEGMENT`` bytes, also those of one long text, so that what is held besides a
+text, its stream and its samples has a fixed size. Defined results: a null or empty text is one block of 64 zero
 bytes; equal texts have equal streams; repeated rows repeat; an empty table gives no rows; extra columns are not read.
 """
 
@@ -22,11 +24,16 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import by_bytes, texts_of
 
 BLOCK, RATE, UNIT = 4096, 8000, 64
+#: Order of the linear predictors, bits of their coefficients, and the largest shift.
+LPC_ORDER, PRECISION, SHIFT = 4, 12, 9
+#: Bytes of frames that are coded or decoded at once.
+SEGMENT = 4 << 20
 
 
 def _crc_table(poly: int, bits: int) -> np.ndarray:
@@ -84,29 +91,34 @@ def zigzag(r: np.ndarray) -> np.ndarray:
     return (r << 1) ^ (r >> 31)
 
 
-def _lpc(samples: np.ndarray, order: int) -> tuple[list[int], int] | None:
-    """Quantised coefficients and shift by Levinson's recursion; None for silent or unstable blocks."""
-    x = samples.astype(np.float64) * np.hanning(len(samples) + 2)[1:-1]
-    auto = [float(x[: len(x) - lag] @ x[lag:]) for lag in range(order + 1)]
-    if auto[0] <= 0:
-        return None
-    a, error = [], auto[0]
+def predictors(x: np.ndarray, frame_at: np.ndarray, within: np.ndarray, order: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Quantised coefficients (a row per frame), shifts, and which frames have a stable predictor."""
+    wide = x.astype(np.int64)
+    auto = []
+    for lag in range(order + 1):
+        product = wide.copy()
+        product[lag:] *= wide[: len(wide) - lag]
+        product[within < lag] = 0
+        auto.append(np.add.reduceat(product, frame_at).astype(np.float64))
+    error, good = auto[0].copy(), auto[0] > 0
+    a: list[np.ndarray] = []
     for i in range(order):
-        k = (auto[i + 1] - sum(a[j] * auto[i - j] for j in range(i))) / error
-        a = [a[j] - k * a[i - 1 - j] for j in range(i)] + [k]
-        error *= 1 - k * k
-        if error <= 0:
-            return None
-    shift = 9
-    while shift and max(abs(c) for c in a) * (1 << shift) > 2047:
-        shift -= 1
-    return [max(-2048, min(2047, round(c * (1 << shift)))) for c in a], shift
-
-
-def encode(payloads: list[bytes], lpc_order: int = 0) -> list[bytes]:
+        k = auto[i + 1] - sum(a[j] * auto[i - j] for j in range(i))
+        k = np.divide(k, error, out=np.zeros_like(k), where=good)
+        a = [*(a[j] - k * a[i - 1 - j] for j in range(i)), k]
+        error = error * (1 - k * k)
+        good &= error > 0
+    table = np.stack(a, 1)
+    top = np.abs(table).max(1)
+    limit = (1 << PRECISION - 1) - 1
+    good &= (top > 0) & (top <= limit)
+    shift = np.clip(np.floor(np.log2(limit / np.where(good, top, 1))), 0, SHIFT).astype(np.int64)
+    return np.clip(np.rint(table * (1 << shift)[:, None]), -limit - 1, limit).astype(np.int64) * good[:, None], shift, good
+
+
+def encode(payloads: list[bytes], lpc_order: int = LPC_ORDER) -> list[bytes]:
     """A FLAC stream of 8-bit mono samples for each payload, which is not empty."""
     raw = np.frombuffer(b"".join(payloads), np.uint8)
-    x = raw.astype(np.int32) - 128
     ends = np.cumsum([len(p) for p in payloads])
     starts: list[int] = []
     firsts: list[int] = []
@@ -116,8 +128,39 @@ def encode(payloads: list[bytes], lpc_order: int = 0) -> list[bytes]:
         here = range(begin, end, BLOCK)
         starts += here
         numbers += range(len(here))
+    firsts.append(len(starts))
     frame_at = np.array(starts)
     frame_size = np.diff(np.r_[frame_at, len(raw)])
+    coded, sizes, at = [], [], 0
+    while at < len(starts):
+        to = max(at + 1, int(np.searchsorted(frame_at, frame_at[at] + SEGMENT)))
+        some = raw[frame_at[at] : frame_at[at] + frame_size[at:to].sum()]
+        body, size = _frames(some, frame_at[at:to] - frame_at[at], frame_size[at:to], numbers[at:to], lpc_order)
+        coded.append(body)
+        sizes.append(size)
+        at = to
+    body, total_size = b"".join(coded), np.concatenate(sizes)
+    at_byte = np.r_[0, np.cumsum(total_size)]
+    streams = []
+    for i, payload in enumerate(payloads):
+        a, b = firsts[i], firsts[i + 1]
+        size = total_size[a:b]
+        md5 = hashlib.md5((raw[int(frame_at[a]) : int(ends[i])] ^ 0x80).tobytes()).digest()
+        info = struct.pack(">HH", BLOCK, BLOCK) + int(size.min()).to_bytes(3, "big") + int(size.max()).to_bytes(3, "big")
+        info += (RATE << 44 | 7 << 36 | len(payload)).to_bytes(8, "big") + md5
+        # A metadata block holds at most 2**24 - 1 bytes; frames beyond the last point are found by walking on from it.
+        points = b"".join([struct.pack(">QQH", j * BLOCK, int(at_byte[a + j] - at_byte[a]), int(frame_size[a + j])) for j in range(min(b - a, MOST_POINTS))])
+        streams.append(b"fLaC" + bytes([0, 0, 0, 34]) + info + bytes([0x83]) + len(points).to_bytes(3, "big") + points + body[int(at_byte[a]) : int(at_byte[b])])
+    return streams
+
+
+#: Points that one SEEKTABLE block can hold.
+MOST_POINTS = ((1 << 24) - 1) // 18
+
+
+def _frames(raw: np.ndarray, frame_at: np.ndarray, frame_size: np.ndarray, numbers: list[int], lpc_order: int) -> tuple[bytes, np.ndarray]:
+    """The coded frames of a segment in a row, and their sizes."""
+    x = raw.astype(np.int32) - 128
     lane = np.repeat(np.arange(len(frame_at)), frame_size)
     within = np.arange(len(raw)) - frame_at[lane]
     order = np.zeros(len(frame_at), np.int64)
@@ -139,18 +182,22 @@ def encode(payloads: list[bytes], lpc_order: int = 0) -> list[bytes]:
             take = better[lane]
             codes[take] = u[take]
     constant = np.maximum.reduceat(raw, frame_at) == np.minimum.reduceat(raw, frame_at)
-    lpc: dict[int, tuple[list[int], int]] = {}
+    lpc = np.zeros(len(frame_at), bool)
     if lpc_order:
-        for f, (at, size) in enumerate(zip(frame_at.tolist(), frame_size.tolist())):
-            if constant[f] or size <= 4 * lpc_order or not (found := _lpc(x[at : at + size], lpc_order)):
-                continue
-            own, predicted = x[at : at + size].astype(np.int64), np.zeros(size - lpc_order, np.int64)
-            for j, c in enumerate(found[0]):
-                predicted += c * own[lpc_order - 1 - j : size - 1 - j]
-            u = zigzag((own[lpc_order:] - (predicted >> found[1])).astype(np.int32))
-            if u.sum() + 8 * lpc_order < best_sum[f]:
-                lpc[f], order[f], best_sum[f] = found, lpc_order, u.sum()
-                codes[at : at + lpc_order], codes[at + lpc_order : at + size] = 0, u
+        table, shift, good = predictors(x, frame_at, within, lpc_order)
+        predicted = np.zeros(len(x), np.int64)
+        for j in range(lpc_order):
+            predicted[j + 1 :] += table[:, j][lane[j + 1 :]] * x[: len(x) - j - 1]
+        predicted >>= shift[lane]
+        u = zigzag((x - predicted).astype(np.int32))
+        u[within < lpc_order] = 0
+        total = np.add.reduceat(u.astype(np.int64), frame_at)
+        # The coefficients and warm-up samples cost about what so much larger residuals would.
+        lpc = good & ~constant & (frame_size > 8 * lpc_order) & (total + 32 * lpc_order < best_sum)
+        order[lpc] = lpc_order
+        best_sum = np.where(lpc, total, best_sum)
+        take = lpc[lane]
+        codes[take] = u[take]
     n_codes = frame_size - order
     mean = best_sum / np.maximum(n_codes, 1)
     k = np.clip(np.floor(np.log2(np.maximum(mean, 1) * 0.95)), 0, 14).astype(np.int64)
@@ -158,7 +205,7 @@ def encode(payloads: list[bytes], lpc_order: int = 0) -> list[bytes]:
     coded = within >= order[lane]
     quotient[~coded] = 0
     cost = np.add.reduceat(quotient.astype(np.int64), frame_at) + n_codes * (k + 1)
-    extra = np.array([9 + 12 * len(lpc[f][0]) if f in lpc else 0 for f in range(len(frame_at))]) if lpc else 0
+    extra = np.where(lpc, 9 + PRECISION * lpc_order, 0)
     rice_bits = 8 + 8 * order + extra + 10 + cost
     rice = ~constant & (rice_bits < 8 + 8 * frame_size)
     heads = [frame_header(n, size) for n, size in zip(numbers, frame_size.tolist())]
@@ -186,7 +233,7 @@ def encode(payloads: list[bytes], lpc_order: int = 0) -> list[bytes]:
         bits[stop[some] + kk[some] - j] = (low[some] >> j) & 1
     out |= np.packbits(bits)
     del bits
-    signed = (raw ^ 0x80).view(np.uint8)
+    signed = raw ^ 0x80
     for f, head in enumerate(heads):
         at = int(at_byte[f])
         out[at : at + len(head)] = np.frombuffer(head, np.uint8)
@@ -196,14 +243,12 @@ def encode(payloads: list[bytes], lpc_order: int = 0) -> list[bytes]:
             out[at : at + 2] = (0, signed[begin_sample])
         elif rice[f]:
             o = int(order[f])
-            if f in lpc:
-                coefficients, shift = lpc[f]
-                value = 0x20 | (o - 1)
-                fields = [(value << 1, 8), *((int(s), 8) for s in signed[begin_sample : begin_sample + o]), (11, 4), (shift, 5), *((c & 0xFFF, 12) for c in coefficients), (0, 6), (int(k[f]), 4)]
-            else:
-                fields = [((0x08 | o) << 1, 8), *((int(s), 8) for s in signed[begin_sample : begin_sample + o]), (0, 6), (int(k[f]), 4)]
+            kind = (0x20 | (o - 1)) if lpc[f] else (0x08 | o)
+            fields = [(kind << 1, 8), *((int(v), 8) for v in signed[begin_sample : begin_sample + o])]
+            if lpc[f]:
+                fields += [(PRECISION - 1, 4), (int(shift[f]), 5), *((int(c) & (1 << PRECISION) - 1, PRECISION) for c in table[f])]
             value = width = 0
-            for v, w in fields:
+            for v, w in [*fields, (0, 6), (int(k[f]), 4)]:
                 value, width = value << w | v, width + w
             pad = -width % 8
             head_bytes = (value << pad).to_bytes((width + pad) // 8, "big")
@@ -213,18 +258,7 @@ def encode(payloads: list[bytes], lpc_order: int = 0) -> list[bytes]:
             out[at + 1 : at + 1 + size] = signed[begin_sample : begin_sample + size]
     crc = crc16_of(out, at_byte[:-1], total_size - 2)
     out[at_byte[1:] - 2], out[at_byte[1:] - 1] = crc >> 8, crc & 0xFF
-    body = out.tobytes()
-    streams = []
-    firsts.append(len(starts))
-    for i, payload in enumerate(payloads):
-        a, b = firsts[i], firsts[i + 1]
-        sizes = total_size[a:b]
-        md5 = hashlib.md5(signed[int(frame_at[a]) : int(ends[i])]).digest()
-        info = struct.pack(">HH", BLOCK, BLOCK) + int(sizes.min()).to_bytes(3, "big") + int(sizes.max()).to_bytes(3, "big")
-        info += (RATE << 44 | 7 << 36 | len(payload)).to_bytes(8, "big") + md5
-        points = b"".join([struct.pack(">QQH", j * BLOCK, int(at_byte[a + j] - at_byte[a]), int(frame_size[a + j])) for j in range(b - a)])
-        streams.append(b"fLaC" + bytes([0, 0, 0, 34]) + info + bytes([0x83]) + len(points).to_bytes(3, "big") + points + body[int(at_byte[a]) : int(at_byte[b])])
-    return streams
+    return out.tobytes(), total_size
 
 
 class Bits:
@@ -339,35 +373,74 @@ def parse_header(data: bytes, at: int, usual: int) -> tuple[int, int]:
     return block, begin + 1
 
 
+def frame_table(stream: bytes) -> tuple[dict, list[tuple[int, int, int]]]:
+    """The stream's description and ``sample, begin, end`` of its frames, from the seek points.
+
+    Where the table is not complete, the place of a frame that no point names is searched by its header's check sum and its number.
+    """
+    info, at = parse_stream(stream)
+    points = info.get("points")
+    if not points:
+        raise ValueError("no seek points")
+    places = [(p[0], at + p[1]) for p in points]
+    while places[-1][0] + info["block"] < info["samples"]:
+        sample, begin = places[-1]
+        wanted = frame_header(sample // info["block"] + 1, min(info["block"], info["samples"] - sample - info["block"]))
+        found = stream.find(wanted, begin + 1)
+        if found < 0:
+            raise ValueError("a frame is missing")
+        places.append((sample + info["block"], found))
+    ends = [b for _, b in places[1:]] + [len(stream)]
+    return info, [(sample, begin, end) for (sample, begin), end in zip(places, ends)]
+
+
 def decode(streams: list[bytes]) -> list[bytes]:
     """The payloads; ValueError if any check fails."""
-    buffer = b"".join(streams)
-    data = np.frombuffer(buffer + b"\0" * 16, np.uint8)
-    infos, starts, sizes, blocks, bodies, places, samples = [], [], [], [], [], [], 0
-    base = 0
+    infos, tables, bases, samples = [], [], [], 0
     for stream in streams:
-        info, at = parse_stream(stream)
-        points = info.get("points")
-        if not points:
-            raise ValueError("no seek points")
-        edges = [base + at + p[1] for p in points] + [base + len(stream)]
-        for j, point in enumerate(points):
-            block, body = parse_header(buffer, edges[j], info["block"])
-            starts.append(edges[j])
-            sizes.append(edges[j + 1] - edges[j])
-            blocks.append(block)
-            bodies.append(body)
-            places.append(samples + point[0])
-        infos.append((info, samples))
+        info, table = frame_table(stream)
+        infos.append(info)
+        tables.append(table)
+        bases.append(samples)
         samples += info["samples"]
-        base += len(stream)
-    start, size = np.array(starts), np.array(sizes)
+    out = np.zeros(samples, np.int8)
+    part: list[tuple[bytes, int, int]] = []
+    held = 0
+    for s, (stream, info) in enumerate(zip(streams, infos)):
+        for sample, begin, end in tables[s]:
+            part.append((stream[begin:end], bases[s] + sample, info["block"]))
+            held += end - begin
+            if held >= SEGMENT:
+                _decoded(part, out)
+                part, held = [], 0
+    if part:
+        _decoded(part, out)
+    payloads = []
+    for info, at in zip(infos, bases):
+        own = out[at : at + info["samples"]]
+        if hashlib.md5(own.tobytes()).digest() != info["md5"]:
+            raise ValueError("sample check sum differs")
+        payloads.append((own.view(np.uint8) ^ 0x80).tobytes())
+    return payloads
+
+
+def _decoded(frames: list[tuple[bytes, int, int]], into: np.ndarray) -> None:
+    """Decodes verified frames ``(bytes, first sample, usual block)`` side by side; their samples are a run of ``into``."""
+    buffer = b"".join([f[0] for f in frames])
+    data = np.frombuffer(buffer + b"\0" * 16, np.uint8)
+    size = np.array([len(f[0]) for f in frames])
+    start = np.cumsum(size) - size
     crc = crc16_of(data, start, size - 2)
     if (crc != data[start + size - 2].astype(np.int64) << 8 | data[start + size - 1]).any():
         raise ValueError("frame check sum differs")
-    out = np.zeros(samples, np.int32)
+    headers = [parse_header(buffer, a, f[2]) for a, f in zip(start.tolist(), frames)]
+    base = frames[0][1]
+    out = np.zeros(frames[-1][1] - base + headers[-1][0], np.int32)
     side_by_side = []
-    for f, (body, block, place) in enumerate(zip(bodies, blocks, places)):
+    for f, (block, body) in enumerate(headers):
+        place = frames[f][1] - base
+        if place + block > len(out):
+            raise ValueError("frames overlap")
         kind = buffer[body]
         if kind == 0x02:
             out[place : place + block] = data[body + 1 : body + 1 + block].view(np.int8)
@@ -381,34 +454,39 @@ def decode(streams: list[bytes]) -> list[bytes]:
                 precision = head.take(4) + 1
                 shift = head.signed(5)
                 coefficients = [head.signed(precision) for _ in range(order)]
-            if kind & 1 == 0 and head.take(6) == 0 and (parameter := head.take(4)) < 15:
+            if kind & 1 == 0 and shift >= 0 and head.take(6) == 0 and (parameter := head.take(4)) < 15:
                 out[place : place + order] = data[body + 1 : body + 1 + order].view(np.int8)
                 side_by_side.append((block - order, 8 * body + head.at, parameter, place + order, order, coefficients, shift))
             else:
-                out[place : place + block] = decode_subframe(Bits(buffer[body : starts[f] + sizes[f]]), block)
+                out[place : place + block] = decode_subframe(Bits(buffer[body : int(start[f] + size[f])]), block)
     if side_by_side:
         side_by_side.sort(key=lambda x: -x[0])
         count, bit, k, place = (np.array([x[i] for x in side_by_side], np.int64) for i in range(4))
-        residual = rice_codes(data, count, bit, k, place, out)
-        del residual
-        for n, _, _, at, order, coefficients, shift in side_by_side:
-            if coefficients:
-                out[at - order : at + n] = restore(1, out[at - order : at].tolist(), out[at : at + n].tolist(), coefficients, shift)
-            elif order == 1:
+        rice_codes(data, count, bit, k, place, out)
+        for order in {len(x[5]) for x in side_by_side if x[5]}:
+            predict([x for x in side_by_side if len(x[5]) == order], order, out)
+        for n, _, _, at, order, coefficients, _ in side_by_side:
+            if coefficients or order == 0:
+                continue
+            if order == 1:
                 out[at - 1 : at + n] = np.cumsum(out[at - 1 : at + n])
             elif order == 2:
                 first = np.cumsum(np.r_[out[at - 1] - out[at - 2], out[at : at + n]])
                 out[at : at + n] = out[at - 1] + np.cumsum(first[1:])
-            elif order > 2:
+            else:
                 out[at - order : at + n] = restore(0, out[at - order : at].tolist(), out[at : at + n].tolist(), [], 0)
-    signed = out.astype(np.int8).tobytes()
-    plain = (out + 128).astype(np.uint8).tobytes()
-    payloads = []
-    for info, at in infos:
-        if hashlib.md5(signed[at : at + info["samples"]]).digest() != info["md5"]:
-            raise ValueError("sample check sum differs")
-        payloads.append(plain[at : at + info["samples"]])
-    return payloads
+    into[base : base + len(out)] = out.astype(np.int8)
+
+
+def predict(frames: list[tuple], order: int, out: np.ndarray) -> None:
+    """Adds the linear predictions of all frames side by side: step t gives every frame's t-th sample; counts fall from frame to frame."""
+    count, place, shift = (np.array([x[i] for x in frames], np.int64) for i in (0, 3, 6))
+    table = np.array([x[5] for x in frames], np.int64)
+    back = place[:, None] - 1 - np.arange(order)
+    alive = len(count) - np.searchsorted(count[::-1], np.arange(1, count[0] + 1), side="left")
+    for t, m in enumerate(alive.tolist()):
+        guess = (out[back[:m] + t] * table[:m]).sum(1) >> shift[:m]
+        out[place[:m] + t] += guess.astype(np.int32)
 
 
 _lead = np.r_[16, 15 - np.floor(np.log2(np.arange(1, 65536))).astype(np.int64)].astype(np.int64)
@@ -445,25 +523,50 @@ def rice_codes(data: np.ndarray, count: np.ndarray, bit: np.ndarray, k: np.ndarr
 
 def blocks(stream: bytes, sample: int, n: int) -> bytes:
     """PCM samples ``sample .. sample+n`` by seeking: only the frames that hold them are read."""
-    info, at = parse_stream(stream)
-    points = [*info["points"], (info["samples"], len(stream) - at, 0)]
-    out = b""
-    for (first, offset, _), (after, end, _) in zip(points, points[1:]):
-        if first < sample + n and after > sample:
-            frame = stream[at + offset : at + end]
-            block, body = parse_header(frame, 0, info["block"])
-            if crc16_of(np.frombuffer(frame, np.uint8), np.array([0]), np.array([len(frame) - 2]))[0] != int.from_bytes(frame[-2:], "big"):
-                raise ValueError("frame check sum differs")
-            values = decode_subframe(Bits(frame[body:]), block)
-            out += bytes(v + 128 for v in values[max(0, sample - first) : sample + n - first])
-    return out
+    info, table = frame_table(stream)
+    wanted = [(first, begin, end) for first, begin, end in table if first < sample + n and first + info["block"] > sample]
+    if not wanted:
+        return b""
+    base, last = wanted[0][0], min(info["samples"], wanted[-1][0] + info["block"])
+    out = np.zeros(last - base, np.int8)
+    _decoded([(stream[begin:end], first - base, info["block"]) for first, begin, end in wanted], out)
+    return (out.view(np.uint8) ^ 0x80).tobytes()[max(0, sample - base) : max(0, sample + n - base)]
+
+
+def pcm_blocks(stored: DataFrame, id_col: str = "doc_id", media_col: str = "media", frames: int = 16) -> DataFrame:
+    """``id_col, sample_offset, n_samples, pcm``: the samples of each stream in blocks of whole verified frames, seekable by their offset.
+
+    A null stream has no blocks; a stream that fails a check raises.
+    """
+    source = stored.select(F.col(id_col), F.col(media_col)).filter(F.col(media_col).isNotNull())
+    kinds = (("sample_offset", T.LongType()), ("n_samples", T.LongType()), ("pcm", T.BinaryType()))
+    schema = T.StructType([source.schema[0], *(T.StructField(n, k, False) for n, k in kinds)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in by_bytes(batches):
+            for i in range(batch.num_rows):
+                stream = batch.column(1)[i].as_py()
+                info, table = frame_table(stream)
+                digest = hashlib.md5()
+                for at in range(0, len(table), frames):
+                    some = table[at : at + frames]
+                    end = min(info["samples"], some[-1][0] + info["block"])
+                    out = np.zeros(end - some[0][0], np.int8)
+                    _decoded([(stream[a:b], first - some[0][0], info["block"]) for first, a, b in some], out)
+                    digest.update(out.tobytes())
+                    pcm = (out.view(np.uint8) ^ 0x80).tobytes()
+                    yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, 1), pa.array([some[0][0]], pa.int64()), pa.array([len(pcm)], pa.int64()), pa.array([pcm], pa.binary())], names=schema.names)
+                if digest.digest() != info["md5"]:
+                    raise ValueError("sample check sum differs")
+
+    return source.mapInArrow(run, schema)
 
 
 def padded(raw: bytes) -> bytes:
     return raw + b"\0" * (UNIT - len(raw) % UNIT if len(raw) % UNIT or not raw else 0)
 
 
-def media(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep_stream: bool = False, lpc_order: int = 0) -> DataFrame:
+def media(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep_stream: bool = False, lpc_order: int = LPC_ORDER) -> DataFrame:
     """Stores each text as a FLAC stream, decodes it and describes what was read back.
 
     ``keep_stream`` adds the stream itself as ``media``.

@@ -389,6 +389,114 @@ def test_flac(docs, empty):
         assert (r.n_bytes, r.payload_bytes, r.tail_crc32, r.media_bytes) == (len(raw), len(payload), zlib.crc32(payload[-64:]), len(r.media))
         assert r.media_sha256 == hashlib.sha256(r.media).hexdigest() and flac.decode([bytes(r.media)]) == [payload]
     assert flac.media(empty).count() == 0
+    # The streams of the query have linear predictors, and their PCM blocks join to the payload at their offsets.
+    kept = flac.media(docs, keep_stream=True)
+    kinds = Counter(_plain_flac(bytes(r.media))[1] for r in kept.collect() if r.n_bytes > 500)
+    assert any(k >= 32 for used in kinds for k in used)
+    rows = {}
+    for r in flac.pcm_blocks(kept.filter("doc_id IS NOT NULL").dropDuplicates(["doc_id"]), frames=2).collect():
+        rows.setdefault(r.doc_id, {})[r.sample_offset] = bytes(r.pcm)
+    for row in ROWS:
+        if row[0] is not None:
+            data = b""
+            for at, pcm in sorted(rows[row[0]].items()):
+                assert at == len(data)
+                data += pcm
+            assert data == flac.padded((row[1] or "").encode())
+
+
+def _plain_flac(data):
+    """A decoder written sample by sample from the format, apart from the operator's: the payload and the subframe kinds used."""
+    value, total, at = int.from_bytes(data, "big"), 8 * len(data), 0
+
+    def take(n):
+        nonlocal at
+        at += n
+        return value >> (total - at) & ((1 << n) - 1)
+
+    def signed(n):
+        v = take(n)
+        return v - (1 << n) if v >> (n - 1) else v
+
+    assert take(32) == int.from_bytes(b"fLaC", "big")
+    last = 0
+    while not last:
+        last, kind, size = take(1), take(7), take(24)
+        if kind == 0:
+            info = take(8 * size)
+            samples = info >> 128 & (1 << 36) - 1
+            md5 = (info & (1 << 128) - 1).to_bytes(16, "big")
+        else:
+            take(8 * size)
+    out, kinds = [], set()
+    while len(out) < samples:
+        frame = at // 8
+        assert take(15) == 0x7FFC and take(1) == 0
+        code, rate, channels, depth = take(4), take(4), take(4), take(3)
+        take(1)
+        assert (channels, depth) == (0, 1)
+        lead = take(8)
+        if lead >= 0xC0:
+            take(8 * (8 - (lead ^ 0xFF).bit_length() - 1))
+        block = {12: 4096}.get(code) or (take(16) + 1 if code == 7 else take(8) + 1)
+        assert _crc(data[frame : at // 8], 8, 7) == take(8)
+        assert take(1) == 0
+        kind, wasted = take(6), take(1)
+        kinds.add(kind)
+        assert not wasted
+        if kind == 0:
+            now = [signed(8)] * block
+        elif kind == 1:
+            now = [signed(8) for _ in range(block)]
+        else:
+            order = kind - 8 if kind < 32 else kind - 31
+            now = [signed(8) for _ in range(order)]
+            if kind >= 32:
+                precision, shift = take(4) + 1, take(5)
+                weights = [signed(precision) for _ in range(order)]
+            else:
+                shift, weights = 0, [[], [1], [2, -1]][order]
+            assert take(6) == 0
+            k = take(4)
+            for _ in range(block - order):
+                q = 0
+                while not take(1):
+                    q += 1
+                u = q << k | take(k)
+                now.append((sum(w * now[-1 - j] for j, w in enumerate(weights)) >> shift) + (u // 2 if u % 2 == 0 else -(u + 1) // 2))
+        take(-at % 8)
+        assert _crc(data[frame : at // 8], 16, 0x8005) == take(16)
+        out += now
+    assert at == total and hashlib.md5(np.array(out, np.int8).tobytes()).digest() == md5
+    return bytes(v + 128 for v in out), frozenset(kinds)
+
+
+def _crc(data, bits, poly):
+    crc = 0
+    for byte in data:
+        crc ^= byte << (bits - 8)
+        for _ in range(8):
+            crc = (crc << 1 ^ (poly if crc >> (bits - 1) else 0)) & (1 << bits) - 1
+    return crc
+
+
+def test_flac_against_a_plain_decoder(monkeypatch):
+    from geoaddress.llm import flac
+
+    rnd = random.Random(9)
+    texts = [b"x" * 64, "".join(rnd.choice("the rain falls é") for _ in range(5000)).encode(), bytes(range(256)) * 20, bytes(rnd.randrange(256) for _ in range(640))]
+    payloads = [flac.padded(t) for t in texts]
+    streams = flac.encode(payloads)
+    found = [_plain_flac(s) for s in streams]
+    assert [f[0] for f in found] == payloads and any(k >= 32 for f in found for k in f[1])
+    # One long text is coded and decoded in segments, with the same stream; a table of few points is enough.
+    long = flac.padded("".join(rnd.choice("abc de ") for _ in range(60000)).encode())
+    whole = flac.encode([long])
+    monkeypatch.setattr(flac, "SEGMENT", 9000)
+    assert flac.encode([long]) == whole and flac.decode(whole) == [long]
+    monkeypatch.setattr(flac, "MOST_POINTS", 3)
+    short = flac.encode([long])
+    assert short != whole and flac.decode(short) == [long] and flac.blocks(short[0], 50_000, 40) == long[50_000:50_040]
 
 
 def test_flac_other_frames():
