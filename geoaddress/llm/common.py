@@ -86,10 +86,10 @@ def claim(name: str, clear: Callable[[], None]) -> None:
 class BoundedCache(dict):
     """A dict that makes and keeps missing values, if told how, and that ``room`` empties when it has grown past ``most`` entries.
 
-    Values of keys longer than ``LONG_KEY`` are made anew each time.
+    Values of keys longer than ``LONG_KEY`` are made anew each time, so that the entries' number bounds their bytes too.
     """
 
-    LONG_KEY = 1024
+    LONG_KEY = 96
 
     def __init__(self, most: int, make: Callable | None = None):
         super().__init__()
