@@ -5,8 +5,8 @@ marks, and a sign for a word that repeats its predecessor). Each indicator is sc
 model over the scaled indicators is fitted by dual coordinate descent. A logistic curve, fitted on margins of the other half of the
 training rows and weighted to the labels' shares, turns margins into scores.
 
-Training rows. At most ``per_class`` labelled rows of each class (a documented bound), those with the smallest hash of their id. Their
-features are gathered in one place; everything else reads all rows.
+Training rows. At most ``per_class`` labelled rows of each class, and of them no more than have ``FEATURES`` features a class together (two documented
+bounds), those with the smallest hash of their id. Their features are gathered in one place; everything else reads all rows.
 
 Scale. Scoring is map-only; the model broadcast is ``4 * 2**BUCKET_BITS`` bytes. Ids of training rows are at most ``2 * per_class``.
 
@@ -27,11 +27,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import by_bytes, claim, texts_of
+from .common import by_bytes, claim, cut, texts_of
 
 BUCKET_BITS = 20
 #: Rows of each class that are trained on, at most.
 PER_CLASS = 3000
+#: Features of all training rows of a class, at most (a row alone may have more): 4 bytes each on the driver.
+FEATURES = 12_000_000
 THRESHOLD = 0.3
 _A, _B, _C = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9))
 _SAME = np.uint64(0x7F4A7C159E3779B9)
@@ -39,15 +41,21 @@ _runs = ((re.compile(r"[a-zß-ɏ]+"), "a"), (re.compile(r"[A-ZÀ-Þ]+"), "A"), (
 
 
 class Words(dict):
-    """Numbers words; the hash of each word and of its shape stand in arrays by number. Emptied when full."""
+    """Numbers words; the hash of each word and of its shape stand in arrays by number. Emptied when full.
 
-    MOST = 400_000
+    Words of more than ``LONG`` bytes are known by a digest, so an entry has a bounded size.
+    """
+
+    MOST, LONG = 400_000, 64
 
     def __init__(self):
         super().__init__()
         self.word, self.shape = np.zeros(self.MOST + 200_000, np.uint64), np.zeros(self.MOST + 200_000, np.uint64)
 
     def __missing__(self, key: bytes) -> int:
+        name = key if len(key) <= self.LONG else b"\0" + xxhash.xxh3_128_digest(key)
+        if name is not key and (known := self.get(name)) is not None:
+            return known
         at = len(self)
         if at == len(self.word):
             self.word, self.shape = np.r_[self.word, np.zeros_like(self.word)], np.r_[self.shape, np.zeros_like(self.shape)]
@@ -55,8 +63,8 @@ class Words(dict):
         shape = key.decode("utf-8", "replace")
         for pattern, sign in _runs:
             shape = pattern.sub(sign, shape)
-        self.shape[at] = xxhash.xxh3_64_intdigest(shape[:32])
-        self[key] = at
+        self.shape[at] = xxhash.xxh3_64_intdigest(shape)
+        self[name] = at
         return at
 
     def room(self) -> None:
@@ -200,7 +208,15 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, id_col
             found = [features(text).astype("<i4").tobytes() for text in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(found, pa.binary())], names=["id", "label", "found"])
 
-    got = rows.mapInArrow(run, T.StructType([rows.schema["id"], rows.schema["label"], T.StructField("found", T.BinaryType())])).dropDuplicates(["id"]).collect()
+    kept = cut(rows.mapInArrow(run, T.StructType([rows.schema["id"], rows.schema["label"], T.StructField("found", T.BinaryType())])).dropDuplicates(["id"]))
+    # Sizes of at most 2 * per_class rows decide which of them are gathered.
+    sizes = sorted(((mark_, id_, label == 1, size) for id_, label, mark_, size in kept.select("id", "label", mark, F.octet_length("found")).collect()), key=lambda r: r[:2])
+    held, few = {True: 0, False: 0}, []
+    for _, id_, good, size in sizes:
+        if held[good] == 0 or held[good] + size // 4 <= FEATURES:
+            held[good] += size // 4
+            few.append(id_)
+    got = kept.collect() if len(few) == len(sizes) else kept.filter(F.col("id").isin(few)).collect()
     got.sort(key=lambda row: row[0])
     return fit([np.frombuffer(row[2], "<i4").astype(np.int64) for row in got], np.array([row[1] == 1 for row in got], bool), 0.5 if share is None else share)
 
