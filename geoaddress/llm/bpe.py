@@ -2,7 +2,7 @@
 
 Method. A blank that follows a non-blank always starts a new pre-token, so texts are split there and the distinct
 segments of a batch are encoded once by the library. What has no such split point and is long (one pre-token of many
-kilobytes) is encoded by tree concatenation: leaves are encoded on their own, then halves are joined upwards. Around each
+kilobytes) is encoded by tree concatenation: leaves are encoded on their own, halves in parallel threads, and joined upwards. Around each
 join a window of tokens is encoded again and grown until it agrees with both sides: its outer tokens are the old ones, and
 they are stable next to the tokens that stay outside. A sequence of BPE tokens whose neighbours are all stable in pairs is
 the encoding of the whole string, so the join is exact.
@@ -22,6 +22,7 @@ import json
 import re
 from array import array
 from collections.abc import Iterator
+from concurrent.futures import ThreadPoolExecutor
 
 import numpy as np
 import pyarrow as pa
@@ -33,6 +34,8 @@ from .common import BoundedCache, by_bytes, claim, texts_of
 CACHE_ENTRIES = 1_000_000
 #: Characters of a segment beyond which it isn't cached but encoded as a tree, and bytes of the tree's leaves.
 LONG_SEGMENT, LEAF = 1024, 512
+#: Parts of a long text's tree that a task works on side by side.
+THREADS = 2
 _blank_pair = re.compile(r"\s ")
 #: Segments of common characters only, whose pre-tokens these two patterns find without the library: Latin letters, digits,
 #: ASCII punctuation but the apostrophe of contractions, and single line feeds.
@@ -149,7 +152,16 @@ class BpeCoder:
         return [x.id for x in self.model.tokenize(string)]
 
     def _tree(self, string: str) -> list[int]:
-        level = [self._leaf(string[at : at + LEAF]) for at in range(0, len(string), LEAF)]
+        leaves = [string[at : at + LEAF] for at in range(0, len(string), LEAF)]
+        if len(leaves) < 2 * THREADS:
+            return self._joined([self._leaf(leaf) for leaf in leaves])
+        # Each thread encodes a part of the leaves and joins them; the parts are then joined.
+        step = -(-len(leaves) // THREADS)
+        with ThreadPoolExecutor(THREADS) as pool:
+            parts = pool.map(lambda at: self._joined([self._leaf(leaf) for leaf in leaves[at : at + step]]), range(0, len(leaves), step))
+            return self._joined(list(parts))
+
+    def _joined(self, level: list[list[int]]) -> list[int]:
         while len(level) > 1:
             self.stable.room()
             level = [self.join(level[i], level[i + 1]) if i + 1 < len(level) else level[i] for i in range(0, len(level), 2)]

@@ -74,6 +74,20 @@ def test_token_counts(docs, empty):
     assert token_counts(empty, path).count() == 0
 
 
+def test_token_counts_of_long_segments():
+    """Texts without white space are split where tokens always start, and what is kept of them is bounded."""
+    from tokenizers import Tokenizer
+
+    from geoaddress.llm.token_counts import SegmentCounter
+
+    path, rnd = P.path("word_bpe_49k.json"), random.Random(3)
+    library, counter = Tokenizer.from_file(path), SegmentCounter(P.path("word_bpe_49k.json"))
+    texts = ["".join(rnd.choice(["ab", "don't", "x,", "7", "'s", "é", "e\u0301", "=\u0338", "_", "/", "<|endoftext|>", "(", "A1", "3\u0301"]) for _ in range(1500)) for _ in range(6)]
+    texts += ["q" * 3000, "1" * 3000, "https://a.b/" + "k=v&" * 900]
+    assert counter.count(texts)[1] == [len(library.encode(t, add_special_tokens=False).ids) for t in texts]
+    assert max(map(len, counter.cache)) <= 96
+
+
 def test_bpe_round_trip(docs, empty):
     from tokenizers import Tokenizer
 
@@ -306,10 +320,83 @@ def test_quality(docs, empty, spark):
     assert sorted(r.doc_id for r in quality.accepted(table, model).collect()) == [i for i in range(300) if i % 4]
     assert len(quality.score(docs, model).collect()) == len(ROWS) and quality.score(empty, model).count() == 0
     assert quality.accepted(docs, model).columns == docs.columns
+    # A text's features don't depend on what is before it in the worker; whole words count, however long.
+    quality._words.clear()
+    assert len(quality.features("a" * 200 + "B")) and quality.features("a" * 200 + "B").tolist() != quality.features("a" * 200 + "b").tolist()
+    assert max(map(len, quality._words)) <= 64
+    one = quality.features("some words here")
+    assert [quality.Model.score(model, one)] == [quality.score(spark.createDataFrame([(1, "some words here")], "doc_id long, text string"), model).first().score]
     none = quality.train(table, labels.filter("doc_id < 0"))
     assert {r.score for r in quality.score(table, none).collect()} == {0.5}
 
 
+def test_quality_against_a_plain_twin(spark):
+    """Features, ratios, dual descent and scores by dictionaries and loops over words."""
+    import xxhash
+
+    from geoaddress.llm import quality
+
+    rnd = random.Random(12)
+    good, bad = ["The", "rain", "falls.", "2024", "on"], ["$$", "rain", "CLICK", "!!!!", "win"]
+    texts = [(i, " ".join(rnd.choice(good if i % 2 else bad) for _ in range(rnd.randint(2, 12)))) for i in range(60)]
+    labels = [(i, i % 2, 0) for i in range(60)]
+    model = quality.train(spark.createDataFrame(texts, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, quality int, toxic int"))
+    got = {r.doc_id: r.score for r in quality.score(spark.createDataFrame(texts, "doc_id long, text string"), model).collect()}
+    mask = (1 << 64) - 1
+    a, b, c, same = (int(x) for x in (quality._A, quality._B, quality._C, quality._SAME))
+
+    def buckets(text):
+        words, shapes = [], []
+        for i, w in enumerate(text.split()):
+            words.append(xxhash.xxh3_64_intdigest(w.lower().encode()))
+            s = re.sub("[0-9]+", "0", re.sub("[A-ZÀ-Þ]+", "A", re.sub("[a-zß-ɏ]+", "a", w)))
+            s = xxhash.xxh3_64_intdigest(re.sub(r"([^aA0])\1+", r"\1\1", s).encode())
+            shapes.append(s ^ same if i and text.split()[i - 1] == w else s)
+        pair = [(x * a + (y ^ c) * b) & mask for x, y in zip(shapes, shapes[1:])]
+        pairs = [p for p in pair]
+        triple = [((p ^ same) * c + s * a) & mask for p, s in zip(pairs, shapes[2:])]
+        grams = [w * a & mask for w in words] + [s * b & mask for s in shapes] + [p ^ p >> 29 for p in pair] + [t ^ t >> 29 for t in triple]
+        return sorted({(g * c & mask) >> (64 - quality.BUCKET_BITS) for g in grams})
+
+    assert all(quality.features(t).tolist() == buckets(t) for _, t in texts)
+    learn = [i for i, _ in texts if zlib.crc32(str(i).encode()) % 5]
+    counts = {1: Counter(), 0: Counter()}
+    for i in learn:
+        counts[i % 2].update(buckets(texts[i][1]))
+    total = {k: sum(n.values()) + (1 << quality.BUCKET_BITS) for k, n in counts.items()}
+    ratio = lambda f: float(np.log((counts[1][f] + 1) / total[1] * total[0] / (counts[0][f] + 1)))
+    rows = [{f: ratio(f) for f in buckets(texts[i][1])} for i in learn]
+    rows = [{f: x / max(sum(v * v for v in r.values()) ** 0.5, 1e-12) for f, x in r.items()} for r in rows]
+    w, alpha, random_ = Counter(), [0.0] * len(rows), np.random.default_rng(5)
+    for _ in range(12):
+        moved = 0.0
+        for k in random_.permutation(len(rows)).tolist():
+            y = 1 if learn[k] % 2 else -1
+            now = min(max(alpha[k] - (y * sum(w[f] * x for f, x in rows[k].items()) - 1), 0.0), 1.0)
+            for f, x in rows[k].items():
+                w[f] += (now - alpha[k]) * y * x
+            moved = max(moved, abs(now - alpha[k]))
+            alpha[k] = now
+        if moved < 1e-4:
+            break
+    for i, t in texts:
+        margin = sum(w[f] * ratio(f) for f in buckets(t))
+        assert abs(got[i] - 1 / (1 + np.exp(-np.clip(model.slope * margin + model.offset, -60, 60)))) < 1e-3
+
+
+def test_quality_training_rows_are_bounded(spark, monkeypatch):
+    from geoaddress.llm import quality
+
+    table = spark.createDataFrame([(i, f"good text number {i}" if i % 2 else f"bad$ {i}") for i in range(200)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(200)], "doc_id long, quality int, toxic int")
+    seen = []
+    monkeypatch.setattr(quality, "fit", lambda rows, positive, share: seen.append((sum(map(len, rows)), len(rows), int(positive.sum()))))
+    quality.train(table, labels, per_class=30)
+    monkeypatch.setattr(quality, "FEATURES", 60)
+    quality.train(table, labels, per_class=30)
+    assert seen[0][1:] == (60, 30) and seen[1][0] <= 120 and 0 < seen[1][2] < seen[1][1]
+
+
 def test_dual_descent_separates():
     from geoaddress.llm.quality import dual_descent, log_count_ratio
 
