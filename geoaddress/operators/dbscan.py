@@ -8,7 +8,9 @@ Plans, all with the same result:
 
 * ``grid``: equal positions are one weighted node; nodes meet in a grid of side ``eps`` by an equi-join on (key, cell);
 * ``cells``: as ``grid``, but a cell so small that it lies within ``eps`` and holds ``min_pts`` points needs no neighbour counts, and cores of a
-  cell are one node of the component graph, so dense keys cost cells instead of pairs;
+  cell are one node of the component graph. Two cells link if two of their cores do, which the outermost cores of each cell's
+  latitudes and longitudes decide: a dense cell costs its outline, not its points. Coordinates are whole micro-degrees, so a cell has a bounded
+  number of positions, and no step pairs more than bounded numbers of them;
 * ``grouped``: keys of at most ``cap`` points in one Arrow group each; larger keys take ``cells``. The default, as most keys are small.
 """
 
@@ -16,10 +18,10 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.geo import EARTH_M, cell, haversine_m
+from ..functions.geo import EARTH_M, cell, haversine_m, near_join, small_cells
 from .components import components, reliable
 
 #: Points of a key in one group's memory, at most.
@@ -36,41 +38,50 @@ def _near(metric: str, eps: float, a: str, b: str) -> tuple[Column, Column]:
     return d <= int(eps) * int(eps), d
 
 
-def _side(metric: str, eps: float) -> tuple[int, int]:
-    """Cell sides in micro-degrees that no near pair can skip. Metres assume latitudes within 60 degrees."""
-    if metric == "metres":
-        lat = int(np.ceil((eps + 0.1) / (EARTH_M * np.pi / 180 / 1e6)))
-        return lat, 2 * lat
-    return int(eps), int(eps)
-
-
-def _pairs(left: DataFrame, right: DataFrame, metric: str, eps: float, reach: int = 1, sides: tuple[int, int] | None = None) -> DataFrame:
+def _pairs(left: DataFrame, right: DataFrame, metric: str, eps: float) -> DataFrame:
     """Near pairs of nodes of one key; ``left`` columns get ``a_``, ``right`` ones ``b_``. The left side meets its 3 x 3 cells."""
-    rows, cols = sides or _side(metric, eps)
-    shift = F.sequence(F.lit(-reach), F.lit(reach))
-    a = left.select(*[F.col(c).alias(f"a_{c}") for c in left.columns], cell("lat", rows).alias("ci"), cell("lng", cols).alias("cj"))
-    a = a.withColumn("di", F.explode(shift)).withColumn("dj", F.explode(shift)).withColumn("ci", F.col("ci") + F.col("di")).withColumn("cj", F.col("cj") + F.col("dj"))
-    b = right.select(*[F.col(c).alias(f"b_{c}") for c in right.columns], cell("lat", rows).alias("bi"), cell("lng", cols).alias("bj"))
+    a = left.select(*[F.col(c).alias(f"a_{c}") for c in left.columns])
+    b = right.select(*[F.col(c).alias(f"b_{c}") for c in right.columns])
     near, d = _near(metric, eps, "a_", "b_")
+    if metric == "metres":
+        met = near_join(a.withColumn("_key", F.col("a_key")), b.withColumn("_key", F.col("b_key")), eps, ("a_lat", "a_lng"), ("b_lat", "b_lng"), ("_key",)).drop("_key")
+        return met.withColumn("d", d)
+    side, shift = int(eps), F.sequence(F.lit(-1), F.lit(1))
+    a = a.withColumn("di", F.explode(shift)).withColumn("dj", F.explode(shift)).withColumn("ci", cell("a_lat", side) + F.col("di")).withColumn("cj", cell("a_lng", side) + F.col("dj"))
+    b = b.withColumn("bi", cell("b_lat", side)).withColumn("bj", cell("b_lng", side))
     met = a.join(b, (F.col("a_key") == F.col("b_key")) & (F.col("ci") == F.col("bi")) & (F.col("cj") == F.col("bj")))
     return met.filter(near).withColumn("d", d).drop("ci", "cj", "di", "dj", "bi", "bj")
 
 
+def _outline(core: DataFrame) -> DataFrame:
+    """The cores of each cell that are first or last on their latitude, or on their longitude, in it."""
+    own = ("key", "ci", "cj", "top")
+    by_lat = core.groupBy(*own, "lat").agg(F.array(F.min("lng"), F.max("lng")).alias("x")).select(*own, "lat", F.explode(F.array_distinct("x")).alias("lng"))
+    by_lng = core.groupBy(*own, "lng").agg(F.array(F.min("lat"), F.max("lat")).alias("x")).select(*own, F.explode(F.array_distinct("x")).alias("lat"), "lng")
+    return by_lat.union(by_lng.select(by_lat.columns)).distinct().drop("ci", "cj")
+
+
 def _grid(points: DataFrame, eps: float, min_pts: int, metric: str, collapse: bool) -> DataFrame:
     nodes = reliable(points.groupBy("key", "lat", "lng").agg(F.count(F.lit(1)).alias("w"), F.min("id").alias("node")))
-    if collapse and metric == "degrees":
-        side = max(1, int(eps / 2**0.5))
-        # Points of one such cell are within eps of each other: the side's diagonal is at most eps.
-        dense = Window.partitionBy("key", cell("lat", side), cell("lng", side))
-        marked = nodes.withColumn("sure", F.sum("w").over(dense) >= min_pts)
-        sparse = _pairs(marked.filter(~F.col("sure")).drop("sure"), nodes, metric, eps).groupBy(F.col("a_node").alias("node")).agg(F.sum("b_w").alias("n"))
-        counted = marked.join(sparse, "node", "left").withColumn("core", F.col("sure") | (F.coalesce("n", F.lit(0)) >= min_pts))
-        core = reliable(counted.filter("core").select("key", "lat", "lng", "w", "node").withColumn("top", F.min("node").over(dense)))
-        links = _pairs(core.filter("true"), core, metric, eps).filter("a_top > b_top").select(F.col("a_top").alias("src"), F.col("b_top").alias("dst")).distinct()
+    if collapse:
+        if metric == "metres":
+            ci, cj = small_cells("lat", "lng", eps)
+        else:
+            # Points of one such cell are within eps of each other: the side's diagonal is at most eps.
+            side = max(1, int(eps / 2**0.5))
+            ci, cj = cell("lat", side), cell("lng", side)
+        placed = nodes.withColumn("ci", ci).withColumn("cj", cj)
+        cells = ["key", "ci", "cj"]
+        dense = placed.groupBy(*cells).agg(F.sum("w").alias("here"))
+        marked = placed.join(dense, cells).withColumn("sure", F.col("here") >= min_pts).drop("here")
+        sparse = _pairs(marked.filter(~F.col("sure")).select("key", "lat", "lng", "node"), nodes, metric, eps).groupBy(F.col("a_node").alias("node")).agg(F.sum("b_w").alias("n"))
+        counted = marked.join(sparse, "node", "left").withColumn("core", F.col("sure") | (F.coalesce("n", F.lit(0)) >= min_pts)).filter("core").select(*cells, "lat", "lng", "node")
+        core = reliable(counted.join(counted.groupBy(*cells).agg(F.min("node").alias("top")), cells))
+        outline = reliable(_outline(core))
+        links = _pairs(outline, outline, metric, eps).filter("a_top > b_top").select(F.col("a_top").alias("src"), F.col("b_top").alias("dst")).distinct()
         tops = components(links.union(core.select(F.col("top").alias("src"), F.col("top").alias("dst")).distinct()))
-        label = core.join(tops.withColumnRenamed("node", "top"), "top").select("key", "lat", "lng", "node", "component")
-        least = label.groupBy("component").agg(F.min("node").alias("label"))
-        label = label.join(least, "component").select("key", "lat", "lng", "node", "label")
+        # A cell's top is its smallest core, so the smallest top of a component is its smallest core.
+        label = core.join(tops.withColumnRenamed("node", "top"), "top").select("key", "lat", "lng", "node", F.col("component").alias("label"))
     else:
         near = _pairs(nodes, nodes, metric, eps)
         counts = near.groupBy(F.col("a_node").alias("node")).agg(F.sum("b_w").alias("n"))

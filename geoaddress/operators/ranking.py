@@ -5,22 +5,16 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.geo import cell, haversine_m
+from ..functions.geo import near_join
 from ..functions.text import lcs_contiguous, lcs_subsequence, normalised
 
-#: Micro-degrees a metre spans at most: along a parallel at 60 degrees.
-UNITS_PER_M = 18
-
 
 def describe(stays: DataFrame, book: DataFrame, addresses: DataFrame, radius_m: float = 300) -> DataFrame:
     """Each candidate stay with the known addresses within ``radius_m``: an equi-join on cells, the stays being the side that is spread."""
-    side = int(radius_m * UNITS_PER_M)
-    shift = F.sequence(F.lit(-1), F.lit(1))
     near = book.join(addresses.select("addr_id", "text"), "addr_id").select(
-        F.col("addr_id").alias("near_addr"), F.col("text").alias("near_text"), F.col("lat_e6").alias("near_lat"), F.col("lng_e6").alias("near_lng"), cell("lat_e6", side).alias("ci"), cell("lng_e6", side).alias("cj")
+        F.col("addr_id").alias("near_addr"), F.col("text").alias("near_text"), F.col("lat_e6").alias("near_lat"), F.col("lng_e6").alias("near_lng")
     )
-    spread = stays.withColumn("di", F.explode(shift)).withColumn("dj", F.explode(shift)).withColumn("ci", cell("lat_e6", side) + F.col("di")).withColumn("cj", cell("lng_e6", side) + F.col("dj"))
-    return spread.join(near, ["ci", "cj"]).filter(haversine_m("lat_e6", "lng_e6", "near_lat", "near_lng") <= radius_m).drop("ci", "cj", "di", "dj", "near_lat", "near_lng")
+    return near_join(stays, near, radius_m, ("lat_e6", "lng_e6"), ("near_lat", "near_lng")).drop("near_lat", "near_lng")
 
 
 def rank(described: DataFrame, addresses: DataFrame, mode: str = "contiguous") -> DataFrame:

@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.geo import EARTH_M, haversine_m, mean_of
+from ..functions.geo import EARTH_M, haversine_m, mean_of, near_join
 
 BIN_US = 3_600_000_000
 
@@ -89,19 +89,11 @@ def of_sequences(sequences: DataFrame, stays: DataFrame) -> DataFrame:
 
 def shared(own: DataFrame, radius_m: float = 100, min_support: int | str = 2) -> DataFrame:
     """Candidate stays per B: those near stays of ``min_support`` of its sequences, own included, or of ``'every'`` one; else all."""
-    a = own.alias("a")
-    other = own.select("b_addr", F.col("b_event").alias("o_event"), F.col("lat_e6").alias("o_lat"), F.col("lng_e6").alias("o_lng"))
-    # Cells of about twice the radius keep an address of many sequences from meeting itself whole.
-    side = max(1, int(radius_m * 20))
-    cells = lambda lat, lng: (F.floor(F.col(lat) / side), F.floor(F.col(lng) / side))
-    ci, cj = cells("o_lat", "o_lng")
-    shift = F.sequence(F.lit(-1), F.lit(1))
-    ai, aj = cells("lat_e6", "lng_e6")
-    left = own.withColumn("di", F.explode(shift)).withColumn("dj", F.explode(shift)).withColumn("ci", ai + F.col("di")).withColumn("cj", aj + F.col("dj"))
-    met = left.join(other.withColumn("ci", ci).withColumn("cj", cj), ["b_addr", "ci", "cj"]).filter(haversine_m("lat_e6", "lng_e6", "o_lat", "o_lng") <= radius_m)
+    other = own.select("b_addr", F.col("b_event").alias("o_event"), F.col("lat_e6").alias("o_lat"), F.col("lng_e6").alias("o_lng")).distinct()
+    met = near_join(own, other, radius_m, ("lat_e6", "lng_e6"), ("o_lat", "o_lng"), ("b_addr",))
     support = met.groupBy("b_addr", "b_event", "stay_no", "lat_e6", "lng_e6", "dwell_us").agg(F.countDistinct("o_event").alias("support"))
     per_b = own.groupBy("b_addr").agg(F.countDistinct("b_event").alias("n_seq"))
     wanted = F.col("n_seq") if min_support == "every" else F.lit(min_support)
     marked = support.join(per_b, "b_addr").withColumn("ok", F.col("support") >= wanted)
-    some = F.max("ok").over(Window.partitionBy("b_addr"))
-    return marked.withColumn("some", some).filter("ok OR NOT some").select("b_addr", "b_event", "stay_no", "lat_e6", "lng_e6", "dwell_us", "support")
+    some = marked.groupBy("b_addr").agg(F.max("ok").alias("some"))
+    return marked.join(some, "b_addr").filter("ok OR NOT some").select("b_addr", "b_event", "stay_no", "lat_e6", "lng_e6", "dwell_us", "support")
