@@ -9,8 +9,9 @@ from pyspark.sql import functions as F
 
 from ..functions.geo import EARTH_M, cell, haversine_m, mean_of
 from . import place_book
+from .dbscan import CAP, dbscan
 
-#: Points of an address that hierarchical clustering takes into one group.
+#: Positions of a connected part of an address whose distances are kept together.
 LINKAGE_CAP = 2000
 
 
@@ -21,9 +22,16 @@ def last_report(reports: DataFrame, pick: str = "latest") -> DataFrame:
         sums = reports.groupBy("addr_id").agg(F.sum(lat).alias("sa"), F.sum(lng).alias("so"), F.count(F.lit(1)).alias("n"))
         out = sums.select("addr_id", mean_of("sa", "n").alias("lat_e6"), mean_of("so", "n").alias("lng_e6"))
     elif pick == "medoid":
-        a = reports.select("addr_id", "event_id", lat.alias("lat_e6"), lng.alias("lng_e6"))
-        b = reports.select("addr_id", lat.alias("b_lat"), lng.alias("b_lng"))
-        cost = a.join(b, "addr_id").groupBy("addr_id", "event_id", "lat_e6", "lng_e6").agg(F.sum(F.abs(F.col("lat_e6") - F.col("b_lat")) + F.abs(F.col("lng_e6") - F.col("b_lng"))).alias("cost"))
+        # The summed distance along an axis to all values of an address follows from running sums over the sorted values.
+        cost = reports.select("addr_id", "event_id", lat.alias("lat_e6"), lng.alias("lng_e6"))
+        for axis in ("lat_e6", "lng_e6"):
+            values = cost.groupBy("addr_id", axis).agg(F.count(F.lit(1)).alias("w"))
+            upto = Window.partitionBy("addr_id").orderBy(axis)
+            whole = Window.partitionBy("addr_id")
+            values = values.select("addr_id", axis, *(f(x).over(o).alias(n) for n, x, o, f in (("m", F.col("w"), upto, F.sum), ("s", F.col("w") * F.col(axis), upto, F.sum), ("mm", F.col("w"), whole, F.sum), ("ss", F.col("w") * F.col(axis), whole, F.sum))))
+            away = F.col(axis) * (2 * F.col("m") - F.col("mm")) - 2 * F.col("s") + F.col("ss")
+            cost = cost.join(values.select("addr_id", axis, away.alias(f"away_{axis}")), ["addr_id", axis])
+        cost = cost.withColumn("cost", F.col("away_lat_e6") + F.col("away_lng_e6"))
         out = cost.groupBy("addr_id").agg(F.min_by(F.struct("lat_e6", "lng_e6"), F.struct("cost", "event_id")).alias("m")).select("addr_id", "m.lat_e6", "m.lng_e6")
     else:
         best = (F.max_by if pick == "latest" else F.min_by)(F.struct(lat.alias("lat_e6"), lng.alias("lng_e6")), F.struct("rep_us", "event_id"))
@@ -43,29 +51,98 @@ def delivery_cluster(reports: DataFrame, addresses: DataFrame, method: str = "db
     return linkage(points, "complete", cut_m).withColumn("source", F.lit("delivery_cluster"))
 
 
-def _agglomerate(kind: str, cut_m: float):
-    def run(table: pa.Table) -> pa.Table:
-        ids, lat, lng = (np.array(table.column(c), np.int64) for c in ("id", "lat", "lng"))
-        order = np.argsort(ids, kind="stable")
-        ids, lat, lng = ids[order], lat[order], lng[order]
-        a, b = np.radians(lat / 1e6), np.radians(lng / 1e6)
-        h = np.sin((a[:, None] - a) / 2) ** 2 + np.cos(a)[:, None] * np.cos(a) * np.sin((b[:, None] - b) / 2) ** 2
-        d = np.round(2 * EARTH_M * np.arcsin(np.sqrt(np.minimum(h, 1))), 1)
+def _metres(lat: np.ndarray, lng: np.ndarray, some) -> np.ndarray:
+    """Distances of ``some`` points to all."""
+    a, b = np.radians(lat / 1e6), np.radians(lng / 1e6)
+    h = np.sin((a[some][:, None] - a) / 2) ** 2 + np.cos(a[some])[:, None] * np.cos(a) * np.sin((b[some][:, None] - b) / 2) ** 2
+    return np.round(2 * EARTH_M * np.arcsin(np.sqrt(np.minimum(h, 1))), 1)
+
+
+def _agglomerate(kind: str, cut_m: float, cap: int):
+    """Clusters of one connected part of an address's positions, each with its number of points: ``addr_id, id, n, slat, slng``.
+
+    Up to ``cap`` positions their distances are kept; beyond, each cluster keeps its nearest other one only and distances of a merged cluster
+    are worked out from its members, a row of numbers at a time.
+    """
+
+    def nearest(row: np.ndarray) -> tuple[float, int]:
+        j = int(row.argmin())
+        return float(row[j]), j
+
+    def kept(lat: np.ndarray, lng: np.ndarray, w: np.ndarray) -> dict[int, list[int]]:
+        d = _metres(lat, lng, np.arange(len(lat)))
         np.fill_diagonal(d, np.inf)
-        members = {i: [i] for i in range(len(ids))}
+        members = {i: [i] for i in range(len(lat))}
         while len(members) > 1:
-            i, j = sorted(divmod(int(d.argmin()), len(ids)))
+            i, j = sorted(divmod(int(d.argmin()), len(lat)))
             if d[i, j] > cut_m:
                 break
-            n, m = len(members[i]), len(members[j])
-            merged = {"single": np.minimum, "complete": np.maximum, "average": lambda x, y: (n * x + m * y) / (n + m)}[kind](d[i], d[j])
-            d[i], d[:, i] = merged, merged
-            d[j], d[:, j] = np.inf, np.inf
-            d[i, i] = np.inf
-            members[i] = sorted(members[i] + members.pop(j))
-        best = min(members.values(), key=lambda x: (-len(x), int(ids[x[0]])))
-        n = len(best)
-        return pa.table([[table.column("addr_id")[0].as_py()], [int((2 * lat[best].sum() + n) // (2 * n))], [int((2 * lng[best].sum() + n) // (2 * n))]], names=["addr_id", "lat_e6", "lng_e6"])
+            n, m = (w[members[x]].sum() for x in (i, j))
+            d[i] = np.maximum(d[i], d[j]) if kind == "complete" else np.round((n * d[i] + m * d[j]) / (n + m), 6)
+            d[:, i] = d[i]
+            d[j], d[:, j], d[i, i] = np.inf, np.inf, np.inf
+            members[i] += members.pop(j)
+        return members
+
+    def worked_out(lat: np.ndarray, lng: np.ndarray, w: np.ndarray) -> dict[int, list[int]]:
+        n = len(lat)
+        members, rows = {i: [i] for i in range(n)}, {}
+
+        def row_of(i: int) -> np.ndarray:
+            """The cluster's distances to all others: of single positions as they are, of merged ones by the order in which they were merged."""
+            out = _metres(lat, lng, np.array([i]))[0] if i not in rows else rows[i].copy()
+            for gone in list(away):
+                out[gone] = np.inf
+            return out
+
+        away: set[int] = set()
+        near = {}
+        for i in range(n):
+            row = _metres(lat, lng, np.array([i]))[0]
+            row[i] = np.inf
+            near[i] = nearest(row)
+        while len(members) > 1:
+            i = min(members, key=lambda x: (near[x][0], x))
+            best, j = near[i]
+            if best > cut_m:
+                break
+            i, j = min(i, j), max(i, j)
+            a, b = w[members[i]].sum(), w[members[j]].sum()
+            x, y = row_of(i), row_of(j)
+            for k, other in rows.items():
+                # What a merged cluster measured to these two is the same as what they measure to it.
+                if k in members and k not in (i, j):
+                    x[k], y[k] = other[i], other[j]
+            merged = np.maximum(x, y) if kind == "complete" else np.round((a * x + b * y) / (a + b), 6)
+            merged[[i, j]] = np.inf
+            away.add(j)
+            members[i] += members.pop(j)
+            rows.pop(j, None)
+            rows[i] = merged
+            for k, other in rows.items():
+                if k != i:
+                    other[j], other[i] = np.inf, merged[k]
+            near[i] = nearest(merged)
+            for k in members:
+                if k != i:
+                    if near[k][1] in (i, j):
+                        row = row_of(k)
+                        for r, other in rows.items():
+                            row[r] = other[k]
+                        row[k] = np.inf
+                        near[k] = nearest(row)
+                    elif (merged[k], i) < near[k]:
+                        near[k] = (float(merged[k]), i)
+        return members
+
+    def run(table: pa.Table) -> pa.Table:
+        ids, lat, lng, w = (np.array(table.column(c), np.int64) for c in ("id", "lat", "lng", "w"))
+        order = np.argsort(ids, kind="stable")
+        ids, lat, lng, w = ids[order], lat[order], lng[order], w[order]
+        found = [sorted(x) for x in (kept if len(ids) <= cap else worked_out)(lat, lng, w).values()]
+        sums = [(int(ids[x[0]]), int(w[x].sum()), int((lat[x] * w[x]).sum()), int((lng[x] * w[x]).sum())) for x in found]
+        key = pa.array([table.column("addr_id")[0].as_py()] * len(sums), pa.int64())
+        return pa.table([key, *(pa.array([s[i] for s in sums], pa.int64()) for i in range(4))], names=["addr_id", "id", "n", "slat", "slng"])
 
     return run
 
@@ -73,15 +150,18 @@ def _agglomerate(kind: str, cut_m: float):
 def linkage(points: DataFrame, kind: str = "single", cut_m: float = 100, cap: int = LINKAGE_CAP) -> DataFrame:
     """Mean of the largest cluster per address after agglomerating until the next distance exceeds ``cut_m``; then smallest member.
 
-    Single linkage is connectivity within ``cut_m``, so addresses of more than ``cap`` points take clusters of ``min_pts = 1``, which is the same.
+    Single linkage is connectivity within ``cut_m``, that is clusters of ``min_pts = 1``. Complete and average linkage never join what
+    isn't connected within ``cut_m``, so each connected part is agglomerated on its own, equal positions as one of a weight; parts of more than
+    ``cap`` positions take memory in proportion to their merged clusters only.
     """
     points = points.select("addr_id", "id", "lat", "lng")
-    if kind != "single":
-        return points.groupBy("addr_id").applyInArrow(_agglomerate(kind, cut_m), "addr_id long, lat_e6 long, lng_e6 long")
-    from .dbscan import dbscan
-
-    clusters = dbscan(points.withColumnRenamed("addr_id", "key"), eps=cut_m, min_pts=1, metric="metres", cap=cap)
-    return place_book.centres(clusters).select(F.col("key").alias("addr_id"), "lat_e6", "lng_e6")
+    clusters = dbscan(points.withColumnRenamed("addr_id", "key"), eps=cut_m, min_pts=1, metric="metres", cap=CAP)
+    if kind == "single":
+        return place_book.centres(clusters).select(F.col("key").alias("addr_id"), "lat_e6", "lng_e6")
+    positions = clusters.groupBy(F.col("key").alias("addr_id"), "label", "lat", "lng").agg(F.min("id").alias("id"), F.count(F.lit(1)).alias("w"))
+    found = positions.groupBy("addr_id", "label").applyInArrow(_agglomerate(kind, cut_m, cap), "addr_id long, id long, n long, slat long, slng long")
+    best = found.groupBy("addr_id").agg(F.max_by(F.struct("n", "slat", "slng"), F.struct("n", -F.col("id"))).alias("b"))
+    return best.select("addr_id", mean_of("b.slat", "b.n").alias("lat_e6"), mean_of("b.slng", "b.n").alias("lng_e6"))
 
 
 def dwell_points(reports: DataFrame, stays: DataFrame, track: DataFrame) -> DataFrame:
