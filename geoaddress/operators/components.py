@@ -1,7 +1,7 @@
 """Connected components of an undirected graph by alternating large-star and small-star steps.
 
-Every step is an aggregation with map-side combine and an equi-join, so a hub with many neighbours is never one task's group. The
-number of rounds is logarithmic in the graph's diameter; each round's edges are checkpointed to the shared folder, and the
+Every step is an aggregation with map-side combine and an equi-join. The joins' keys are salted for nodes of more than ``HEAVY`` neighbours, which a
+list of at most ``SLOTS`` hash values marks, so a hub's edges never meet in one task. The number of rounds is logarithmic in the graph's diameter; each round's edges are checkpointed to the shared folder, and the
 driver sees one pair of numbers per round.
 """
 
@@ -27,8 +27,28 @@ def _mark(edges: DataFrame) -> tuple:
     return tuple(row)
 
 
-def _star(directed: DataFrame, least: DataFrame, bound) -> DataFrame:
-    return directed.join(least, "src").filter(bound).select(F.col("dst").alias("src"), F.col("low").alias("dst")).filter("src <> dst")
+#: Neighbours that make a node heavy, hash values that mark such nodes, and tasks that a heavy node's edges are dealt to.
+HEAVY, SLOTS, SALT = 500, 4096, 32
+
+
+def _slot(node: str):
+    return F.pmod(F.xxhash64(node), F.lit(SLOTS)).cast("int")
+
+
+def _heavy(edges: DataFrame) -> list[int]:
+    """Hash values of the nodes with many edges."""
+    ends = edges.groupBy("src").count().union(edges.groupBy("dst").count()).groupBy("src").agg(F.sum("count").alias("n"))
+    return [row[0] for row in ends.filter(F.col("n") > HEAVY).select(_slot("src").alias("slot")).distinct().collect()]
+
+
+def _star(directed: DataFrame, least: DataFrame, bound, heavy: list[int]) -> DataFrame:
+    keys = ["src"]
+    if heavy:
+        hot = _slot("src").isin(heavy)
+        keys.append("_salt")
+        directed = directed.withColumn("_salt", F.when(hot, F.pmod(F.xxhash64("dst"), F.lit(SALT)).cast("int")).otherwise(0))
+        least = least.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.when(hot, F.lit(SALT - 1)).otherwise(0))))
+    return directed.join(least, keys).filter(bound).select(F.col("dst").alias("src"), F.col("low").alias("dst")).filter("src <> dst")
 
 
 def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds: int = 40) -> DataFrame:
@@ -43,14 +63,15 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
     for _ in range(max_rounds):
         if mark[0] == 0:
             break
+        heavy = _heavy(now) if mark[0] > HEAVY else []
         # Large star: each neighbour above a node moves to the smallest of the node's neighbourhood.
         both = now.union(now.select("dst", "src"))
         low = both.groupBy("src").agg(F.min("dst").alias("low")).select("src", F.least("src", "low").alias("low"))
-        large = _star(both, low, F.col("dst") > F.col("src")).distinct()
+        large = _star(both, low, F.col("dst") > F.col("src"), heavy).distinct()
         # Small star: a node and its smaller neighbours move to the smallest of them.
         down = large.select(F.greatest("src", "dst").alias("src"), F.least("src", "dst").alias("dst"))
         low = down.groupBy("src").agg(F.min("dst").alias("low"))
-        small = _star(down, low, F.lit(True)).union(low.select("src", F.col("low").alias("dst"))).distinct()
+        small = _star(down, low, F.lit(True), heavy).union(low.select("src", F.col("low").alias("dst"))).distinct()
         now = reliable(small)
         after = _mark(now)
         if after == mark:

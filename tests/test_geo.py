@@ -64,6 +64,21 @@ def test_components_of_paths_cycles_and_hubs(spark):
     got = {r.node: r.component for r in components(spark.createDataFrame(edges, "src long, dst long")).collect()}
     assert {got[i] for i in range(31)} == {0} and {got[100], got[101], got[102]} == {100} and {got[600 + i] for i in range(50)} == {500} and got[700] == 700
     assert components(spark.createDataFrame([], "src long, dst long")).count() == 0
+    # Hubs above the bound are salted, with the same result.
+    rnd = random.Random(3)
+    edges = [(rnd.choice((5, 7)), 1000 + rnd.randrange(3000)) for _ in range(4000)] + [(1000, 9000), (9000, 4)]
+    got = {r.node: r.component for r in components(spark.createDataFrame(edges, "src long, dst long")).collect()}
+    top = {n: n for e in edges for n in e}
+
+    def find(n):
+        while top[n] != n:
+            n = top[n]
+        return n
+
+    for x, y in edges:
+        x, y = sorted((find(x), find(y)))
+        top[y] = x
+    assert got == {n: find(n) for n in top}
 
 
 def _visits(spark, rows):
