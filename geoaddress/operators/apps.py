@@ -36,6 +36,12 @@ def abnormal_rates(reports: DataFrame, coords: DataFrame, delta_m: float = 300,
     return out.filter(F.col("n_reports") >= min_group).withColumn("rate", F.round(F.col("n_abnormal") / F.col("n_reports"), 6))
 
 
+def abnormal_totals(rates: DataFrame) -> DataFrame:
+    """The mean rate over regions and days, and abnormal events a day and a year."""
+    a_day = F.sum("n_abnormal").cast("double") / F.countDistinct("day")
+    return rates.agg(F.round(F.avg("rate"), 6).alias("mean_rate"), F.round(a_day, 6).alias("events_a_day"), F.round(a_day * 365, 6).alias("events_a_year"))
+
+
 def trace(waybills: DataFrame, reports: DataFrame, coords: DataFrame) -> DataFrame:
     """One row per delivered order: order time, station, courier, report, inferred coordinate and the time between."""
     r = reports.select("order_id", "event_id", "rep_us")
@@ -59,13 +65,24 @@ def without_optout(track: DataFrame, optout: DataFrame) -> DataFrame:
     return track.join(optout.select("courier_id"), "courier_id", "left_anti")
 
 
+def daily_distribution(routed: DataFrame) -> DataFrame:
+    """Days in order of their re-routes, with the share of days that have no more; there is one row a day."""
+    whole = Window.partitionBy()
+    return daily(routed).withColumn("share", F.round(F.cume_dist().over(whole.orderBy("n")), 6))
+
+
+def exceeded(routed: DataFrame, share: float = 0.8) -> DataFrame:
+    """The number of re-routes that ``share`` of all days reach or exceed."""
+    return daily(routed).agg(F.percentile("n", F.lit(1 - share)).alias("n_reached"), F.count(F.lit(1)).alias("days"))
+
+
 def orders_per(visits: DataFrame, key: str) -> DataFrame:
     """Visits per address or place, and how many have each count."""
     return visits.groupBy(key).agg(F.count(F.lit(1)).alias("n")).groupBy("n").agg(F.count(F.lit(1)).alias("keys"))
 
 
 def deviation_cdf(reports: DataFrame, truth: DataFrame, step_m: int = 100) -> DataFrame:
-    """Cumulative share of reports by deviation from the truth, in steps."""
+    """Cumulative share of reports by deviation from the truth, in steps; the last of 51 bins holds all from 50 steps on."""
     d = haversine_m("rep_lat_e6", "rep_lng_e6", "true_lat_e6", "true_lng_e6")
     binned = reports.join(truth, "addr_id").groupBy(F.least(F.floor(d / step_m), F.lit(50)).cast("bigint").alias("bin")).agg(F.count(F.lit(1)).alias("n"))
     # At most 51 rows reach this window.

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.geo import haversine_m
@@ -61,22 +61,28 @@ def gate(sample: DataFrame, needed: float = 0.90) -> DataFrame:
     return sample.agg(F.count(F.lit(1)).alias("n_audited"), _within(300).alias("acc_300")).withColumn("release", F.col("acc_300") > needed)
 
 
-def failures(addresses: DataFrame, book: DataFrame, sequences: DataFrame, stays: DataFrame, ranked: DataFrame, reports: DataFrame) -> DataFrame:
-    """How many addresses each stage leaves: by the first thing they lack."""
+def failures(addresses: DataFrame, book: DataFrame, sequences: DataFrame, stays: DataFrame, ranked: DataFrame, visits: DataFrame) -> DataFrame:
+    """How many addresses each stage leaves, by the first thing they lack.
+
+    ``visits`` are the annotated stops. An address without a sequence has only visits at an end of the known part of their trips (no
+    known address before or after in the trip), or known ones beyond the time bound; one without a stay has sequences over sparse track.
+    """
+    order = ["courier_id", "trip_no"]
+    known = visits.filter("known").groupBy(*order).agg(F.min("stop_no").alias("first_known"), F.max("stop_no").alias("last_known"))
+    between = visits.join(known, order, "left").groupBy("addr_id").agg(F.max(F.coalesce((F.col("stop_no") > F.col("first_known")) & (F.col("stop_no") < F.col("last_known")), F.lit(False))).alias("between"))
     marks = {
-        "reported": reports.select("addr_id"),
         "clustered": book.select("addr_id"),
         "sequenced": sequences.select(F.col("b_addr").alias("addr_id")),
         "stayed": stays.select(F.col("b_addr").alias("addr_id")),
         "ranked": ranked.select("addr_id"),
     }
-    base = addresses.select("addr_id")
+    base = addresses.select("addr_id").join(between, "addr_id", "left")
     for name, rows in marks.items():
         base = base.join(rows.distinct().withColumn(name, F.lit(True)), "addr_id", "left")
-    has = F.coalesce
+    has = lambda name: F.coalesce(name, F.lit(False))
     reason = (
-        F.when(has("clustered", F.lit(False)), "clustered").when(has("ranked", F.lit(False)), "ranked").when(~has("reported", F.lit(False)), "never_reported")
-        .when(~has("sequenced", F.lit(False)), "no_sequence").when(~has("stayed", F.lit(False)), "no_stay").otherwise("no_known_address_near")
+        F.when(has("clustered"), "clustered").when(has("ranked"), "ranked").when(F.col("between").isNull(), "never_reported")
+        .when(~has("sequenced") & ~has("between"), "end_of_trip").when(~has("sequenced"), "no_sequence").when(~has("stayed"), "sparse_track").otherwise("no_known_address_near")
     )
     return base.groupBy(reason.alias("outcome")).agg(F.count(F.lit(1)).alias("n"))
 
@@ -88,6 +94,12 @@ def tagging(tagged: DataFrame, gold: str = "gold", found: str = "found") -> Data
     return sums.select("n_gold", "n_found", "n_both", F.round(p, 6).alias("precision"), F.round(r, 6).alias("recall"), F.round(2 * p * r / (p + r), 6).alias("f1"))
 
 
+def token_accuracy(tagged: DataFrame, gold: str = "gold", found: str = "found") -> DataFrame:
+    """Share of tokens whose tag is the gold one, over parallel arrays."""
+    same = F.size(F.filter(F.zip_with(gold, found, lambda a, b: a == b), lambda x: x))
+    return tagged.agg(F.sum(F.size(gold)).alias("n_tokens"), F.round(F.sum(same) / F.sum(F.size(gold)), 6).alias("token_accuracy"))
+
+
 def annual_cost(daily: DataFrame, unit_cost: float, column: str = "n", days: int = 365) -> DataFrame:
     """Money a year from mean daily counts at a cost per unit."""
     return daily.agg(F.round(F.avg(column), 6).alias("daily_mean"), F.round(F.avg(column) * unit_cost * days, 4).alias("annual_cost"))
@@ -102,4 +114,14 @@ def observed(df: DataFrame, name: str):
     from pyspark.sql import Observation
 
     watch = Observation(name)
-    return df.observe(watch, F.count(F.lit(1)).alias("rows")), watch
+    return df.observe(watch, F.count(F.lit(1)).alias("n")), watch
+
+
+def stage_rows(spark: SparkSession, stages: dict[str, DataFrame]) -> DataFrame:
+    """``stage, n``: the rows of each stage, observed while it is written to nowhere."""
+    found = []
+    for name, df in stages.items():
+        watched, watch = observed(df, f"rows of {name}")
+        watched.write.format("noop").mode("overwrite").save()
+        found.append((name, watch.get["n"]))
+    return spark.createDataFrame(found, "stage string, n long")

@@ -10,15 +10,17 @@ from .dbscan import dbscan
 
 
 def place_key(key: str = "full") -> Column:
-    """Names repeat between cities, so the full key has the administrative parts; ``'name'`` is the literal reading."""
-    return F.col("poi_text") if key == "name" else F.concat_ws("|", "province", "city", "district", "poi_text")
+    """Names repeat between cities, so the full key has the administrative parts; ``'city'`` leaves out the province, which texts often
+    lack and the city implies; ``'name'`` is the literal reading."""
+    parts = {"full": ("province", "city", "district", "poi_text"), "city": ("city", "district", "poi_text"), "name": ("poi_text",)}[key]
+    return F.when(F.col("poi_text") != "", F.concat_ws("|", *parts))
 
 
 def positions(reports: DataFrame, addresses: DataFrame, grain: str = "poi", key: str = "full") -> DataFrame:
     """Report positions per place (or per address) as ``key, id, lat, lng``."""
     where = place_key(key) if grain == "poi" else F.col("addr_id").cast("string")
     joined = reports.select("event_id", "addr_id", "rep_lat_e6", "rep_lng_e6").join(addresses, "addr_id")
-    return joined.select(where.alias("key"), F.col("event_id").alias("id"), F.col("rep_lat_e6").alias("lat"), F.col("rep_lng_e6").alias("lng"))
+    return joined.select(where.alias("key"), F.col("event_id").alias("id"), F.col("rep_lat_e6").alias("lat"), F.col("rep_lng_e6").alias("lng")).filter("key IS NOT NULL")
 
 
 def centres(clusters: DataFrame) -> DataFrame:

@@ -39,6 +39,15 @@ def _hmm(w):
     return metrics.tagging(both)
 
 
+def _noisy(w, found):
+    """Span scores and token accuracy on irregular texts of addresses that the tagger has not seen."""
+    gold = w.labelled().filter("addr_id % 4 = 0")
+    tagged = found(gold)
+    both = labels.spans(gold).withColumnRenamed("spans", "gold").join(labels.spans(tagged).withColumnRenamed("spans", "found"), "addr_id")
+    tags = gold.select("addr_id", F.col("tags").alias("gold")).join(tagged.select("addr_id", F.col("tags").alias("found")), "addr_id")
+    return metrics.tagging(both).crossJoin(F.broadcast(metrics.token_accuracy(tags)))
+
+
 def register(add) -> None:
     pick = lambda p: f"regexp_extract({_T}, '{p}', 1)"
     names = {"province": r"(\S+) province", "city": r"(\S+) city", "district": r"(district \d+)", "road": r"(road \d+)", "poi": r"(?:road \d+ |city district \d+ )?(\S+ \S+ (?:tower|market|school|garden))"}
@@ -51,7 +60,10 @@ def register(add) -> None:
     add("hmm_emissions", lambda w: hmm.counts(labels.gold(w.addresses()))[1], "SELECT tag, token, count(*) AS n FROM (SELECT unnest(tags) AS tag, regexp_replace(unnest(tokens), '\\d+', '0', 'g') AS token FROM gold) GROUP BY tag, token", gold=GOLD)
     add("hmm_decode", _hmm)
     add("crf_decode", lambda w: _f1(w, crf.fit(_split(labels.gold(w.addresses()), True))))
+    # The recurrent encoder is trained in one place on ``sample`` rows, a documented bound.
     add("crf_lstm_decode", lambda w: _f1(w, crf.fit(_split(labels.gold(w.addresses()), True), "lstm3", epochs=2, sample=250)))
+    add("crf_noisy", lambda w: _noisy(w, lambda gold: crf.tag_distinct(w.tagger(), gold)))
+    add("hmm_noisy", lambda w: _noisy(w, lambda gold: hmm.decode(gold, *hmm.counts(w.labelled().filter("addr_id % 4 <> 0")))))
     add("tagging_f1", lambda w: metrics.tagging(_gazetteer_spans(w)),
         "SELECT n_gold, n_found, n_both, round(n_both / n_found, 6) AS precision, round(n_both / n_gold, 6) AS recall, round(2 * (n_both / n_found) * (n_both / n_gold) / (n_both / n_found + n_both / n_gold), 6) AS f1 FROM (SELECT count(*) AS n_gold, count(name) AS n_found, count(*) FILTER (name = p) AS n_both FROM (SELECT a.addr_id, " + o.normal("poi_text") + " AS p, g.name FROM addresses a LEFT JOIN gz g ON g.addr_id = a.addr_id))",
         gz=f"SELECT addr_id, name FROM (SELECT addr_id, name, row_number() OVER (PARTITION BY addr_id ORDER BY length(name) DESC, name DESC) AS rk FROM addresses JOIN (SELECT DISTINCT {o.normal('poi_name')} AS name FROM places) n ON contains({_T}, name)) WHERE rk = 1")

@@ -159,6 +159,14 @@ class CrfModel:
         return texts.select("addr_id", "tokens").mapInArrow(run, "addr_id long, tokens array<string>, tags array<string>")
 
 
+def tag_distinct(model: CrfModel, texts: DataFrame) -> DataFrame:
+    """``addr_id, tokens, tags`` of all rows, each distinct text tagged once."""
+    keyed = texts.select("addr_id", "tokens", F.xxhash64("tokens").alias("_text"))
+    once = keyed.groupBy("_text", "tokens").agg(F.min("addr_id").alias("addr_id"))
+    found = model.tag(once).select(F.col("tokens").alias("_tokens"), "tags", F.xxhash64("tokens").alias("_text"))
+    return keyed.join(found, "_text").filter(F.col("tokens") == F.col("_tokens")).select("addr_id", "tokens", "tags")
+
+
 def fit(tagged: DataFrame, encoder: str = "window", epochs: int = 12, step: float = 0.8, sample: int = 400) -> CrfModel:
     """Trains on ``tagged(addr_id, tokens, tags)``."""
     if encoder == "lstm3":

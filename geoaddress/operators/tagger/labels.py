@@ -21,6 +21,30 @@ def gold(addresses: DataFrame) -> DataFrame:
     return addresses.select("addr_id", tokens("text").alias("tokens"), F.concat(*tags, F.transform(rest, lambda _: F.lit("O"))).alias("tags"))
 
 
+def gold_noisy(addresses: DataFrame, noisy: DataFrame, variant: Column) -> DataFrame:
+    """``addr_id, tokens, tags`` of the irregular texts: their parts are known by how each was made.
+
+    ``variant`` is 0 and 1 where the province and the road are left out, 2 where road and district are swapped; what follows the parts is O.
+    """
+    words = {"PROVINCE": F.concat("province", F.lit(" Province")), "CITY": F.concat("city", F.lit(" City")), "DISTRICT": F.col("district"), "ROAD": F.col("road"), "POI": F.col("poi_text")}
+    words = {kind: _edge(tokens(text), kind) for kind, text in words.items()}
+    order = {0: ("CITY", "DISTRICT", "ROAD", "POI"), 1: ("PROVINCE", "CITY", "DISTRICT", "POI"), 2: ("PROVINCE", "CITY", "ROAD", "DISTRICT", "POI")}
+    parts = F.concat(*words.values())
+    for number, kinds in order.items():
+        parts = F.when(variant == number, F.concat(*(words[k] for k in kinds))).otherwise(parts)
+    both = addresses.withColumn("parts", parts).select("addr_id", "parts").join(noisy.select("addr_id", tokens("text").alias("tokens")), "addr_id")
+    rest = F.transform(F.slice("tokens", F.size("parts") + 1, F.size("tokens")), lambda _: F.lit("O"))
+    return both.select("addr_id", "tokens", F.concat("parts", rest).alias("tags"))
+
+
+def columns(tagged: DataFrame) -> DataFrame:
+    """``addr_id, province, city, district, road, poi_text``: the first span of each kind, "" where there is none."""
+    found = spans(tagged)
+    value = lambda kind: F.coalesce(F.try_element_at(F.filter("spans", lambda x: x.startswith(f"{kind}:")), F.lit(1)), F.lit(""))
+    names = {"PROVINCE": "province", "CITY": "city", "DISTRICT": "district", "ROAD": "road", "POI": "poi_text"}
+    return found.select("addr_id", *[F.substr(value(kind), F.lit(len(kind) + 2)).alias(name) for kind, name in names.items()])
+
+
 def _edge(words: Column, kind: str) -> Column:
     return F.transform(words, lambda _, i: F.when(i == 0, F.lit(f"B-{kind}")).otherwise(F.lit(f"I-{kind}")))
 

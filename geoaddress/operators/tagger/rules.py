@@ -8,10 +8,14 @@ from pyspark.sql import functions as F
 from ...functions.text import normalised
 
 
+#: The place's name: the words between the last part before it and the unit.
+POI = r"(?:road \d+ |city district \d+ )?(\S+ \S+ (?:tower|market|school|garden))"
+
+
 def components(addresses: DataFrame) -> DataFrame:
     """``addr_id, province, city, district, road, poi`` by patterns on the normalised text; "" where a part is missing."""
     t = normalised("text")
-    patterns = {"province": r"(\S+) province", "city": r"(\S+) city", "district": r"(district \d+)", "road": r"(road \d+)", "poi": r"(?:road \d+ |city district \d+ )?(\S+ \S+ (?:tower|market|school|garden))"}
+    patterns = {"province": r"(\S+) province", "city": r"(\S+) city", "district": r"(district \d+)", "road": r"(road \d+)", "poi": POI}
     return addresses.select("addr_id", *[F.regexp_extract(t, pattern, 1).alias(name) for name, pattern in patterns.items()])
 
 

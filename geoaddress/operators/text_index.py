@@ -4,23 +4,146 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.text import jaccard, lcs_contiguous, levenshtein_share, ngrams, normalised, tokens
 
 
-def gram_index(texts: DataFrame, k: int, id_col: str = "addr_id", text_col: str = "text") -> DataFrame:
-    """``gram, id``: texts that share no gram have no common run of ``k``."""
-    return texts.select(F.explode(ngrams(normalised(text_col), k)).alias("gram"), F.col(id_col).alias("id"))
+def gram_index(texts: DataFrame, k: int, id_col: str = "addr_id", text_col: str = "text", *keys: str) -> DataFrame:
+    """``gram, id`` and the key columns, grams being hashes: texts that share none have no common run of ``k``."""
+    grams = F.array_distinct(F.transform(ngrams(text_col, k), lambda g: F.xxhash64(g)))
+    return texts.select(F.explode(grams).alias("gram"), F.col(id_col).alias("id"), *keys)
+
+
+def candidates(left: DataFrame, right: DataFrame, k: int, *keys: str) -> DataFrame:
+    """``a_id, b_id`` of texts (``id, text`` and the key columns) that share a gram, and agree in the keys."""
+    a = gram_index(left, k, "id", "text", *keys).withColumnRenamed("id", "a_id")
+    b = gram_index(right, k, "id", "text", *keys).withColumnRenamed("id", "b_id")
+    return a.join(b, ["gram", *keys]).select("a_id", "b_id").distinct()
+
+
+class Runs:
+    """An automaton of all substrings of some texts, with the two smallest ids that have each, for the longest common run with any of them."""
+
+    def __init__(self, ids: list[int], texts: list[str]):
+        self.step, self.link, self.size = [{}], [-1], [0]
+        for text in texts:
+            at = 0
+            for ch in text:
+                at = self._extend(at, ch)
+        none = 1 << 63
+        self.low, self.next = [none] * len(self.step), [none] * len(self.step)
+        for number, text in zip(ids, texts):
+            at = 0
+            for ch in text:
+                at = self.step[at][ch]
+                self._mark(at, number)
+        for at in sorted(range(1, len(self.step)), key=self.size.__getitem__, reverse=True):
+            for number in (self.low[at], self.next[at]):
+                if number != none:
+                    self._mark(self.link[at], number)
+
+    def _mark(self, at: int, number: int) -> None:
+        if number < self.low[at]:
+            self.low[at], self.next[at] = number, self.low[at]
+        elif self.low[at] < number < self.next[at]:
+            self.next[at] = number
+
+    def _clone(self, p: int, ch: str, q: int) -> int:
+        twin = len(self.step)
+        self.step.append(dict(self.step[q]))
+        self.link.append(self.link[q])
+        self.size.append(self.size[p] + 1)
+        self.link[q] = twin
+        while p >= 0 and self.step[p].get(ch) == q:
+            self.step[p][ch] = twin
+            p = self.link[p]
+        return twin
+
+    def _extend(self, last: int, ch: str) -> int:
+        q = self.step[last].get(ch)
+        if q is not None:
+            return q if self.size[q] == self.size[last] + 1 else self._clone(last, ch, q)
+        now = len(self.step)
+        self.step.append({})
+        self.link.append(0)
+        self.size.append(self.size[last] + 1)
+        p = last
+        while p >= 0 and ch not in self.step[p]:
+            self.step[p][ch] = now
+            p = self.link[p]
+        if p >= 0:
+            q = self.step[p][ch]
+            self.link[now] = q if self.size[p] + 1 == self.size[q] else self._clone(p, ch, q)
+        return now
+
+    def best(self, text: str, own: int) -> tuple[int, int]:
+        """Length of the longest run that another id's text has too, and the smallest such id; (0, -1) if there is none."""
+        top, who = 0, -1
+        at = run = 0
+        for ch in text:
+            while at and ch not in self.step[at]:
+                at = self.link[at]
+                run = self.size[at]
+            if ch in self.step[at]:
+                at = self.step[at][ch]
+                run += 1
+            # Where only the text itself has this run, a shorter one that ends here may be another's too.
+            here, length = at, run
+            while here and length >= top and self.low[here] == own and self.next[here] == 1 << 63:
+                here = self.link[here]
+                length = self.size[here]
+            if here and length >= top:
+                other = self.next[here] if self.low[here] == own else self.low[here]
+                if length > top or other < who:
+                    top, who = length, other
+        return top, who
+
+
+#: Targets and references of a pair of chunks in one task.
+TARGETS, REFERENCES = 20_000, 4000
+
+
+def _longest(threshold: float):
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        found = []
+        if left.num_rows and right.num_rows:
+            ids = right.column("b_id").to_pylist()
+            runs = Runs(ids, right.column("text").to_pylist())
+            first = sorted(ids)[:2]
+            for own, text in zip(left.column("a_id").to_pylist(), left.column("text").to_pylist()):
+                length, who = runs.best(text, own)
+                if who < 0 and threshold <= 0:
+                    who = next((i for i in first if i != own), -1)
+                if who >= 0 and length >= threshold:
+                    found.append((own, who, float(length)))
+        kinds = (pa.int64(), pa.int64(), pa.float64())
+        return pa.table([pa.array([f[i] for f in found], k) for i, k in enumerate(kinds)], names=["a_id", "b_id", "similarity"])
+
+    return run
+
+
+def _in_chunks(a: DataFrame, b: DataFrame, block: tuple[str, ...], targets: int, references: int):
+    """Both sides of a cogroup of all pairs of chunks inside blocks, so that a region of any size keeps within memory."""
+    na = a.groupBy(*block).agg(F.ceil(F.count(F.lit(1)) / targets).cast("int").alias("ka"))
+    nb = b.groupBy(*block).agg(F.ceil(F.count(F.lit(1)) / references).cast("int").alias("kb"))
+    parts = na.join(nb, list(block))
 
+    def spread(df: DataFrame, own: str, other: str, name: str, text: str) -> DataFrame:
+        mine = F.pmod(F.xxhash64(name), F.col(own)).cast("int")
+        joined = df.join(parts, list(block)).withColumn("_other", F.explode(F.sequence(F.lit(0), F.col(other) - 1)))
+        i, j = (mine, F.col("_other")) if own == "ka" else (F.col("_other"), mine)
+        # One key of the block and the pair of chunks, under a name of its own side: both sides may come from one table.
+        return joined.select(F.concat_ws("\u001f", *block, i.cast("string"), j.cast("string")).alias(f"{own}_key"), name, F.col(text).alias("text"))
 
-def candidates(left: DataFrame, right: DataFrame, k: int, block: str | None = None) -> DataFrame:
-    """``a_id, b_id, grams`` of texts (``id, text`` and the block column) that share a gram, within blocks."""
-    keys = [block] if block else []
-    a = left.select(F.explode(ngrams(normalised("text"), k)).alias("gram"), F.col("id").alias("a_id"), *keys)
-    b = right.select(F.explode(ngrams(normalised("text"), k)).alias("gram"), F.col("id").alias("b_id"), *keys)
-    return a.join(b, ["gram", *keys]).groupBy("a_id", "b_id").agg(F.count(F.lit(1)).alias("grams"))
+    left, right = spread(a, "ka", "kb", "a_id", "a_text"), spread(b, "kb", "ka", "b_id", "b_text")
+    return left.groupBy("ka_key").cogroup(right.groupBy("kb_key"))
+
+
+def best_run(a: DataFrame, b: DataFrame, threshold: float, block: tuple[str, ...]) -> DataFrame:
+    """``a_id, b_id, similarity``: per target and chunk of references the longest common run with any of them, in time linear in the texts."""
+    return _in_chunks(a, b, block, TARGETS, REFERENCES).applyInArrow(_longest(threshold), "a_id long, b_id long, similarity double")
 
 
 def tfidf_vectors(texts: DataFrame) -> DataFrame:
@@ -54,7 +177,7 @@ def _overlaps(threshold: float):
         if left.num_rows == 0 or right.num_rows == 0:
             return pa.table([pa.array([], pa.int64()), pa.array([], pa.int64()), pa.array([], pa.float64())], names=["a_id", "b_id", "similarity"])
         right = right.sort_by("b_id")
-        a_words, b_words = left.column("words").to_pylist(), right.column("words").to_pylist()
+        a_words, b_words = ([sorted(set(t.split(" "))) for t in x.column("text").to_pylist()] for x in (left, right))
         number = {t: i for i, t in enumerate(sorted({t for row in b_words for t in row}))}
 
         def incidence(rows: list[list[str]]) -> np.ndarray:
@@ -79,19 +202,7 @@ def _overlaps(threshold: float):
 
 def best_overlap(a: DataFrame, b: DataFrame, threshold: float, block: tuple[str, ...]) -> DataFrame:
     """``a_id, b_id, similarity``: the best Jaccard partner of each target per pair of chunks; chunks keep a region of any size within memory."""
-    words = lambda c: F.array_distinct(F.split(F.col(c), " "))
-    na, nb = (df.groupBy(*block).agg(F.ceil(F.count(F.lit(1)) / CHUNK).cast("int").alias(n)) for df, n in ((a, "ka"), (b, "kb")))
-    parts = na.join(nb, list(block))
-
-    def spread(df: DataFrame, own: str, other: str, name: str, text: str) -> DataFrame:
-        mine = F.pmod(F.xxhash64(name), F.col(own)).cast("int")
-        joined = df.join(parts, list(block)).withColumn("_other", F.explode(F.sequence(F.lit(0), F.col(other) - 1)))
-        i, j = (mine, F.col("_other")) if own == "ka" else (F.col("_other"), mine)
-        # One key of the block and the pair of chunks, under a name of its own side: both sides may come from one table.
-        return joined.select(F.concat_ws("\u001f", *block, i.cast("string"), j.cast("string")).alias(f"{own}_key"), name, words(text).alias("words"))
-
-    left, right = spread(a, "ka", "kb", "a_id", "a_text"), spread(b, "kb", "ka", "b_id", "b_text")
-    return left.groupBy("ka_key").cogroup(right.groupBy("kb_key")).applyInArrow(_overlaps(threshold), "a_id long, b_id long, similarity double")
+    return _in_chunks(a, b, block, CHUNK, CHUNK).applyInArrow(_overlaps(threshold), "a_id long, b_id long, similarity double")
 
 
 def text_lookup(targets: DataFrame, reference: DataFrame, kind: str = "lcs", threshold: float = 0.0, block: tuple[str, ...] = ("city", "district")) -> DataFrame:
@@ -108,6 +219,8 @@ def text_lookup(targets: DataFrame, reference: DataFrame, kind: str = "lcs", thr
         scored = va.join(vb, [*block, "token"]).filter("a_id <> b_id").groupBy("a_id", "b_id").agg(F.round(F.sum(F.col("wa") * F.col("wb")), 6).alias("similarity"))
     elif kind == "jaccard":
         scored = best_overlap(a, b, threshold, block)
+    elif kind == "lcs":
+        scored = best_run(a, b, threshold, block)
     else:
         pairs = a.join(b, list(block)).filter("a_id <> b_id")
         scored = pairs.select("a_id", "b_id", similarity(kind, "a_text", "b_text").alias("similarity"))
@@ -124,7 +237,5 @@ def long_runs(short: DataFrame, long: DataFrame, k: int) -> DataFrame:
     """``item_id, doc_id, run``: the longest common run of each pair that shares a ``k``-gram; exact where the run has ``k`` or more."""
     from ..functions.text import lcs_long
 
-    window = Window.partitionBy("gram")
-    grams = short.select("item_id", F.explode(ngrams("text", k)).alias("gram")).withColumn("n", F.count(F.lit(1)).over(window))
-    found = long.select("doc_id", F.explode(ngrams("text", k)).alias("gram")).join(grams.select("item_id", "gram"), "gram").select("item_id", "doc_id").distinct()
+    found = candidates(short.select(F.col("item_id").alias("id"), "text"), long.select(F.col("doc_id").alias("id"), "text"), k).select(F.col("a_id").alias("item_id"), F.col("b_id").alias("doc_id"))
     return found.join(short.select("item_id", F.col("text").alias("a")), "item_id").join(long.select("doc_id", F.col("text").alias("b")), "doc_id").select("item_id", "doc_id", lcs_long("a", "b").alias("run"))

@@ -8,14 +8,14 @@ from dataclasses import replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import apps, baselines, dbscan, metrics, place_book, ranking, stays, text_index, visit_graph
+from ..operators import apps, baselines, dbscan, metrics, place_book, stays, text_index, visit_graph
 from ..operators.components import components
+from ..operators.tagger import rules
 from ..functions import text as text_functions
-from ..functions.geo import haversine_m
 from ..sources.schemas import read
 from . import oracles as o
 from .params import DEFAULT
-from .pipeline import METHODS, World
+from .pipeline import World, infer
 
 Query = Callable[[SparkSession, str], DataFrame]
 _queries: dict[str, Query] = {}
@@ -25,6 +25,8 @@ _partial: dict[str, str] = {}
 
 ALL = replace(DEFAULT, classes=(1, 2, 3))
 DAY = apps.DAY_US
+#: Regions are districts of cities.
+REGIONS = "SELECT addr_id, city || ', ' || district AS region FROM addresses"
 
 
 def add(name: str, make: Callable[[World], DataFrame], twin: str | None = None, whole: bool = True, **more: str) -> None:
@@ -118,8 +120,23 @@ def _pipeline() -> None:
         add(key, lambda w, n=name: w.method(n), f"SELECT {columns} FROM {view}")
     add("full_pipeline_all_classes", lambda w: w.method("full_pipeline", ALL), f"SELECT {columns} FROM book_dense UNION ALL SELECT addr_id, lat_e6, lng_e6, 'rank' FROM rka_pick")
     outcome = """CASE WHEN addr_id IN (SELECT addr_id FROM book_dense) THEN 'clustered' WHEN addr_id IN (SELECT addr_id FROM rk_pick) THEN 'ranked' WHEN addr_id NOT IN (SELECT addr_id FROM reports_dense) THEN 'never_reported'
-        WHEN addr_id NOT IN (SELECT b_addr FROM seq1_120) THEN 'no_sequence' WHEN addr_id NOT IN (SELECT b_addr FROM rk_own) THEN 'no_stay' ELSE 'no_known_address_near' END"""
-    add("failures", lambda w: metrics.failures(w.addresses(), w.book(), w.sequences(), w.stays(), w.picked(), w.reports()), f"SELECT {outcome} AS outcome, count(*) AS n FROM addresses GROUP BY 1")
+        WHEN addr_id NOT IN (SELECT b_addr FROM seq1_120) THEN CASE WHEN addr_id IN (SELECT addr_id FROM between_known) THEN 'no_sequence' ELSE 'end_of_trip' END
+        WHEN addr_id NOT IN (SELECT b_addr FROM rk_own) THEN 'sparse_track' ELSE 'no_known_address_near' END"""
+    add("failures", lambda w: metrics.failures(w.addresses(), w.book(), w.sequences(), w.stays(), w.picked(), w.annotated()), f"SELECT {outcome} AS outcome, count(*) AS n FROM addresses GROUP BY 1",
+        between_known="""SELECT v.addr_id FROM visits_dense v WHERE EXISTS (SELECT 1 FROM visits_dense k WHERE k.known AND k.courier_id = v.courier_id AND k.trip_no = v.trip_no AND k.stop_no < v.stop_no)
+            AND EXISTS (SELECT 1 FROM visits_dense k WHERE k.known AND k.courier_id = v.courier_id AND k.trip_no = v.trip_no AND k.stop_no > v.stop_no)""")
+    tagged, ruled = replace(DEFAULT, names="tagged"), replace(DEFAULT, names="rules")
+    add("full_pipeline_tagged", lambda w: w.method("full_pipeline", tagged))
+    add("full_recall_tagged", lambda w: w.method("full_recall", tagged))
+    add("poi_assign_tagged", lambda w: w.book(tagged))
+    t = o.normal("n.text")
+    pick = lambda x: f"regexp_extract({t}, '{x}', 1)"
+    key = "city || '|' || district || '|' || poi"
+    add("poi_assign_rules", lambda w: w.book(ruled), f"SELECT addr_id, lat_e6, lng_e6, 'cluster' AS source, n_points FROM ruled JOIN ruledc_centres ON key = {key} WHERE poi <> ''",
+        ruled=f"""SELECT n.addr_id, {pick("(\\S+) city")} AS city, {pick("(district \\d+)")} AS district, {pick(rules.POI)} AS poi FROM noisy_addresses n""",
+        ruledp=f"SELECT {key} AS key, event_id AS id, rep_lat_e6 AS lat, rep_lng_e6 AS lng FROM reports_dense JOIN ruled USING (addr_id) WHERE poi <> ''", **o.dbscan("ruledc", "ruledp", *o.DEGREES))
+    mine = lambda w: infer(w.reports(), w.view("tracks_dense"), w.addresses())
+    add("infer_frames", mine, f"SELECT {columns} FROM pipe")
 
 
 def _baselines() -> None:
@@ -204,11 +221,13 @@ def _applications() -> None:
     arm = "SELECT '{1}' AS arm, count(*) AS n_parcels, count(*) FILTER (g.station_id <> t.station_id) AS n FROM parcels p JOIN to_{0} g ON g.addr_id = p.addr_id JOIN to_true t ON t.addr_id = p.addr_id WHERE order_id % 2 = {2}"
     add("reroute_ab", lambda w: ab(w).groupBy("arm").agg(F.count(F.lit(1)).alias("n_parcels"), F.count_if("rerouted").alias("n")), arm.format("last", "A", 0) + " UNION ALL " + arm.format("all", "B", 1), to_all=_dispatched("pipe_all"), **_ROUTES)
     far = f"{o.hav('rep_lat_e6', 'rep_lng_e6', 'c.lat_e6', 'c.lng_e6')} > 300"
-    rates = f"SELECT courier_id AS region, rep_us // {DAY} AS day, count(*) AS n_reports, count(*) FILTER ({far}) AS n_abnormal, round(count(*) FILTER ({far}) / count(*), 6) AS rate FROM reports_dense r JOIN pipe c ON c.addr_id = r.addr_id GROUP BY 1, 2 HAVING count(*) >= 5"
-    add("abnormal_rates", lambda w: apps.abnormal_rates(w.regional(w.reports()), w.method("full_pipeline")), rates)
-    lag = f"""SELECT event_id, region, lag FROM (SELECT r.event_id, r.courier_id AS region, r.rep_us - (t_in + t_out) // 2 AS lag, row_number() OVER (PARTITION BY r.event_id ORDER BY abs(r.rep_us - (t_in + t_out) // 2), (t_in + t_out) // 2) AS rk
-        FROM reports_dense r JOIN pipe c ON c.addr_id = r.addr_id JOIN day_stays s ON s.courier_id = r.courier_id AND s.a_us // {DAY} = r.rep_us // {DAY} AND {o.hav('c.lat_e6', 'c.lng_e6', 's.lat_e6', 's.lng_e6')} <= 300) WHERE rk = 1"""
-    add("reporting_bias", lambda w: apps.reporting_bias(w.regional(w.reports()), w.day_stays(), w.method("full_pipeline")), f"SELECT region, CASE WHEN lag < -60000000 THEN 'early' WHEN lag > 60000000 THEN 'late' ELSE 'accurate' END AS kind, count(*) AS n FROM ({lag}) GROUP BY 1, 2")
+    rates = f"SELECT region, rep_us // {DAY} AS day, count(*) AS n_reports, count(*) FILTER ({far}) AS n_abnormal, round(count(*) FILTER ({far}) / count(*), 6) AS rate FROM reports_dense r JOIN pipe c ON c.addr_id = r.addr_id JOIN regions g ON g.addr_id = r.addr_id GROUP BY 1, 2 HAVING count(*) >= 5"
+    add("abnormal_rates", lambda w: apps.abnormal_rates(w.regional(w.reports()), w.method("full_pipeline")), rates, regions=REGIONS)
+    add("abnormal_totals", lambda w: apps.abnormal_totals(apps.abnormal_rates(w.regional(w.reports()), w.method("full_pipeline"))),
+        f"SELECT round(avg(rate), 6) AS mean_rate, round(CAST(sum(n_abnormal) AS DOUBLE) / count(DISTINCT day), 6) AS events_a_day, round(CAST(sum(n_abnormal) AS DOUBLE) / count(DISTINCT day) * 365, 6) AS events_a_year FROM ({rates})", regions=REGIONS)
+    lag = f"""SELECT event_id, region, lag FROM (SELECT r.event_id, g.region, r.rep_us - (t_in + t_out) // 2 AS lag, row_number() OVER (PARTITION BY r.event_id ORDER BY abs(r.rep_us - (t_in + t_out) // 2), (t_in + t_out) // 2) AS rk
+        FROM reports_dense r JOIN pipe c ON c.addr_id = r.addr_id JOIN regions g ON g.addr_id = r.addr_id JOIN day_stays s ON s.courier_id = r.courier_id AND s.a_us // {DAY} = r.rep_us // {DAY} AND {o.hav('c.lat_e6', 'c.lng_e6', 's.lat_e6', 's.lng_e6')} <= 300) WHERE rk = 1"""
+    add("reporting_bias", lambda w: apps.reporting_bias(w.regional(w.reports()), w.day_stays(), w.method("full_pipeline")), f"SELECT region, CASE WHEN lag < -60000000 THEN 'early' WHEN lag > 60000000 THEN 'late' ELSE 'accurate' END AS kind, count(*) AS n FROM ({lag}) GROUP BY 1, 2", regions=REGIONS)
     add("process_trace", lambda w: apps.trace(w.view("waybills"), w.reports(), w.method("full_pipeline")),
         "SELECT b.order_id, b.addr_id, b.courier_id, b.station_id, b.status, b.order_us, r.event_id, r.rep_us, c.lat_e6, c.lng_e6, c.source, r.rep_us - b.order_us AS took_us FROM waybills b JOIN reports_dense r ON r.order_id = b.order_id LEFT JOIN pipe c ON c.addr_id = b.addr_id")
     add("pseudonymised", lambda w: apps.pseudonymised(w.reports().select("event_id", "courier_id", "addr_id"), ["courier_id", "addr_id"], "salt"), "SELECT event_id, sha256('salt:' || courier_id) AS courier_id, sha256('salt:' || addr_id) AS addr_id FROM reports_dense")
@@ -244,5 +263,3 @@ def partial_sql() -> dict[str, str]:
     queries()
     return dict(_partial)
 
-
-__all__ = ["METHODS", "add", "haversine_m", "oracle_sql", "partial_sql", "queries", "ranking"]

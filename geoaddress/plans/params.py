@@ -6,6 +6,7 @@ from dataclasses import dataclass
 @dataclass(frozen=True)
 class Params:
     window: str = "dense"  #: reports of all 30 days, or ``sparse`` for the first 7
+    names: str = "gold"  #: where the place's name comes from: the template (``gold``), the CRF's tags (``tagged``) or patterns (``rules``) on irregular texts
     eps: int = 300  #: micro-degrees
     min_pts: int = 5
     metric: str = "degrees"

@@ -1,7 +1,8 @@
 """The inference pipeline over one set of inputs: clustering, visit graph, ranking, and the text fallback.
 
 A ``World`` opens the derived inputs of one folder and keeps each stage's result for the session, as stages are shared by methods,
-baselines and workloads. On a cluster each would be a table partitioned by city.
+baselines and workloads; ``World.forget`` drops them. On a cluster each would be a table partitioned by city. ``infer`` runs the same
+stages on a user's own frames, with nothing kept beyond the call.
 """
 
 from __future__ import annotations
@@ -11,18 +12,22 @@ from dataclasses import replace
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.text import tokens
 from ..operators import apps, baselines, metrics, place_book, ranking, stays, text_index, visit_graph
 from ..operators.components import reliable
 from ..operators.dbscan import dbscan
+from ..operators.tagger import crf, labels, rules
 from ..sources import scenario
 from .params import DEFAULT, Params
 
 _worlds: dict[tuple, "World"] = {}
+#: Labelled addresses that the tagger learns from, at most.
+TAGGER_ROWS = 4000
 
 
 class World:
     def __init__(self, spark: SparkSession, folder: str):
-        self.spark, self.folder, self.kept = spark, folder, {}
+        self.spark, self.folder, self.kept, self.models = spark, folder, {}, {}
 
     @classmethod
     def of(cls, spark: SparkSession, folder: str) -> "World":
@@ -31,6 +36,11 @@ class World:
             _worlds[key] = cls(spark, folder)
         return _worlds[key]
 
+    @staticmethod
+    def forget() -> None:
+        """Drops all kept results, so that files that changed are read again."""
+        _worlds.clear()
+
     def keep(self, key: tuple, make) -> DataFrame:
         if key not in self.kept:
             # A checkpoint, not a cache: later plans begin at its files instead of carrying and comparing the whole derivation.
@@ -46,6 +56,37 @@ class World:
     def addresses(self) -> DataFrame:
         return self.view("addresses")
 
+    def named(self, p: Params = DEFAULT) -> DataFrame:
+        """Addresses with the components that name their place: of the template, or as taken from the irregular texts."""
+        if p.names == "gold":
+            return self.addresses()
+        parts = ("province", "city", "district", "road", "poi_text")
+
+        def make() -> DataFrame:
+            if p.names == "rules":
+                found = rules.components(self.view("noisy_addresses")).withColumnRenamed("poi", "poi_text")
+            else:
+                found = labels.columns(crf.tag_distinct(self.tagger(), self.view("noisy_addresses").select("addr_id", tokens("text").alias("tokens"))))
+            return self.addresses().drop(*parts).join(found, "addr_id")
+
+        return self.keep(("named", p.names), make)
+
+    def place(self, p: Params = DEFAULT) -> str:
+        """Which parts make a place's key."""
+        return "full" if p.names == "gold" else "city"
+
+    def labelled(self) -> DataFrame:
+        """Irregular texts with gold tags."""
+        variant = F.expr("(((((addr_id + 16 * 7919) % 2147483647) * 48271 % 2147483647) * 16807) % 2147483647) % 10")
+        return self.keep(("labelled",), lambda: labels.gold_noisy(self.addresses(), self.view("noisy_addresses"), variant))
+
+    def tagger(self) -> crf.CrfModel:
+        """The CRF, trained on the labelled texts of at most ``TAGGER_ROWS`` addresses, a fixed share of three in four."""
+        if "tagger" not in self.models:
+            rows = self.labelled().filter("addr_id % 4 <> 0").orderBy(F.xxhash64("addr_id"), "addr_id").limit(TAGGER_ROWS)
+            self.models["tagger"] = crf.fit(rows)
+        return self.models["tagger"]
+
     def track(self, p: Params = DEFAULT) -> DataFrame:
         t = self.view("tracks_dense")
         if p.sparsity:
@@ -56,22 +97,22 @@ class World:
         return t
 
     def clusters(self, p: Params = DEFAULT, grain: str = "poi") -> DataFrame:
-        key = ("clusters", p.window, p.eps, p.min_pts, p.metric, p.plan, grain)
-        return self.keep(key, lambda: dbscan(place_book.positions(self.reports(p), self.addresses(), grain), p.eps, p.min_pts, p.metric, p.plan))
+        key = ("clusters", p.window, p.names, p.eps, p.min_pts, p.metric, p.plan, grain)
+        return self.keep(key, lambda: dbscan(place_book.positions(self.reports(p), self.named(p), grain, self.place(p)), p.eps, p.min_pts, p.metric, p.plan))
 
     def book(self, p: Params = DEFAULT, grain: str = "poi") -> DataFrame:
-        key = ("book", p.window, p.eps, p.min_pts, p.metric, p.plan, grain)
-        return self.keep(key, lambda: place_book.assign(self.addresses(), place_book.centres(self.clusters(p, grain)), grain, source="cluster" if grain == "poi" else "address_cluster"))
+        key = ("book", p.window, p.names, p.eps, p.min_pts, p.metric, p.plan, grain)
+        return self.keep(key, lambda: place_book.assign(self.named(p), place_book.centres(self.clusters(p, grain)), grain, self.place(p), source="cluster" if grain == "poi" else "address_cluster"))
 
     def trips(self, p: Params = DEFAULT) -> DataFrame:
         return self.keep(("trips", p.window, p.trip_gap_min), lambda: visit_graph.trips(self.reports(p), p.trip_gap_min))
 
     def annotated(self, p: Params = DEFAULT) -> DataFrame:
-        key = ("annotated", p.window, p.eps, p.min_pts, p.metric, p.trip_gap_min, p.delta_m)
+        key = ("annotated", p.window, p.names, p.eps, p.min_pts, p.metric, p.trip_gap_min, p.delta_m)
         return self.keep(key, lambda: visit_graph.annotate(self.trips(p), self.book(p), p.delta_m))
 
     def sequences(self, p: Params = DEFAULT) -> DataFrame:
-        key = ("sequences", p.window, p.eps, p.min_pts, p.metric, p.trip_gap_min, p.delta_m, p.seq_gap_min, p.reach, p.classes)
+        key = ("sequences", p.window, p.names, p.eps, p.min_pts, p.metric, p.trip_gap_min, p.delta_m, p.seq_gap_min, p.reach, p.classes)
         return self.keep(key, lambda: visit_graph.sequences(self.annotated(p), p.seq_gap_min, p.reach, p.classes))
 
     def points(self, p: Params = DEFAULT) -> DataFrame:
@@ -169,7 +210,60 @@ class World:
         return lines.join(self.view("waybills").select("order_id", "addr_id"), "order_id")
 
     def regional(self, reports: DataFrame) -> DataFrame:
-        return reports.withColumn("region", F.col("courier_id"))
+        """Reports with the region of their address, a district of a city; couriers are never regions."""
+        return reports.join(self.addresses().select("addr_id", F.concat_ws(", ", "city", "district").alias("region")), "addr_id")
+
+
+class Given(World):
+    """The same stages over a user's own frames."""
+
+    def __init__(self, frames: dict[str, DataFrame], tagger: crf.CrfModel | None = None):
+        super().__init__(frames["addresses"].sparkSession, "")
+        self.frames = frames
+        if tagger is not None:
+            self.models["tagger"] = tagger
+
+    def view(self, name: str) -> DataFrame:
+        plain = name.split("_")[0] if name.startswith(("reports_", "tracks_")) else name
+        if plain not in self.frames:
+            raise ValueError(f"no {plain} were given")
+        return self.frames[plain]
+
+    def named(self, p: Params = DEFAULT) -> DataFrame:
+        known = self.frames["addresses"]
+        if "poi_text" in known.columns:
+            return known
+        if "tagger" not in self.models:
+            raise ValueError("addresses need province, city, district and poi_text, or a tagger for their texts")
+
+        def make() -> DataFrame:
+            found = labels.columns(crf.tag_distinct(self.models["tagger"], known.select("addr_id", tokens("text").alias("tokens"))))
+            return known.select("addr_id", "text").join(found, "addr_id")
+
+        return self.keep(("named",), make)
+
+    def place(self, p: Params = DEFAULT) -> str:
+        return "full" if "poi_text" in self.frames["addresses"].columns else "city"
+
+    def addresses(self) -> DataFrame:
+        return self.named()
+
+
+def infer(reports: DataFrame, tracks: DataFrame, addresses: DataFrame, params: Params = DEFAULT, everywhere: bool = False, tagger: crf.CrfModel | None = None) -> DataFrame:
+    """Coordinates ``addr_id, lat_e6, lng_e6, source`` from behaviour data alone.
+
+    ``reports`` has ``event_id, order_id, courier_id, addr_id, rep_us, rep_lat_e6, rep_lng_e6``, ``tracks`` has ``courier_id, t_us, lat_e6, lng_e6``, and
+    ``addresses`` has ``addr_id, text`` with either the columns ``province, city, district, poi_text`` or a ``tagger`` to take them from the
+    text. Other columns are ignored. ``everywhere`` adds the text fallback, so that each address of a city with any coordinate gets one.
+    """
+    needed = {"reports": (reports, "event_id order_id courier_id addr_id rep_us rep_lat_e6 rep_lng_e6"), "tracks": (tracks, "courier_id t_us lat_e6 lng_e6"), "addresses": (addresses, "addr_id text")}
+    for name, (frame, columns) in needed.items():
+        if missing := set(columns.split()) - set(frame.columns):
+            raise ValueError(f"{name} lack {sorted(missing)}")
+    parts = [c for c in ("province", "city", "district", "poi_text") if c in addresses.columns]
+    frames = {name: frame.select(*columns.split(), *(parts if name == "addresses" and len(parts) == 4 else [])) for name, (frame, columns) in needed.items()}
+    world = Given(frames, tagger)
+    return world.infer_all(params) if everywhere else world.infer(params)
 
 
 METHODS = ("full_pipeline", "full_recall", "poi_clustering", "address_clustering", "last_report", "text_lookup", "delivery_cluster", "dwell_hierarchy", "ac_midpoint")

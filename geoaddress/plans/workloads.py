@@ -7,9 +7,7 @@ from dataclasses import replace
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.text import ngrams
-from ..operators import apps, metrics, text_index, visit_graph
-from ..operators.tagger import labels  # noqa: F401
+from ..operators import apps, metrics, text_index
 from ..sources.schemas import read
 from . import oracles as o
 from .params import DEFAULT
@@ -49,13 +47,13 @@ def _ranking_errors(w: World, p, *keep: str) -> DataFrame:
 
 
 def w03(w: World) -> DataFrame:
-    """The ranking stage by city."""
-    return metrics.accuracy(_ranking_errors(w, ALL, "city"), "city")
+    """The ranking stage by city, with sequences of class 1 only, which is the method's default, and with all."""
+    return metrics.union_all([_tagged(metrics.accuracy(_ranking_errors(w, p, "city"), "city"), classes=c) for c, p in (("one", DEFAULT), ("all", ALL))])
 
 
 def w04(w: World) -> DataFrame:
-    """The ranking stage by radius."""
-    return metrics.accuracy_long(_ranking_errors(w, ALL))
+    """The ranking stage by radius, for both."""
+    return metrics.union_all([_tagged(metrics.accuracy_long(_ranking_errors(w, p)), classes=c) for c, p in (("one", DEFAULT), ("all", ALL))])
 
 
 def w05(w: World) -> DataFrame:
@@ -98,11 +96,21 @@ def w09(w: World) -> DataFrame:
     return apps.orders_per(w.reports(SPARSE), "addr_id")
 
 
+def _orders(w: World, key: str) -> DataFrame:
+    return w.reports().join(w.addresses().select("addr_id", "poi_id"), "addr_id").groupBy(key).agg(F.count(F.lit(1)).alias("n"))
+
+
 def w10(w: World) -> DataFrame:
-    """Orders per place against per address: medians and their ratio's shares."""
-    r = w.reports().join(w.addresses().select("addr_id", "poi_id"), "addr_id")
-    poi = r.groupBy("poi_id").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("addr_id").alias("m"))
-    return poi.agg(F.count(F.lit(1)).alias("pois"), F.median("n").alias("median_poi"), F.round(F.avg(F.col("n") / F.col("m")), 6).alias("mean_per_address"), F.round(F.avg((F.col("n") > 3 * (F.col("n") / F.col("m"))).cast("int")), 6).alias("share_over_3"))
+    """Orders per place against orders per address: medians, and the share of places with more than three times an address's mean."""
+    address = _orders(w, "addr_id").agg(F.median("n").alias("median_address"), F.avg("n").alias("mean"))
+    places = _orders(w, "poi_id").crossJoin(F.broadcast(address))
+    over = F.round(F.avg((F.col("n") > 3 * F.col("mean")).cast("int")), 6).alias("share_over_3")
+    return places.agg(F.count(F.lit(1)).alias("pois"), F.median("n").alias("median_poi"), F.max("median_address").alias("median_address"), F.round(F.max("mean"), 6).alias("mean_address"), over)
+
+
+def w10_distribution(w: World) -> DataFrame:
+    """How many places, and how many addresses, have each number of orders."""
+    return metrics.union_all([_tagged(apps.orders_per(w.reports().join(w.addresses().select("addr_id", "poi_id"), "addr_id"), key), grain=g) for g, key in (("poi", "poi_id"), ("address", "addr_id"))])
 
 
 def w11(w: World) -> DataFrame:
@@ -118,9 +126,34 @@ def w12(w: World) -> DataFrame:
     return _routed(w, "last_report").join(tiers, "addr_id").groupBy("tier").agg(F.count(F.lit(1)).alias("n_parcels"), F.count_if("rerouted").alias("n"))
 
 
+def w12_daily(w: World) -> DataFrame:
+    """The daily number of re-routes as a distribution over days."""
+    from .catalogue import _routed
+
+    return apps.daily_distribution(_routed(w, "last_report"))
+
+
+def w12_reached(w: World) -> DataFrame:
+    """The daily number of re-routes that four in five days reach."""
+    from .catalogue import _routed
+
+    return apps.exceeded(_routed(w, "last_report"))
+
+
 def w13(w: World) -> DataFrame:
-    """The provider's accuracy and fees."""
-    return metrics.accuracy(w.errors(w.method("provider"))).withColumn("fees", F.round(F.col("n_all") * 0.01, 4))
+    """A paid provider's accuracy and fees beside the pipeline's, which asks for none."""
+    return metrics.union_all([_tagged(metrics.accuracy(w.errors(w.method(m))).withColumn("fees", F.round(F.col("n_all") * fee, 4)), method=m) for m, fee in (("provider", 0.01), ("full_recall", 0.0))])
+
+
+def w17(w: World) -> DataFrame:
+    """Names from the template, from patterns and from the tagger: what each makes of the pipeline."""
+    cases = [replace(DEFAULT, names=n) for n in ("gold", "rules", "tagged")]
+    return metrics.union_all([_tagged(metrics.accuracy(w.errors(w.method(m, p))), names=p.names, method=m) for p in cases for m in ("poi_clustering", "full_pipeline", "full_recall")])
+
+
+def w18(w: World) -> DataFrame:
+    """Rows that leave each stage, counted while the stages are written."""
+    return metrics.stage_rows(w.spark, {"reports": w.reports(), "clusters": w.clusters(), "book": w.book(), "trips": w.trips(), "sequences": w.sequences(), "stays": w.stays(), "shared": w.shared(), "described": w.described(), "ranked": w.ranked(), "picked": w.picked()})
 
 
 GRID = {
@@ -164,9 +197,11 @@ def register(add) -> None:
     add("w02", w02, union(f"SELECT {keep}, '{g}' AS grain, '{d}' AS days FROM ({o.accuracy(o.errors(v))})" for (g, d), v in books.items()))
     unknown = "addr_id IN (SELECT addr_id FROM reports_dense) AND addr_id NOT IN (SELECT addr_id FROM book_dense)"
     ranked = "SELECT addr_id, lat_e6, lng_e6, 'rank' AS source FROM rka_pick"
-    e = f"SELECT * FROM ({o.errors('rka_coords', 'city')}) WHERE {unknown}"
-    add("w03", w03, o.accuracy(e, "city"), rka_coords=ranked)
-    add("w04", w04, f"SELECT radius, acc FROM (SELECT acc_100, acc_200, acc_300, acc_500, acc_1000 FROM ({o.accuracy(e)})) UNPIVOT (acc FOR radius IN (acc_100, acc_200, acc_300, acc_500, acc_1000))", rka_coords=ranked)
+    both = {"rka_coords": ranked, "rk_coords": ranked.replace("rka_pick", "rk_pick")}
+    e = {c: f"SELECT * FROM ({o.errors(f'{v}_coords', 'city')}) WHERE {unknown}" for c, v in (("one", "rk"), ("all", "rka"))}
+    add("w03", w03, union(f"SELECT city, {keep}, '{c}' AS classes FROM ({o.accuracy(x, 'city')})" for c, x in e.items()), **both)
+    radii = "SELECT radius, acc, '{1}' AS classes FROM (SELECT acc_100, acc_200, acc_300, acc_500, acc_1000 FROM ({0})) UNPIVOT (acc FOR radius IN (acc_100, acc_200, acc_300, acc_500, acc_1000))"
+    add("w04", w04, union(radii.format(o.accuracy(x), c) for c, x in e.items()), **both)
     sweep, more = [], {}
     for g in (30, 60, 120, 180):
         for c, seq in (("one", f"seq1_{g}"), ("all", f"seq_{g}")):
@@ -181,18 +216,29 @@ def register(add) -> None:
     audits = [(1, "AND city = 'NATION_1'"), (2, ""), (3, "")]
     share = "round(avg(CASE WHEN error_m < 300 THEN 1 ELSE 0 END), 6)"
     add("w06", w06, union(f"SELECT count(*) AS n_audited, {share} AS acc_300, {share} > 0.9 AS release, CAST({s} AS INTEGER) AS phase FROM (SELECT * FROM ({o.errors('pipe', 'city')}) WHERE error_m IS NOT NULL {c} ORDER BY {mark(s)}, addr_id LIMIT 1000)" for s, c in audits))
-    from .catalogue import _DAILY, _ROUTES, _dispatched
+    from .catalogue import REGIONS, _ROUTES, _dispatched
 
     arm = "SELECT day, '{1}' AS arm, count(*) AS n_parcels, count(*) FILTER (g.station_id <> t.station_id) AS n FROM parcels p JOIN to_{0} g ON g.addr_id = p.addr_id JOIN to_true t ON t.addr_id = p.addr_id WHERE order_id % 2 = {2} AND day >= 10957 AND day < 10988 GROUP BY day"
     add("w07", w07, arm.format("last", "A", 0) + " UNION ALL " + arm.format("all", "B", 1), to_all=_dispatched("pipe_all"), **_ROUTES)
     far = f"{o.hav('rep_lat_e6', 'rep_lng_e6', 'c.lat_e6', 'c.lng_e6')} > 300"
-    add("w08", w08, f"SELECT courier_id AS region, rep_us // {apps.DAY_US} AS day, count(*) AS n_reports, count(*) FILTER ({far}) AS n_abnormal, round(count(*) FILTER ({far}) / count(*), 6) AS rate FROM reports_sparse r JOIN pipe c ON c.addr_id = r.addr_id GROUP BY 1, 2 HAVING count(*) >= 5")
+    add("w08", w08, f"SELECT region, rep_us // {apps.DAY_US} AS day, count(*) AS n_reports, count(*) FILTER ({far}) AS n_abnormal, round(count(*) FILTER ({far}) / count(*), 6) AS rate FROM reports_sparse r JOIN pipe c ON c.addr_id = r.addr_id JOIN regions g ON g.addr_id = r.addr_id GROUP BY 1, 2 HAVING count(*) >= 5", regions=REGIONS)
     add("w09", w09, "SELECT n, count(*) AS keys FROM (SELECT addr_id, count(*) AS n FROM reports_sparse GROUP BY addr_id) GROUP BY n")
-    add("w10", w10, "SELECT count(*) AS pois, median(n) AS median_poi, round(avg(n / m), 6) AS mean_per_address, round(avg(CASE WHEN n > 3 * (n / m) THEN 1 ELSE 0 END), 6) AS share_over_3 FROM (SELECT poi_id, count(*) AS n, count(DISTINCT addr_id) AS m FROM reports_dense JOIN addresses USING (addr_id) GROUP BY poi_id)")
+    per = {"per_address": "SELECT addr_id, count(*) AS n FROM reports_dense GROUP BY addr_id", "per_poi": "SELECT poi_id, count(*) AS n FROM reports_dense JOIN addresses USING (addr_id) GROUP BY poi_id"}
+    add("w10", w10, """SELECT count(*) AS pois, median(n) AS median_poi, (SELECT median(n) FROM per_address) AS median_address, (SELECT round(avg(n), 6) FROM per_address) AS mean_address,
+        round(count(*) FILTER (n > 3 * (SELECT avg(n) FROM per_address)) / count(*), 6) AS share_over_3 FROM per_poi""", **per)
+    add("w10_distribution", w10_distribution, "SELECT n, count(*) AS keys, 'poi' AS grain FROM per_poi GROUP BY n UNION ALL SELECT n, count(*) AS keys, 'address' AS grain FROM per_address GROUP BY n", **per)
     bins = f"SELECT least(CAST(floor({o.hav('rep_lat_e6', 'rep_lng_e6', 'true_lat_e6', 'true_lng_e6')} / 100) AS BIGINT), 50) AS bin, count(*) AS n FROM reports_dense JOIN truth USING (addr_id) GROUP BY 1"
     add("w11", w11, f"SELECT bin, n, round(sum(n) OVER (ORDER BY bin) / sum(n) OVER (), 6) AS share FROM ({bins})")
     add("w12", w12, "SELECT tier, count(*) AS n_parcels, count(*) FILTER (g.station_id <> t.station_id) AS n FROM parcels p JOIN to_last g ON g.addr_id = p.addr_id JOIN to_true t ON t.addr_id = p.addr_id JOIN addresses a ON a.addr_id = p.addr_id JOIN places q ON q.poi_id = a.poi_id GROUP BY tier", **_ROUTES)
-    add("w13", w13, f"SELECT *, round(n_all * 0.01, 4) :: DOUBLE AS fees FROM ({o.accuracy(o.errors('prov'))})", prov="SELECT addr_id, lat_e6, lng_e6, 'provider' AS source FROM provider_table")
+    from .catalogue import _DAILY as by_day
+
+    add("w12_daily", w12_daily, f"SELECT day, n_parcels, n, round(cume_dist() OVER (ORDER BY n), 6) AS share FROM ({by_day.format('last')})", **_ROUTES)
+    add("w12_reached", w12_reached, f"SELECT quantile_cont(n, 0.2) AS n_reached, count(*) AS days FROM ({by_day.format('last')})", **_ROUTES)
+    fees = [("provider", "prov", "0.01"), ("full_recall", "pipe_all", "0.0")]
+    add("w13", w13, union(f"SELECT {keep}, round(n_all * {f}, 4) :: DOUBLE AS fees, '{m}' AS method FROM ({o.accuracy(o.errors(v))})" for m, v, f in fees), prov="SELECT addr_id, lat_e6, lng_e6, 'provider' AS source FROM provider_table")
+    add("w17", w17)
+    stages = {"reports": "reports_dense", "clusters": "poi_dense", "book": "book_dense", "trips": "trips_dense", "sequences": "seq1_120", "stays": "rk_own", "shared": "rk_shared", "described": "rk_near", "ranked": "rk_ranked", "picked": "rk_pick"}
+    add("w18", w18, union(f"SELECT '{k}' AS stage, count(*) AS n FROM {v}" for k, v in stages.items()))
     add("w14", w14)
     add("w14_rank", lambda w: w14(w, ("min_support", "near_m", "scope", "mode")))
     add("w14a", w14a)
@@ -200,5 +246,3 @@ def register(add) -> None:
     add("w14b", w14b, o.accuracy(f"SELECT e.*, q.quartile FROM ({o.errors('pcoords', 'poi_id')}) e JOIN ({spread}) q ON q.poi_id = e.poi_id", "quartile"))
     add("w16", w16)
 
-
-__all__ = ["ngrams", "register", "visit_graph"]
