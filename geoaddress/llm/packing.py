@@ -1,12 +1,11 @@
 """Packing of documents into fixed windows by Karmarkar-Karp multiway differencing.
 
 Method. A document's ids (its text's ids, then id 0) are cut into full windows and one remainder. Remainders go to groups of
-a bounded size; inside a group the least possible number k of windows is tried first. Every remainder starts as a partial
-partition of one load and k-1 empty windows. The two partial partitions of the largest spread are merged, the fuller
-windows of one with the emptier windows of the other, until one partition is left, whose windows are nearly equal. Documents may
-be cut freely: the excess of a window over capacity is cut off at multiples of ``GRAIN`` ids and fills the windows with the
-most room; whenever that exceeds their capacity too, the window count rises. Check sums of parts follow from those of
-their grains, so no ids are moved.
+a bounded size and are cut, as documents may be, into parts of ``PIECE`` ids from their end on. Inside a group the least possible number k of
+windows is tried first. Every part starts as a partial partition of one load and k-1 empty windows. The two partial partitions of the
+largest spread are merged, the fuller windows of one with the emptier windows of the other, until one partition is left, whose
+windows are nearly equal. Whenever one of them exceeds the capacity, the window count rises and the differencing begins anew. Parts that
+follow each other in one window are one piece. Check sums of pieces follow from those of their grains, so no ids are moved.
 
 Scale. Texts are tokenised once, map-only; only lengths and check sums (a few bytes per 1024 tokens) are checkpointed and
 shuffled. A group holds ``GROUP`` documents on average whatever the input, is independent of all others, and is salted by
@@ -33,8 +32,8 @@ from .common import by_bytes, cut, texts_of
 
 #: Documents of a packing group on average, and the bits of a sequence number that are local to a group.
 GROUP, LOCAL_BITS = 512, 32
-#: Ids between the places where a remainder may be cut, counted from its end.
-GRAIN = 32
+#: Ids of the parts that remainders are cut into, counted from their end; smaller parts make more equal windows, and more pieces.
+PIECE = 128
 END = b"\0\0\0\0"
 
 
@@ -63,43 +62,27 @@ def difference(loads: list[int], k: int) -> list[list[int]]:
     return [list(members) for _, members in heap[0][2]] if heap else []
 
 
-def windows(loads: list[int], capacity: int, grain: int = 1) -> list[list[tuple[int, int, int]]]:
-    """``(load, start, length)`` of the parts in every window; none is over capacity.
+def windows(loads: list[int], capacity: int, piece: int = PIECE) -> list[list[tuple[int, int, int]]]:
+    """``(load, start, length)`` of the pieces in every window; none is over capacity.
 
-    Differencing gives near-equal windows. Where one is over capacity, its excess is cut off, at multiples of ``grain`` from
-    a load's end, and goes to the windows with the most room; when no room of a grain is left, the window count rises.
+    Loads are cut into parts of ``piece`` from their ends; the number of windows rises until the fullest of the partition holds.
     """
     if max(loads, default=0) > capacity:
         raise ValueError("a load is larger than a window")
-    out, spare = [], []
-    for members in difference(loads, max(1, -(-sum(loads) // capacity))):
-        parts = [(i, 0, loads[i]) for i in sorted(members, key=lambda i: (-loads[i], i))]
-        over = sum(loads[i] for i in members) - capacity
-        while over > 0:
-            i, start, length = parts.pop()
-            tail = min(-(-over // grain) * grain, length)
-            if tail < length:
-                parts.append((i, start, length - tail))
-            spare.append((i, start + length - tail, tail))
-            over -= tail
-        out.append(parts)
-    room = [(sum(x[2] for x in parts) - capacity, at) for at, parts in enumerate(out)]
-    heapq.heapify(room)
-    spare.sort(key=lambda x: (x[2], -x[0]))
-    while spare:
-        i, start, length = spare.pop()
-        left = -room[0][0] if room else 0
-        part = length if length <= left else left // grain * grain
-        if part == 0:
-            out.append([])
-            heapq.heappush(room, (-capacity, len(out) - 1))
-            spare.append((i, start, length))
-            continue
-        _, at = room[0]
-        heapq.heapreplace(room, (part - left, at))
-        out[at].append((i, start + length - part, part))
-        if part < length:
-            spare.append((i, start, length - part))
+    parts = [(i, max(0, end - piece), end) for i, n in enumerate(loads) for end in range(n, 0, -piece)]
+    sizes = [end - start for _, start, end in parts]
+    k = max(1, -(-sum(sizes) // capacity))
+    while max((sum(sizes[j] for j in members) for members in (found := difference(sizes, k))), default=0) > capacity:
+        k += 1
+    out = []
+    for members in found:
+        joined: list[tuple[int, int, int]] = []
+        for i, start, end in sorted(parts[j] for j in members):
+            if joined and joined[-1][0] == i and sum(joined[-1][1:]) == start:
+                joined[-1] = (i, joined[-1][1], end - joined[-1][1])
+            else:
+                joined.append((i, start, end - start))
+        out.append(joined)
     return out
 
 
@@ -133,7 +116,7 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = 1024, id_col: str =
     )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder, step, grain = BpeCoder.of(tokenizer), 4 * capacity, 4 * GRAIN
+        coder, step, grain = BpeCoder.of(tokenizer), 4 * capacity, 4 * PIECE
         for batch in by_bytes(batches):
             lengths, crcs, grains = [], [], []
             for ids in coder.encode(batch.column(1).to_pylist()):
@@ -162,7 +145,7 @@ def pack(docs: DataFrame, tokenizer: str, capacity: int = 1024, id_col: str = "d
         base = table.column("group")[0].as_py() << LOCAL_BITS
         table = table.sort_by([("doc_tokens", "descending"), ("row", "ascending")])
         lengths, crcs, grains = (table.column(x).to_pylist() for x in ("doc_tokens", "crcs", "grains"))
-        tables = shifted_by(4 * GRAIN)
+        tables = shifted_by(4 * PIECE)
         docs_at, start, length, crc, sequence, offset = [], [], [], [], [], []
         used = 0
         rests = []
@@ -178,16 +161,16 @@ def pack(docs: DataFrame, tokenizer: str, capacity: int = 1024, id_col: str = "d
             if n % capacity:
                 rests.append(i)
         loads = [lengths[i] % capacity for i in rests]
-        for parts in windows(loads, capacity, GRAIN):
+        for parts in windows(loads, capacity):
             at = 0
             for j, begin, size in parts:
                 i, n = rests[j], loads[j]
                 docs_at.append(i)
                 start.append(lengths[i] - n + begin)
                 length.append(size)
-                # Grains are counted from the remainder's end, where a part can begin and end.
-                to = len(grains[i]) - (n - begin - size) // GRAIN
-                crc.append(joined_crc(grains[i][max(0, to - -(-size // GRAIN)) : to], tables))
+                # Grains are counted from the remainder's end, where a piece can begin and end.
+                to = len(grains[i]) - (n - begin - size) // PIECE
+                crc.append(joined_crc(grains[i][max(0, to - -(-size // PIECE)) : to], tables))
                 sequence.append(base + used)
                 offset.append(at)
                 at += size

@@ -159,7 +159,7 @@ def test_differencing_windows():
         loads = [rnd.randint(1, 1023) for _ in range(rnd.randint(0, 90))]
         k = max(1, -(-sum(loads) // 1024))
         assert sorted(i for members in difference(loads, k) for i in members) == list(range(len(loads)))
-        out = windows(loads, 1024, 32)
+        out = windows(loads, 1024, rnd.choice((32, 128, 1024)))
         assert all(sum(x[2] for x in parts) <= 1024 for parts in out)
         seen = Counter()
         for i, start, length in sorted(x for parts in out for x in parts):
@@ -169,8 +169,12 @@ def test_differencing_windows():
     data = bytes(rnd.randrange(256) for _ in range(32 * 5 + 9))
     grains = [data[:9], *(data[i : i + 32] for i in range(9, len(data), 32))]
     assert joined_crc([zlib.crc32(g) for g in grains], shifted_by(32)) == zlib.crc32(data)
-    # Two loads a window, one that overflows: its excess is cut off at a grain.
-    assert windows([600, 600, 600], 1000, 100) and len(windows([600, 600, 600], 1000, 100)) == 2
+    # Parts of 100 fill two windows; whole loads exceed them, so the count rises to one window each.
+    assert len(windows([600, 600, 600], 1000, 100)) == 2 and len(windows([600, 600, 600], 1000, 1000)) == 3
+    # Padding of both: with whole remainders the count rises several times.
+    loads = [rnd.randint(1, 1023) for _ in range(512)]
+    padding = {piece: 1 - sum(loads) / 1024 / len(windows(loads, 1024, piece)) for piece in (128, 1024)}
+    assert padding[128] < 0.01 < padding[1024] < 0.05
 
 
 def test_exact_dedup(docs, empty, spark):
