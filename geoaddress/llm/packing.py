@@ -72,8 +72,10 @@ def windows(loads: list[int], capacity: int, piece: int = PIECE) -> list[list[tu
     parts = [(i, max(0, end - piece), end) for i, n in enumerate(loads) for end in range(n, 0, -piece)]
     sizes = [end - start for _, start, end in parts]
     k = max(1, -(-sum(sizes) // capacity))
-    while max((sum(sizes[j] for j in members) for members in (found := difference(sizes, k))), default=0) > capacity:
+    found = difference(sizes, k)
+    while max((sum(sizes[j] for j in members) for members in found), default=0) > capacity:
         k += 1
+        found = difference(sizes, k)
     out = []
     for members in found:
         joined: list[tuple[int, int, int]] = []
