@@ -155,7 +155,10 @@ def levenshtein_share(a, b) -> Column:
 
 
 def register(spark: SparkSession) -> None:
-    """SQL names: ``lcs_long(a, b)``, and SQL functions over native expressions."""
+    """SQL names: ``lcs_long(a, b)``, SQL functions over native expressions, and the table functions and aggregates."""
+    from . import table
+
+    table.register(spark)
     spark.udf.register("lcs_long", lcs_long)
     spark.sql(
         "CREATE OR REPLACE TEMPORARY FUNCTION haversine_m(lat1 BIGINT, lng1 BIGINT, lat2 BIGINT, lng2 BIGINT) RETURNS DOUBLE "

@@ -171,6 +171,30 @@ def test_normalised_text_and_functions(spark):
     assert (got.a, got.c) == (2, -1) and abs(got.d - 111194.9) < 0.2 and got.m == ((5 + 7919) % 2147483647 * 48271 % 2147483647) * 16807 % 2147483647
 
 
+def test_table_functions_and_aggregates(spark):
+    text.register(spark)
+    got = spark.sql("SELECT ci, cj FROM cells_around(-1, 650, 300)").collect()
+    assert {tuple(r) for r in got} == {(i, j) for i in (-2, -1, 0) for j in (1, 2, 3)}
+    assert spark.sql("SELECT * FROM cells_around(CAST(NULL AS BIGINT), 1, 300)").count() == 0
+    assert [tuple(r) for r in spark.sql("SELECT * FROM segment_points(0, 0, 10, -4, 2)").collect()] == [(0, 0, 0), (1, 5, -2), (2, 10, -4)]
+    rnd = random.Random(1)
+    rows = [(i % 3, i, rnd.randint(-50, 50), rnd.randint(-50, 50)) for i in range(60)]
+    spark.createDataFrame(rows, "k int, id long, lat long, lng long").createOrReplaceTempView("spots")
+    want = {}
+    for k in range(3):
+        own = [r for r in rows if r[0] == k]
+        want[k] = min((sum(abs(a[2] - b[2]) + abs(a[3] - b[3]) for b in own), a[1]) for a in own)[1]
+    assert {r.k: r.m for r in spark.sql("SELECT k, medoid(id, lat, lng) AS m FROM spots GROUP BY k").collect()} == want
+
+
+def test_gazetteer_of_any_size(spark):
+    from geoaddress.operators.tagger import rules
+
+    addresses = spark.createDataFrame([(1, "North, Park Tower, Unit 3"), (2, "Elm"), (3, None), (4, "x ab y")], "addr_id long, text string")
+    names = spark.createDataFrame([("park tower",), ("ark tow",), ("Tower",), ("ab",), ("",), (None,), ("elm",)], "name string")
+    assert {r.addr_id: r.poi for r in rules.gazetteer(addresses, names).collect()} == {1: "park tower", 2: "elm", 4: "ab"}
+
+
 def test_distance_and_cells(spark):
     row = spark.range(1).select(haversine_m(F.lit(0), F.lit(0), F.lit(2700), F.lit(0)).alias("d"), cell(F.lit(-300), 300).alias("a"), cell(F.lit(-301), 300).alias("b")).first()
     assert abs(row.d - 300.2) < 0.2 and (row.a, row.b) == (-1, -2)
