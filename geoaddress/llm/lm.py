@@ -45,9 +45,9 @@ LEAST_BITS, MOST_BITS = 10, 15
 WORDS_A_ROW = 8
 #: Rows of a table in one shuffled slice.
 SLICE = 1024
-PASSES, STEP = 1, 0.3
+PASSES, STEP = 1, 0.6
 #: Tokens at the prior that a feature row's counts are smoothed by, the damping of a gradient's scale, and the features' share of the start.
-SMOOTH, DAMP, SHARE = 60.0, 2.0, 0.5
+SMOOTH, DAMP, SHARE = 120.0, 20.0, 0.65
 #: No weight is larger, so sums of a token's weights need no shift before ``exp``.
 LARGEST = 8.0
 #: Tokens of a numpy batch and of a window that is sorted by rows, few enough for a core's own cache; of a window that is counted; and of a chunk.
