@@ -63,7 +63,7 @@ def test_shapes_of_the_experiments(spark):
     assert by["poi_clustering"].recall > by["address_clustering"].recall
     reach = {r.seq_gap_min: r.addresses for r in workloads.w05_reach(w).collect()}
     assert reach[30] < reach[60] < reach[120] <= reach[180]
-    radii = {r.radius: r.acc for r in workloads.w04(w).collect()}
+    radii = {r.radius: r.acc for r in workloads.w04(w).filter("classes = 'all'").collect()}
     assert radii["acc_100"] < radii["acc_300"] <= radii["acc_1000"]
 
 
