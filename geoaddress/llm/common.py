@@ -26,6 +26,8 @@ def shared_dir(spark: SparkSession) -> str:
             context.setCheckpointDir(known)
         return known
     if context.getCheckpointDir() is None:
+        if not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         context.setCheckpointDir(tempfile.mkdtemp(prefix="geoaddress-checkpoint-"))
     return context.getCheckpointDir()
 
