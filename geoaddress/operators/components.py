@@ -40,8 +40,8 @@ def _slot(node: str):
 
 def _heavy(edges: DataFrame) -> list[int]:
     """Hash values of the nodes with many edges."""
-    ends = edges.groupBy("src").count().union(edges.groupBy("dst").count()).groupBy("src").agg(F.sum("count").alias("n"))
-    return [row[0] for row in ends.filter(F.col("n") > HEAVY).select(_slot("src").alias("slot")).distinct().collect()]
+    ends = edges.select(F.explode(F.array("src", "dst")).alias("node")).groupBy("node").count()
+    return ends.filter(F.col("count") > HEAVY).agg(F.collect_set(_slot("node"))).first()[0]
 
 
 def _star(directed: DataFrame, least: DataFrame, bound, heavy: list[int]) -> DataFrame:
