@@ -41,7 +41,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..operators.components import components
+from ..operators.components import components, merged
 from .common import by_bytes, cut, unused
 from .shingles import WORDS, make_room, mixed, shingles
 
@@ -196,11 +196,18 @@ def _documents(counted: DataFrame, id_field: T.StructField) -> DataFrame:
 def _bitmap(rows: list, parts: int) -> np.ndarray:
     """The bitmap of the frequent class from its slices."""
     bits = parts.bit_length() - 1
-    marked = np.zeros(1 << BITS, bool)
+    packed = np.zeros(1 << (BITS - 3), np.uint8)
     for part, payload in rows:
-        local = np.frombuffer(payload, np.uint32).astype(np.int64)
-        marked[(part << (BITS - bits) if BITS > bits else part >> (bits - BITS)) + (local if BITS > bits else 0)] = True
-    return np.packbits(marked)
+        local = np.frombuffer(payload, np.uint32)
+        if BITS - bits >= 3:
+            # A slice is whole bytes: it is unpacked alone, as the whole bitmap would take a byte a bit.
+            marked = np.zeros(1 << (BITS - bits), bool)
+            marked[local] = True
+            packed[part << (BITS - bits - 3) : (part + 1) << (BITS - bits - 3)] = np.packbits(marked)
+        elif len(local):
+            at = (part << (BITS - bits)) + local.astype(np.int64) if BITS > bits else np.array([part >> (bits - BITS)])
+            np.bitwise_or.at(packed, at >> 3, np.uint8(128) >> (at & 7).astype(np.uint8))
+    return packed
 
 
 def _id_bitmap(keys: DataFrame) -> np.ndarray:
@@ -483,12 +490,12 @@ def _compared(table: pa.Table) -> pa.Table:
 def _salted(left: DataFrame, right: DataFrame, column: str) -> DataFrame:
     """An inner join by a column of which one value may have many rows of ``left``; ``right`` has one each and is repeated."""
     spread = right.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
-    return left.withColumn("_salt", F.pmod(F.xxhash64(F.lit(5), "node"), F.lit(SALT)).cast("int")).join(spread, [column, "_salt"]).drop("_salt")
+    return left.withColumn("_salt", F.pmod(F.xxhash64(F.lit(5), "node"), F.lit(SALT)).cast("int")).join(merged(spread), [column, "_salt"]).drop("_salt")
 
 
 def _verified(entities: DataFrame, ties: DataFrame, sets: DataFrame, links: bool) -> DataFrame:
     """``node, component, links``: the exact components of all entities that have a tie, and their linked documents if asked for."""
-    groups = components(ties).join(sets.select(F.col("digest").alias("node"), "n", "copies"), "node")
+    groups = components(ties).join(merged(sets.select(F.col("digest").alias("node"), "n", "copies")), "node")
     totals = groups.groupBy("component").agg(F.sum("n").alias("total"))
     placed = _salted(groups, totals, "component").withColumn("blocks", F.greatest(F.lit(1), F.ceil(F.col("total") / BLOCK)).cast("int"))
     slot = F.pmod(F.xxhash64(F.lit(7), "node"), F.col("blocks")).cast("int")
@@ -497,7 +504,7 @@ def _verified(entities: DataFrame, ties: DataFrame, sets: DataFrame, links: bool
 
     def search(places: DataFrame, by) -> DataFrame:
         """``places`` has ``block, side`` besides the columns of ``placed``."""
-        rows = places.join(bodies, "node").select("block", "component", F.col("node").alias("entity"), "copies", "side", "tokens")
+        rows = places.join(merged(bodies), "node").select("block", "component", F.col("node").alias("entity"), "copies", "side", "tokens")
         return rows.groupBy("block").applyInArrow(by, EDGES)
 
     def at(i, j):
@@ -523,11 +530,11 @@ def _verified(entities: DataFrame, ties: DataFrame, sets: DataFrame, links: bool
     else:
         leads = large.withColumn("mark", F.xxhash64(F.lit(3), "node")).groupBy("component").agg(F.min_by("node", "mark").alias("a"), F.max_by("node", "mark").alias("b"), F.min("node").alias("c"), F.max("node").alias("d"))
         leads = leads.select(F.explode(F.array_distinct(F.array("a", "b", "c", "d"))).alias("node"))
-        shown = large.join(leads, "node", "left_semi").withColumn("slot", every())
+        shown = large.join(merged(leads), "node", "left_semi").withColumn("slot", every())
         own = large.unionByName(shown).withColumn("block", at(F.col("slot"), zero)).withColumn("side", zero)
         first = cut(found.unionByName(search(own, _searched)))
         # What is outside the largest part of a large component meets all blocks of it.
-        part = large.join(components(first).withColumnRenamed("component", "part"), "node")
+        part = large.join(merged(components(first).withColumnRenamed("component", "part")), "node")
         main = part.groupBy("component", "part").agg(F.count(F.lit(1)).alias("members")).groupBy("component").agg(F.max_by("part", F.struct("members", "part")).alias("main"))
         rest = _salted(part, main, "component").filter(F.col("part") != F.col("main")).drop("part", "main")
         sizes = rest.groupBy("component").agg(F.ceil(F.sum("n") / BLOCK).cast("int").alias("heaps"))
@@ -538,7 +545,7 @@ def _verified(entities: DataFrame, ties: DataFrame, sets: DataFrame, links: bool
         again = search(left.select(columns).unionByName(right.select(columns)), _compared)
         edges = cut(first.unionByName(again))
     total = edges.groupBy(F.col("src").alias("node")).agg(F.sum("links").alias("links"))
-    return components(edges).join(total, "node")
+    return components(edges).join(merged(total), "node")
 
 
 def jaccard_join(docs: DataFrame, size: int = WORDS, id_col: str = "doc_id", text_col: str = "text", links: bool = True) -> DataFrame:
@@ -551,16 +558,16 @@ def jaccard_join(docs: DataFrame, size: int = WORDS, id_col: str = "doc_id", tex
     parts = _parts_of(source)
     counted = cut(_count(source, parts, size))
     documents = cut(_documents(counted, source.schema["id"]))
-    frequent = spark.sparkContext.broadcast(_bitmap([(r[0], r[1]) for r in counted.filter("kind = 'f'").select("chunk", "payload").collect()], parts))
+    frequent = spark.sparkContext.broadcast(_bitmap(counted.filter("kind = 'f'").select("chunk", "payload").collect(), parts))
     sets = documents.filter("n > 0").groupBy("digest").agg(F.min("id").alias("first"), F.max("shared").alias("shared"), F.first("n").alias("n"), F.count(F.lit(1)).alias("copies"))
     likely = sets.filter(100 * F.col("shared") >= SHARE * F.col("n"))
     chosen = spark.sparkContext.broadcast(_id_bitmap(likely.select(F.xxhash64("first").alias("key"))))
     entities = cut(_entities(source.select("id", "text", F.xxhash64("id").alias("key")), chosen, frequent, size))
     found = _verified(entities, _ties(entities, parts), sets, links)
-    tops = sets.join(found, F.col("digest") == F.col("node"), "left").select("digest", "first", "copies", F.coalesce("component", "digest").alias("component"), F.coalesce("links", F.lit(0)).alias("links"))
+    tops = sets.join(merged(found), F.col("digest") == F.col("node"), "left").select("digest", "first", "copies", F.coalesce("component", "digest").alias("component"), F.coalesce("links", F.lit(0)).alias("links"))
     least = tops.groupBy("component").agg(F.min("first").alias("component_id"))
     named = _salted(tops.withColumnRenamed("digest", "node"), least, "component").select(F.col("node").alias("digest"), "component_id", (F.col("links") + F.col("copies") - 1).alias("links"))
-    out = documents.join(named, "digest", "left")
+    out = documents.join(merged(named), "digest", "left")
     n_links = F.coalesce("links", F.lit(0).cast("long")) if links else F.lit(None).cast("long")
     return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("component_id", "id").alias("component_id"), n_links.alias("n_links"))
 
