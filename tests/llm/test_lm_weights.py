@@ -199,3 +199,16 @@ def test_long_words_and_hot_words_have_bounded_entries(spark):
     # A word that every document has costs one number a chunk.
     assert max(len(r.counts) for r in sent.filter("counts IS NOT NULL").collect()) <= 8 * 2
     assert {r.train_tokens for r in lm.score(docs).collect()} == {51 * sum(zlib.crc32(str(i).encode()) % 5 != 1 for i in range(400))}
+
+
+def test_expected_counts_are_summed_in_double():
+    """A common row's sum keeps the digits that single precision loses, so that windows don't matter."""
+    from geoaddress.llm import lm
+
+    rnd = np.random.default_rng(1)
+    rows, values = (rnd.random(100_000) < 0.01).astype(np.int32), rnd.random((100_000, lm.CLASSES)).astype(np.float32)
+    into = np.ones((1 << 10, lm.CLASSES))
+    lm._added(rows, values, into)
+    for r in (0, 1, 2):
+        want = 1 + values[rows == r].astype(np.float64).sum(0)
+        assert np.abs(into[r] - want).max() < 1e-9 * want.max()
