@@ -31,6 +31,7 @@ from pyspark.sql import types as T
 
 from .common import BoundedCache, by_bytes, claim, texts_of
 
+#: Segments that a worker keeps with their ids, at most; fewer take less memory and more time.
 CACHE_ENTRIES = 1_000_000
 #: Characters of a segment beyond which it isn't cached but encoded as a tree, and bytes of the tree's leaves.
 LONG_SEGMENT, LEAF = 1024, 512
@@ -42,7 +43,7 @@ _blank_pair = re.compile(r"\s ")
 _plain = re.compile("(?:[!-&(-~\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]|(?<=[!-&(-~])\n(?=[!-&(-~\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]))+")
 _pieces = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+|[0-9]+|\n|[!-&(-/:-@\\[-`{-~]+")
 _marks = frozenset(",.;:!?")
-_coders: dict[str, "BpeCoder"] = {}
+_coders: dict[tuple[str, int], "BpeCoder"] = {}
 
 
 def byte_alphabet() -> list[str]:
@@ -54,7 +55,7 @@ def byte_alphabet() -> list[str]:
 
 
 class BpeCoder:
-    def __init__(self, path: str):
+    def __init__(self, path: str, entries: int = CACHE_ENTRIES):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
@@ -72,17 +73,18 @@ class BpeCoder:
             self.strings[number] = token
             whole = all(c in code for c in token) and token not in self.specials
             self.table[number] = bytes(code[c] for c in token) if whole else token.encode()
-        self.first = BoundedCache(CACHE_ENTRIES // 4, lambda part: self._segment(part, ""))
-        self.inner = BoundedCache(CACHE_ENTRIES, lambda part: self._segment(part, " "))
-        self.pieces = BoundedCache(CACHE_ENTRIES * 3 // 4, self._piece)
-        self.stable = BoundedCache(CACHE_ENTRIES // 4)
+        self.first = BoundedCache(entries // 4, lambda part: self._segment(part, ""))
+        self.inner = BoundedCache(entries, lambda part: self._segment(part, " "))
+        self.pieces = BoundedCache(entries * 3 // 4, self._piece)
+        self.stable = BoundedCache(entries // 4)
         self.alphabet = byte_alphabet()
 
     @classmethod
-    def of(cls, path: str) -> "BpeCoder":
-        if path not in _coders:
-            _coders[path] = cls(path)
-        return _coders[path]
+    def of(cls, path: str, entries: int = CACHE_ENTRIES) -> "BpeCoder":
+        key = path, entries
+        if key not in _coders:
+            _coders[key] = cls(path, entries)
+        return _coders[key]
 
     @staticmethod
     def segments(text: str) -> list[str]:

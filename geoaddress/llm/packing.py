@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .bpe import BpeCoder
+from .bpe import CACHE_ENTRIES, BpeCoder
 from .common import by_bytes, cut, texts_of
 
 #: Documents of a packing group on average, and the bits of a sequence number that are local to a group.
@@ -107,7 +107,7 @@ def joined_crc(crcs: list[int], tables: list) -> int:
     return out
 
 
-def pieces(docs: DataFrame, tokenizer: str, capacity: int = 1024, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def pieces(docs: DataFrame, tokenizer: str, capacity: int = 1024, id_col: str = "doc_id", text_col: str = "text", entries: int = CACHE_ENTRIES) -> DataFrame:
     """``id_col, doc_tokens, crcs, grains``: a document's length, the CRC-32 of its full windows and of its remainder's grains.
 
     The remainder's first grain is the short one.
@@ -118,7 +118,7 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = 1024, id_col: str =
     )
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder, step, grain = BpeCoder.of(tokenizer), 4 * capacity, 4 * PIECE
+        coder, step, grain = BpeCoder.of(tokenizer, entries), 4 * capacity, 4 * PIECE
         for batch in by_bytes(batches):
             lengths, crcs, grains = [], [], []
             for ids in coder.encode(batch.column(1).to_pylist()):
@@ -135,9 +135,9 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = 1024, id_col: str =
     return source.mapInArrow(run, schema)
 
 
-def pack(docs: DataFrame, tokenizer: str, capacity: int = 1024, id_col: str = "doc_id", text_col: str = "text", group: int = GROUP) -> DataFrame:
-    """One row per piece: ``id_col, start, length, ids_crc32, doc_tokens, sequence_id, offset``."""
-    cuts = cut(pieces(docs, tokenizer, capacity, id_col, text_col).withColumn("row", F.monotonically_increasing_id()))
+def pack(docs: DataFrame, tokenizer: str, capacity: int = 1024, id_col: str = "doc_id", text_col: str = "text", group: int = GROUP, entries: int = CACHE_ENTRIES) -> DataFrame:
+    """One row per piece: ``id_col, start, length, ids_crc32, doc_tokens, sequence_id, offset``. ``entries`` bounds the coder's caches."""
+    cuts = cut(pieces(docs, tokenizer, capacity, id_col, text_col, entries).withColumn("row", F.monotonically_increasing_id()))
     groups = max(1, -(-cuts.count() // group))
     schema = T.StructType(
         [cuts.schema[0]] + [T.StructField(name, T.LongType(), False) for name in ("start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")]
