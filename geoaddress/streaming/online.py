@@ -91,11 +91,21 @@ def deviation_sliding(stream: DataFrame, book: DataFrame, width: str = "6 hours"
 
 
 def beside(reports: DataFrame, points: DataFrame, seconds: int = 120) -> DataFrame:
-    """Track points within ``seconds`` of each report of their courier: an interval join of two watermarked streams."""
-    r = reports.select("event_id", F.col("courier_id").alias("r_courier"), F.col("ts").alias("r_ts"))
-    p = points.select("courier_id", "t_us", "lat_e6", "lng_e6", F.col("ts").alias("p_ts"))
+    """Track points within ``seconds`` of each report of their courier: an interval join of two watermarked streams.
+
+    Both are keyed by courier and a bin of time, reports by every bin that their interval meets, so a report isn't compared with all buffered
+    points of its courier. A point is in one bin, so each pair is met once.
+    """
+
+    def bins(us):
+        return F.floor(us / (10 * seconds * 1_000_000)).cast("bigint")
+
+    at = F.unix_micros("ts")
+    reach = F.sequence(bins(at - seconds * 1_000_000), bins(at + seconds * 1_000_000))
+    r = reports.select("event_id", F.col("courier_id").alias("r_courier"), F.col("ts").alias("r_ts"), F.explode(reach).alias("r_bin"))
+    p = points.select("courier_id", "t_us", "lat_e6", "lng_e6", F.col("ts").alias("p_ts"), bins(at).alias("p_bin"))
     span = F.expr(f"INTERVAL {seconds} SECONDS")
-    met = r.join(p, (F.col("r_courier") == F.col("courier_id")) & (F.col("p_ts") >= F.col("r_ts") - span) & (F.col("p_ts") <= F.col("r_ts") + span))
+    met = r.join(p, (F.col("r_courier") == F.col("courier_id")) & (F.col("r_bin") == F.col("p_bin")) & (F.col("p_ts") >= F.col("r_ts") - span) & (F.col("p_ts") <= F.col("r_ts") + span))
     return met.select("event_id", "t_us", "lat_e6", "lng_e6")
 
 
